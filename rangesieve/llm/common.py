@@ -52,9 +52,13 @@ def held_out(doc_id: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % LEARN_MOD == 0, F.lit(False))
 
 
-def spread(df: DataFrame, least: int = 0) -> DataFrame:
-    """``df`` itself; a place for callers that need at least so many partitions."""
-    return df.repartition(least) if least and df.rdd.getNumPartitions() < least else df
+def once(value):
+    """``value``, but never copied by the optimizer into filters or lambdas above it.
+
+    The condition always holds; as it depends on the task, the column counts as not
+    deterministic, and so is computed where it stands, one time a row.
+    """
+    return F.when(F.spark_partition_id() >= 0, value)
 
 
 # --------------------------------------------------------------- tokenizing by pieces
