@@ -162,7 +162,7 @@ def find(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY,
         rows = part.withColumn("fp", simhash(F.col("h"))).orderBy("item_id").collect()
         if rows:
             out = _found(out, _tables(rows, common, similarity), similarity).withColumn("__all", F.concat("__all", "__found")).drop("__found")
-    return out.withColumnRenamed("__all", "found")
+    return out.withColumn("found", F.col("__all")).drop("__all")
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
@@ -173,5 +173,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY)
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """The rows of ``docs`` in which no item is found."""
-    return find(docs, benchmark, similarity).where(F.size("found") == 0).drop("found")
+    """The rows of ``docs`` in which no item is found, with their own columns."""
+    names = docs.columns
+    packed = docs.select("text", F.struct(*[F.col(f"`{c}`") for c in names]).alias("__row"))
+    return find(packed, benchmark, similarity).where(F.size("found") == 0).select(*[F.col("__row")[c].alias(c) for c in names])

@@ -8,7 +8,8 @@ them are broadcast, more are joined by exchange with salted keys.
 
 Defined results: null or empty text is one empty line; a key shorter than ``least_chars`` is
 never dropped; repeated rows each count as a document; a document that loses all lines
-keeps its row with an empty text; all other columns pass through unchanged.
+keeps its row with an empty text; other columns pass through unchanged, but for columns
+named n_lines or n_dropped, which the operator's own replace.
 """
 
 from __future__ import annotations
@@ -70,7 +71,7 @@ def dedup_lines(docs: DataFrame, documents: int = DOCUMENTS, least_chars: int =
         F.sort_array(F.collect_list(F.when(~gone, F.struct("__pos", "__line")))).alias("__kept"),
     )
     joined = F.array_join(F.transform("__kept", lambda x: x["__line"]), "\n")
-    columns = [joined.alias(text) if c == text else F.col("__rest")[c].alias(c) for c in docs.columns]
+    columns = [joined.alias(text) if c == text else F.col("__rest")[c].alias(c) for c in docs.columns if c not in ("n_lines", "n_dropped")]
     return kept.select(*columns, "n_lines", "n_dropped")
 
 

@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat_format, decontaminate, line_dedup, packing, simhash_dedup, token_planes, url_filter
+from . import ann, chat_format, decontaminate, lang_id, line_dedup, packing, simhash_dedup, token_planes, toxicity, url_filter
 from .common import table
 
 
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lang_id.digest(table(spark, sf_dir, "documents"))
+
+
 def op2_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.digest(table(spark, sf_dir, "conversations"))
 
@@ -38,8 +42,22 @@ def op8_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_dedup.digest(simhash_dedup.near_duplicates(table(spark, sf_dir, "documents")))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op10_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.neighbours(table(spark, sf_dir, "embeddings"))
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    ops = (op2_chat_format, op3_token_planes, op4_url_filter, op5_decontaminate, op6_best_fit_packing, op7_line_dedup, op8_simhash_near_dedup)
+    ops = (op1_language_id, op2_chat_format, op3_token_planes, op4_url_filter, op5_decontaminate, op6_best_fit_packing, op7_line_dedup, op8_simhash_near_dedup, op9_toxicity, op10_nearest_neighbours, pipeline)
     return {f.__name__: f for f in ops}
 
 

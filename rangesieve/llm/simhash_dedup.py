@@ -243,7 +243,7 @@ def digest(found: DataFrame) -> DataFrame:
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """Of each component the row with the smallest doc_id (ties: one of the equal rows' first by text)."""
-    found = near_duplicates(docs)
-    heads = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("head")).distinct()
-    return docs.join(heads, F.col("doc_id").eqNullSafe(F.col("head")), "left_semi")
+    """Of each component the document with the smallest doc_id; rows that repeat it stay with it."""
+    found = near_duplicates(docs.select("doc_id", "text"))
+    heads = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__head")).distinct()
+    return docs.join(heads, F.col("doc_id").eqNullSafe(F.col("__head")), "left_semi")
