@@ -94,7 +94,7 @@ class PieceEncoder:
     ``most`` at the most: that bounds the memory and keeps the frequent ones.
     """
 
-    def __init__(self, path: str, words: bool, most: int = 600_000) -> None:
+    def __init__(self, path: str, words: bool, most: int = 1_000_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -102,6 +102,8 @@ class PieceEncoder:
         self.batch = getattr(self.model, "encode_batch_fast", self.model.encode_batch)
         self.split = _split_words if words else _SPLIT_BYTE.findall
         self.most = most
+        special = {i: t.content for i, t in self.model.get_added_tokens_decoder().items() if t.special and not t.normalized}
+        self.mark_id, self.mark = next(iter(special.items()), (None, ""))
         self._clear()
 
     def _clear(self) -> None:
@@ -132,15 +134,29 @@ class PieceEncoder:
         new, self.index.new = self.index.new, []
         at = len(self.index) - len(new)
         for k in range(0, len(new), 20_000):
-            ids = [e.ids for e in self.batch(new[k : k + 20_000], add_special_tokens=False)]
-            sizes = np.fromiter(map(len, ids), np.int64, len(ids))
-            total = int(sizes.sum())
-            self.first, self.size = self._room(self.first, at + len(ids)), self._room(self.size, at + len(ids))
-            self.codes = self._room(self.codes, self.used + total)
-            self.size[at : at + len(ids)] = sizes
-            self.first[at : at + len(ids)] = self.used + np.cumsum(sizes) - sizes
-            self.codes[self.used : self.used + total] = np.fromiter(chain.from_iterable(ids), np.uint32, total)
-            at, self.used = at + len(ids), self.used + total
+            part = new[k : k + 20_000]
+            ids, sizes = self._codes(part)
+            self.first, self.size = self._room(self.first, at + len(part)), self._room(self.size, at + len(part))
+            self.codes = self._room(self.codes, self.used + len(ids))
+            self.size[at : at + len(part)] = sizes
+            self.first[at : at + len(part)] = self.used + np.cumsum(sizes) - sizes
+            self.codes[self.used : self.used + len(ids)] = ids
+            at, self.used = at + len(part), self.used + len(ids)
+
+    def _codes(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the pieces, end to end, and how many each has.
+
+        Many pieces go through the tokenizer in one call, a special token between them; the
+        tokenizer cuts texts at it before all else. Pieces that might hold one go alone.
+        """
+        if not self.mark or any(self.mark[:2] in p for p in pieces):
+            each = [e.ids for e in self.batch(pieces, add_special_tokens=False)]
+            sizes = np.fromiter(map(len, each), np.int64, len(each))
+            return np.fromiter(chain.from_iterable(each), np.uint32, int(sizes.sum())), sizes
+        joined = [e.ids for e in self.batch([self.mark.join(pieces[k : k + 200]) + self.mark for k in range(0, len(pieces), 200)], add_special_tokens=False)]
+        ids = np.fromiter(chain.from_iterable(joined), np.uint32, sum(map(len, joined)))
+        stops = np.flatnonzero(ids == self.mark_id)
+        return ids[ids != self.mark_id], np.diff(np.concatenate([[-1], stops])) - 1
 
     def encode(self, texts: list[str], end: int) -> Iterable[np.ndarray]:
         """The ids of each text, the id ``end`` behind them."""
