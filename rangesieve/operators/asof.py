@@ -1,0 +1,24 @@
+"""As-of joins: the nearest row of a table at or before (after) each key.
+
+One exchange by shard and one sorted pass: rows of both sides stand in one order, and the
+last (first) row of the table is carried along. Neither side is broadcast, so nothing that
+grows with the data must fit a task's memory but one shard's rows on disk.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+
+def asof(left: DataFrame, right: DataFrame, on: tuple[str, str], take: list[str], name: str, forward: bool = False) -> DataFrame:
+    """``left`` with struct ``name`` of ``take``: the row of ``right`` whose key is the greatest not
+    above left's (forward: the least not below). Both sides have ``shard``; null if there is none."""
+    a = left.select("shard", F.col(on[0]).alias("__key"), F.lit(1).alias("__side"), F.struct(*[F.col(c) for c in left.columns]).alias("__left"))
+    b = right.select("shard", F.col(on[1]).alias("__key"), F.lit(0).alias("__side"), F.struct(*take).alias("__right"))
+    both = a.unionByName(b, allowMissingColumns=True)
+    order = [F.col("__key").desc() if forward else F.col("__key"), F.col("__side")]
+    past = Window.partitionBy("shard").orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    met = both.withColumn(name, F.last("__right", ignorenulls=True).over(past)).where("__side = 1")
+    return met.select("__left.*", name)
