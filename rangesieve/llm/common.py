@@ -85,25 +85,16 @@ class _Index(dict):
         return at
 
 
-class PieceEncoder:
-    """Encodes whole texts with a public tokenizer, each distinct white-space piece once.
+class PieceTable:
+    """Codes of texts by their pieces, those of each distinct piece computed once.
 
-    Both tokenizers cut texts at white space before any merge, so a text's ids are the
-    ids of its pieces in order (tests hold this against encoding of whole texts). When
-    the table of codes holds ``most`` pieces, only those met more than once stay, half of
-    ``most`` at the most: that bounds the memory and keeps the frequent ones.
+    ``split`` gives a text's pieces, ``codes`` the codes of many pieces end to end and how
+    many each has. When the table holds ``most`` pieces, only those met more than once stay,
+    half of ``most`` at the most: that bounds the memory and keeps the frequent ones.
     """
 
-    def __init__(self, path: str, words: bool, most: int = 1_000_000) -> None:
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        self.model = Tokenizer.from_file(path)
-        self.batch = getattr(self.model, "encode_batch_fast", self.model.encode_batch)
-        self.split = _split_words if words else _SPLIT_BYTE.findall
-        self.most = most
-        special = {i: t.content for i, t in self.model.get_added_tokens_decoder().items() if t.special and not t.normalized}
-        self.mark_id, self.mark = next(iter(special.items()), (None, ""))
+    def __init__(self, split, codes, most: int) -> None:
+        self.split, self._codes, self.most = split, codes, most
         self._clear()
 
     def _clear(self) -> None:
@@ -143,23 +134,8 @@ class PieceEncoder:
             self.codes[self.used : self.used + len(ids)] = ids
             at, self.used = at + len(part), self.used + len(ids)
 
-    def _codes(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of the pieces, end to end, and how many each has.
-
-        Many pieces go through the tokenizer in one call, a special token between them; the
-        tokenizer cuts texts at it before all else. Pieces that might hold one go alone.
-        """
-        if not self.mark or any(self.mark[:2] in p for p in pieces):
-            each = [e.ids for e in self.batch(pieces, add_special_tokens=False)]
-            sizes = np.fromiter(map(len, each), np.int64, len(each))
-            return np.fromiter(chain.from_iterable(each), np.uint32, int(sizes.sum())), sizes
-        joined = [e.ids for e in self.batch([self.mark.join(pieces[k : k + 200]) + self.mark for k in range(0, len(pieces), 200)], add_special_tokens=False)]
-        ids = np.fromiter(chain.from_iterable(joined), np.uint32, sum(map(len, joined)))
-        stops = np.flatnonzero(ids == self.mark_id)
-        return ids[ids != self.mark_id], np.diff(np.concatenate([[-1], stops])) - 1
-
-    def encode(self, texts: list[str], end: int) -> Iterable[np.ndarray]:
-        """The ids of each text, the id ``end`` behind them."""
+    def gather(self, texts: list[str]) -> Iterable[np.ndarray]:
+        """The codes of each text."""
         for part in _batches(texts, 2_000_000):
             if len(self.index) > self.most or self.used > 8 * self.most:
                 self._evict()
@@ -177,9 +153,47 @@ class PieceEncoder:
             ids = self.codes[np.repeat(self.first[rows] - (stops - sizes), sizes) + np.arange(stops[-1] if len(stops) else 0)]
             bounds = np.concatenate([[0], stops])[np.concatenate([[0], np.cumsum(counts)])]
             for a, b in zip(bounds[:-1], bounds[1:], strict=True):
-                out = np.empty(b - a + 1, np.uint32)
-                out[:-1], out[-1] = ids[a:b], end
-                yield out
+                yield ids[a:b]
+
+
+class PieceEncoder(PieceTable):
+    """Encodes whole texts with a public tokenizer.
+
+    Both tokenizers cut texts at white space before any merge, so a text's ids are the
+    ids of its pieces in order (tests hold this against encoding of whole texts).
+    """
+
+    def __init__(self, path: str, words: bool, most: int = 1_000_000) -> None:
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        from tokenizers import Tokenizer
+
+        self.model = Tokenizer.from_file(path)
+        self.batch = getattr(self.model, "encode_batch_fast", self.model.encode_batch)
+        special = {i: t.content for i, t in self.model.get_added_tokens_decoder().items() if t.special and not t.normalized}
+        self.mark_id, self.mark = next(iter(special.items()), (None, ""))
+        super().__init__(_split_words if words else _SPLIT_BYTE.findall, self._ids, most)
+
+    def _ids(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the pieces, end to end, and how many each has.
+
+        Many pieces go through the tokenizer in one call, a special token between them; the
+        tokenizer cuts texts at it before all else. Pieces that might hold one go alone.
+        """
+        if not self.mark or any(self.mark[:2] in p for p in pieces):
+            each = [e.ids for e in self.batch(pieces, add_special_tokens=False)]
+            sizes = np.fromiter(map(len, each), np.int64, len(each))
+            return np.fromiter(chain.from_iterable(each), np.uint32, int(sizes.sum())), sizes
+        joined = [e.ids for e in self.batch([self.mark.join(pieces[k : k + 200]) + self.mark for k in range(0, len(pieces), 200)], add_special_tokens=False)]
+        ids = np.fromiter(chain.from_iterable(joined), np.uint32, sum(map(len, joined)))
+        stops = np.flatnonzero(ids == self.mark_id)
+        return ids[ids != self.mark_id], np.diff(np.concatenate([[-1], stops])) - 1
+
+    def encode(self, texts: list[str], end: int) -> Iterable[np.ndarray]:
+        """The ids of each text, the id ``end`` behind them."""
+        for ids in self.gather(texts):
+            out = np.empty(len(ids) + 1, np.uint32)
+            out[:-1], out[-1] = ids, end
+            yield out
 
 
 def _batches(texts: list[str], chars: int) -> Iterable[list[str]]:
@@ -194,14 +208,20 @@ def _batches(texts: list[str], chars: int) -> Iterable[list[str]]:
         yield part
 
 
-_ENCODERS: dict[tuple[str, bool], PieceEncoder] = {}
+_HELD: dict[tuple, object] = {}
+
+
+def held(key: tuple, make):
+    """What ``make`` gives, kept in this Python worker until another key asks: tasks of one
+    operator share it, and operators that follow each other do not add up."""
+    if key not in _HELD:
+        _HELD.clear()
+        _HELD[key] = make()
+    return _HELD[key]
 
 
 def encoder(path: str, words: bool) -> PieceEncoder:
-    """One encoder for each tokenizer file and Python worker; tasks of a worker share its codes."""
-    if (path, words) not in _ENCODERS:
-        _ENCODERS[path, words] = PieceEncoder(path, words)
-    return _ENCODERS[path, words]
+    return held(("tokens", path, words), lambda: PieceEncoder(path, words))
 
 
 def tokenizer_path(name: str) -> str:

@@ -21,17 +21,19 @@ no model has met cost a fixed floor; repeated rows are judged each.
 from __future__ import annotations
 
 import re
+import uuid
 from collections import Counter
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import _Index, held_out
+from .common import _batches, _Index, held, held_out, materialize
 
-ORDER, MOST_NGRAMS, CALIBRATION, WORDS_HELD = 5, 1_000_000, 4_000, 200_000
+ORDER, MOST_NGRAMS, CALIBRATION, WORDS_HELD = 5, 400_000, 4_000, 150_000
 SLACK_BITS, SHORT_BITS, SURE_CHARS, ALPHABET = 1.0, 12.0, 60, 65_536
 EDGE = " "
 _LETTERS = re.compile(r"[^\W\d_]+")
@@ -180,32 +182,35 @@ class Models:
 class Scorer:
     """Bits of whole texts; each distinct word once while it stays in the table."""
 
-    def __init__(self, models: Models, most: int = 150_000) -> None:
+    def __init__(self, models: Models, most: int = 200_000) -> None:
         self.models, self.most = models, most
         self._clear()
 
     def _clear(self) -> None:
-        self.index, self.rows = _Index(), np.zeros((0, len(self.models.langs) + 1))
-        self.filled = 0
+        self.index, self.rows, self.filled = _Index(), np.zeros((4096, len(self.models.langs) + 1), np.float32), 0
 
     def sums(self, texts: list[str | None]) -> np.ndarray:
         """By text: log2-probability under each language, then the number of characters."""
-        out = np.zeros((len(texts), len(self.models.langs) + 1))
-        for k, t in enumerate(texts):
-            words = letters(t)
-            if not words:
-                continue
-            if len(self.index) > self.most:
-                self._clear()
-            at = np.fromiter(map(self.index.__getitem__, words), np.int64, len(words))
-            if self.index.new:
-                new, self.index.new = self.index.new, []
-                fresh = np.concatenate([self.models.bits(new[j : j + 20_000]) for j in range(0, len(new), 20_000)])
-                if self.filled + len(fresh) > len(self.rows):
-                    self.rows = np.concatenate([self.rows, np.zeros((max(len(self.rows), len(fresh), 4096), self.rows.shape[1]))])
-                self.rows[self.filled : self.filled + len(fresh)] = fresh
-                self.filled += len(fresh)
-            out[k] = self.rows[at].sum(axis=0)
+        parts = [self._part(p) for p in _batches([t or "" for t in texts], 1_000_000)]
+        return np.concatenate(parts) if parts else np.zeros((0, len(self.models.langs) + 1))
+
+    def _part(self, texts: list[str]) -> np.ndarray:
+        if len(self.index) > self.most:
+            self._clear()
+        words = [letters(t) for t in texts]
+        sizes = np.fromiter(map(len, words), np.int64, len(words))
+        at = np.fromiter(map(self.index.__getitem__, chain.from_iterable(words)), np.int64, int(sizes.sum()))
+        new, self.index.new = self.index.new, []
+        for j in range(0, len(new), 10_000):
+            fresh = self.models.bits(new[j : j + 10_000])
+            if self.filled + len(fresh) > len(self.rows):
+                self.rows = np.concatenate([self.rows, np.zeros((max(len(self.rows), len(fresh)), self.rows.shape[1]), np.float32)])
+            self.rows[self.filled : self.filled + len(fresh)] = fresh
+            self.filled += len(fresh)
+        out = np.zeros((len(texts), self.rows.shape[1]))
+        some = sizes > 0
+        if some.any():
+            out[some] = np.add.reduceat(self.rows[at].astype(np.float64), (np.cumsum(sizes) - sizes)[some], axis=0)
         return out
 
 
@@ -213,7 +218,7 @@ def fit(rows: DataFrame, most: int = MOST_NGRAMS, order: int = ORDER) -> Models:
     """Models from every row with a language; at most ``most`` n-grams reach the driver."""
     from pyspark.sql.window import Window
 
-    counts = count_ngrams(rows.where("lang is not null and text is not null"), order)
+    counts = materialize(count_ngrams(rows.where("lang is not null and text is not null"), order), "ngrams")
     langs = max(1, counts.select("lang").distinct().count())
     share = Window.partitionBy("lang").orderBy(F.col("n").desc(), "gram")
     kept = counts.withColumn("at", F.row_number().over(share)).where(F.col("at") <= most // langs).select("lang", "gram", "n").toPandas()
@@ -222,7 +227,6 @@ def fit(rows: DataFrame, most: int = MOST_NGRAMS, order: int = ORDER) -> Models:
 
 
 _SCORED = "lang_pred string, score double, bits double, n_chars_scored long"
-_HELD: dict[int, Scorer] = {}
 
 
 def _choose(sums: np.ndarray, langs: list[str]) -> pd.DataFrame:
@@ -242,15 +246,13 @@ def score(docs: DataFrame, models: Models) -> DataFrame:
     if not models.langs:
         return docs.withColumn("langid", F.struct(F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(None).cast("double").alias("bits"), F.lit(0).cast("long").alias("n_chars_scored")))
     sent = docs.sparkSession.sparkContext.broadcast(models)
-    key = id(models)
+    key = uuid.uuid4().hex
 
     @F.pandas_udf(_SCORED)
     def judge(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-        if key not in _HELD:
-            _HELD.clear()
-            _HELD[key] = Scorer(sent.value)
+        scorer = held(("langid", key), lambda: Scorer(sent.value))
         for texts in batches:
-            yield _choose(_HELD[key].sums(texts.tolist()), sent.value.langs)
+            yield _choose(scorer.sums(texts.tolist()), sent.value.langs)
 
     return docs.withColumn("langid", judge("text"))
 
@@ -286,8 +288,8 @@ def identify(docs: DataFrame, learn: DataFrame | None = None) -> DataFrame:
 def keep_known(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that are not rejected, with their own columns."""
     names = docs.columns
-    packed = docs.select("doc_id", "text", "lang", F.struct(*[F.col(f"`{c}`") for c in names]).alias("__row"))
-    return identify(packed).where(~F.col("langid.rejected")).select(*[F.col("__row")[c].alias(c) for c in names])
+    packed = docs.select("doc_id", "text", "lang", F.struct(*[F.col(f"`{c}`") for c in names if c != "text"]).alias("__row"))
+    return identify(packed).where(~F.col("langid.rejected")).select(*[F.col("text") if c == "text" else F.col("__row")[c].alias(c) for c in names])
 
 
 def digest(docs: DataFrame) -> DataFrame:
