@@ -17,6 +17,7 @@ repeated documents are scored each.
 from __future__ import annotations
 
 import re
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,47 +25,49 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import held_out
+from .common import PieceTable, held, held_out
 
-SIZES, BITS, MOST, LEAST_ROWS, ALPHA, SURE, PENALTY, STEPS = (3, 4, 5, 6), 20, 4_000, 3, 1.0, 3.0, 1.0, 60
+SIZES, BITS, MOST, LEAST_ROWS, ALPHA, SURE, PENALTY, STEPS = (3, 4, 5, 6), 20, 3_000, 3, 1.0, 3.0, 1.0, 60
 _WORD = re.compile(r"[^\W_]+")
 
 
-def word_features(word: str) -> np.ndarray:
-    """Distinct places of a word's n-grams, and of the whole word."""
-    code = np.frombuffer(f" {word} ".encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
-    out, h = [], np.zeros(len(code), np.uint64)
+def ngrams(words: list[str], only: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the n-grams of words with their edges, end to end, and how many each word has.
+
+    ``only``: a mask of the places that are wanted.
+    """
+    text = "".join(f" {w} " for w in words)
+    code = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64) + np.uint64(1)
+    sizes = np.fromiter((len(w) + 2 for w in words), np.int64, len(words))
+    word = np.repeat(np.arange(len(words)), sizes)
+    offset = np.arange(len(code)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+    owners, places, h = [], [], np.zeros(len(code), np.uint64)
     for n in range(1, max(SIZES) + 1):
-        h = np.concatenate([[np.uint64(0)], h[:-1]]) * np.uint64(0x9E3779B97F4A7C15) + code + np.uint64(1)
-        if n in SIZES and len(code) >= n:
-            out.append(h[n - 1 :] * np.uint64(n))
-    if not out:
-        return np.zeros(0, np.int64)
-    mixed = np.concatenate(out)
-    mixed ^= mixed >> np.uint64(29)
-    return np.unique((mixed * np.uint64(0xBF58476D1CE4E5B9)) >> np.uint64(64 - BITS)).astype(np.int64)
+        h = np.concatenate([[np.uint64(0)], h[:-1]]) * np.uint64(0x9E3779B97F4A7C15) + code
+        if n in SIZES:
+            at = np.flatnonzero(offset >= n - 1)
+            mixed = h[at] * np.uint64(n)
+            mixed ^= mixed >> np.uint64(29)
+            place = ((mixed * np.uint64(0xBF58476D1CE4E5B9)) >> np.uint64(64 - BITS)).astype(np.uint32)
+            if only is not None:
+                wanted = only[place]
+                at, place = at[wanted], place[wanted]
+            owners.append(word[at])
+            places.append(place)
+    owner, place = np.concatenate(owners), np.concatenate(places)
+    order = np.argsort(owner, kind="stable")
+    return place[order], np.bincount(owner, minlength=len(words))
 
 
 class Features:
-    """Features of texts; those of a word are kept while the table has room. ``only``: a mask of wanted places."""
-
-    def __init__(self, only: np.ndarray | None = None, most: int = 100_000) -> None:
-        self.only, self.most, self.known = only, most, {}
-
-    def of(self, text: str | None) -> np.ndarray:
-        parts = []
-        for w in set(_WORD.findall(text.lower())) if text else ():
-            got = self.known.get(w)
-            if got is None:
-                got = word_features(w)
-                if self.only is not None:
-                    got = got[self.only[got]]
-                if len(self.known) >= self.most:
-                    self.known.clear()
-                self.known[w] = got = got.astype(np.int32)
-            if len(got):
-                parts.append(got)
-        return np.unique(np.concatenate(parts)) if parts else np.zeros(0, np.int32)
+    """Distinct places of each text; those of a word are kept while the table has room."""
+
+    def __init__(self, only: np.ndarray | None = None, most: int = 200_000) -> None:
+        self.table = PieceTable(lambda t: _WORD.findall(t.lower()), lambda words: ngrams(words, only), most)
+
+    def of(self, texts: list[str | None]) -> Iterator[np.ndarray]:
+        for found in self.table.gather([t or "" for t in texts]):
+            yield np.unique(found)
 
 
 def _minimize(loss, w: np.ndarray, steps: int, memory: int = 10) -> np.ndarray:
@@ -101,17 +104,16 @@ class Classifier:
         self.weights, self.bias = np.zeros(size, np.float32), float(np.log(share / (1 - share)))
         if not toxic.any() or toxic.all():
             return
-        sizes = np.fromiter(map(len, rows), np.int64, len(rows))
-        flat, at = np.concatenate(rows).astype(np.int64), np.repeat(np.arange(len(rows)), sizes)
-        pos = np.bincount(flat[toxic[at]], minlength=size).astype(float)
-        neg = np.bincount(flat[~toxic[at]], minlength=size).astype(float)
+        pos, neg = np.zeros(size), np.zeros(size)
+        for f, t in zip(rows, toxic, strict=True):
+            (pos if t else neg)[f] += 1
         ratio = np.log((pos + ALPHA) / (pos + ALPHA).sum()) - np.log((neg + ALPHA) / (neg + ALPHA).sum())
         # Only ratios that their counts bear out: so many standard errors from zero.
         sure = np.abs(ratio) / np.sqrt(1 / (pos + ALPHA) + 1 / (neg + ALPHA))
         use = (pos + neg >= LEAST_ROWS) & (sure >= SURE)
-        place = np.cumsum(use) - 1
-        mine = use[flat]
-        col, at = place[flat[mine]], at[mine]
+        place = (np.cumsum(use) - 1).astype(np.int32)
+        few = [place[f[use[f]]] for f in rows]
+        col, at = np.concatenate(few), np.repeat(np.arange(len(few)), [len(f) for f in few])
         value = ratio[use][col]
         n, d, y = len(rows), int(use.sum()), toxic.astype(float)
 
@@ -146,28 +148,22 @@ def fit(docs: DataFrame, labels: DataFrame, most: int = MOST) -> Classifier:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         make = Features()
         for b in batches:
-            yield pd.DataFrame({"doc": b["__doc"], "toxic": b["toxic"], "f": [make.of(t) for t in b["text"]]})
+            yield pd.DataFrame({"doc": b["__doc"], "toxic": b["toxic"], "f": [f.astype("<u4").tobytes() for f in make.of(b["text"].tolist())]})
 
-    got = rows.mapInPandas(run, "doc long, toxic int, f array<int>").toPandas().sort_values(["doc", "toxic"], kind="stable")
+    got = rows.mapInPandas(run, "doc long, toxic int, f binary").toPandas().sort_values(["doc", "toxic"], kind="stable")
     share = (n.get(1, 0) + 0.5) / (sum(n.values()) + 1)
-    return Classifier([np.asarray(f, np.int32) for f in got["f"]], got["toxic"].to_numpy() == 1, share)
-
-
-_HELD: dict[int, Features] = {}
+    return Classifier([np.frombuffer(f, "<u4") for f in got["f"]], got["toxic"].to_numpy() == 1, share)
 
 
 def score(docs: DataFrame, model: Classifier) -> DataFrame:
     """doc_id, score of every row."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
-    key = id(model)
+    key = uuid.uuid4().hex
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        if key not in _HELD:
-            _HELD.clear()
-            _HELD[key] = Features(sent.value.weights != 0)
-        make, model_ = _HELD[key], sent.value
+        make, model_ = held(("toxic", key), lambda: Features(sent.value.weights != 0)), sent.value
         for b in batches:
-            yield pd.DataFrame({"doc_id": b["doc_id"], "score": [model_.score(make.of(t)) for t in b["text"]]})
+            yield pd.DataFrame({"doc_id": b["doc_id"], "score": [model_.score(f) for f in make.of(b["text"].tolist())]})
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInPandas(run, "doc_id long, score double")
 
