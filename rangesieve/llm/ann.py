@@ -33,7 +33,7 @@ from pyspark.sql.window import Window
 
 from .common import materialize
 
-K, SAMPLE, BRANCH, LEAF_ROWS, MOST_LEAVES, CHUNK = 20, 20_000, 8, 1_000, 4_096, 4_096
+K, SAMPLE, BRANCH, MOST_LEAVES, CHUNK = 20, 20_000, 8, 4_096, 4_096
 CALIBRATION, RECALL, TIGHT = 200, 0.96, 0.35
 
 
@@ -64,7 +64,7 @@ class Tree:
         centre = points.mean(axis=0)
         node = Node(centre, float(np.sqrt(((points - centre) ** 2).sum(axis=1).max())))
         if len(points) > leaf_rows:
-            centres = points[self.rng.choice(len(points), min(BRANCH, len(points)), replace=False)]
+            centres = points[self.rng.choice(len(points), min(BRANCH, max(2, -(-len(points) // leaf_rows))), replace=False)]
             for _ in range(12):
                 at = self._nearest(points, centres)
                 centres = np.stack([points[at == k].mean(axis=0) if (at == k).any() else centres[k] for k in range(len(centres))])
@@ -145,12 +145,14 @@ def _ranked(rows: DataFrame, k: int) -> DataFrame:
 class Index:
     """The fitted tree and the table of all vectors with their leaves."""
 
-    def __init__(self, vectors: DataFrame, leaf_rows: int = LEAF_ROWS) -> None:
+    def __init__(self, vectors: DataFrame) -> None:
         spark = vectors.sparkSession
         self.n = vectors.count()
         step = max(1, -(-self.n // SAMPLE))
         sample = vectors.where(F.pmod(F.xxhash64("vec_id", F.lit(3)), F.lit(step)) == 0).orderBy("vec_id").limit(2 * SAMPLE).toPandas()
-        rows = max(leaf_rows / step, len(sample) / MOST_LEAVES, 8)
+        # Three times the cube root of the rows: leaves grow slower than rows, so that what
+        # queries meet does too; never more than MOST_LEAVES.
+        rows = max(len(sample) / max(1, min(MOST_LEAVES, 3 * self.n ** (1 / 3))), 8)
         self.tree = Tree(_matrix(sample["v"]) if len(sample) else np.zeros((1, 1)), int(rows))
         sent = spark.sparkContext.broadcast(self.tree)
 
