@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.columns import div, ef_universe, project
+from ..functions.settle import settle
 from ..operators import bitmap, probe
 from ..operators.asof import asof
 from ..operators.keys import by_key
@@ -61,6 +62,7 @@ def build(keys: DataFrame, bpk: int, per: int = KEYS_PER_INTERVAL, kcost: int =
     rows = rows.withColumn("offset", F.coalesce(F.sum("alpha").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     # a last interval of one key has no length; its key takes the first bit
     rows = rows.withColumn("end", F.greatest(F.col("end"), F.col("beg") + 1))
+    rows = settle(rows)
     inside = ranked.join(rows.drop("n_keys"), ["shard", "seg_id"])
     pos = inside.select("shard", project("k", "beg", "end", "alpha", "offset").alias("pos")).groupBy("shard", "pos").agg(F.count("*").alias("cnt"))
     return Adjoined(rows, pos, kcost)

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.columns import lcp, mix
+from ..functions.columns import lcp, mix, once
 from ..operators.asof import asof
 from ..operators.keys import Bounds, by_key
 from ..operators.segments import in_bounds
@@ -47,17 +47,17 @@ def _slots(rows: DataFrame, h: int, size: int, salt: int = 0) -> DataFrame:
     two = rows.withColumn("__f", F.pmod(F.col("x"), F.lit(1 << 30)) * 3 + F.call_function("shiftright", F.col("x"), F.lit(30)) * 7_919)
     two = two.withColumn("__a", mix("__f", 50 + salt)).withColumn("__b", mix("__f", 90 + salt))
     places = [F.pmod(F.col("__a") * 65_537 + F.col("__b") * (2 * i + 1), F.lit(max(1, size)).cast("long")) for i in range(h)]
-    return two.withColumn("slots", F.array_distinct(F.array(*places))).drop("__f", "__a", "__b")
+    return two.withColumn("slots", once(F.array_distinct(F.array(*places)))).drop("__f", "__a", "__b")
 
 
 def bloom(entries: DataFrame, h: int, size: int, salt: int = 0) -> DataFrame:
     """slot: the set bits of a Bloom filter over column ``x``."""
-    return _slots(entries, h, size, salt).select(F.explode("slots").alias("slot")).distinct()
+    return _slots(entries, h, size, salt).select(F.explode_outer("slots").alias("slot")).distinct()
 
 
 def passes(rows: DataFrame, bits: DataFrame, h: int, size: int, salt: int = 0) -> DataFrame:
     """The distinct rows whose column ``x`` has all its bits set: one join with the bits, and a count of those met."""
-    keyed = _slots(rows.distinct(), h, size, salt).withColumn("want", F.size("slots")).withColumn("slot", F.explode("slots")).drop("slots")
+    keyed = _slots(rows.distinct(), h, size, salt).withColumn("want", F.size("slots")).withColumn("slot", F.explode_outer("slots")).drop("slots")
     met = keyed.join(bits, "slot", "left_semi").groupBy(*rows.columns, "want").agg(F.count("*").alias("met"))
     return met.where("met = want").select(*rows.columns)
 
@@ -253,7 +253,7 @@ class TreeBloom:
         capped = rows.where(F.col("cr") - F.col("cl") >= most)
         live = rows.where(F.col("cr") - F.col("cl") < most).select("qid", "cl", "cr", F.explode(F.sequence("a", "z")).alias("x"))
         for d, words, slots in self.levels:
-            keyed = _slots(live.distinct(), self.h, slots, d).withColumn("want", F.size("slots")).withColumn("slot", F.explode("slots"))
+            keyed = _slots(live.distinct(), self.h, slots, d).withColumn("want", F.size("slots")).withColumn("slot", F.explode_outer("slots"))
             word = keyed.join(words, "slot").groupBy("qid", "cl", "cr", "x", "want").agg(F.bit_and("word").alias("word"), F.count("*").alias("n")).where("n = want")
             child = F.call_function("shiftleft", F.col("x"), F.lit(4)) + F.col("leaf")
             kids = word.withColumn("leaf", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(15).cast("long")))).where(F.call_function("shiftright", F.col("word"), F.col("leaf").cast("int")).bitwiseAND(F.lit(1)) == 1)
@@ -275,7 +275,7 @@ def tree_bloom(keys: DataFrame, b: Bounds, bpk: int, sample: DataFrame | None =
     for d in sorted(lengths):
         slots = max(1, slots_all // len(lengths))
         rows = c.select(prefix("c", w - d).alias("x"), F.pmod(prefix("c", w - d - 4), F.lit(16)).alias("leaf")).distinct()
-        words = _slots(rows, h, slots, d).select(F.explode("slots").alias("slot"), F.call_function("shiftleft", F.lit(1).cast("long"), F.col("leaf").cast("int")).alias("bit")).groupBy("slot").agg(F.bit_or("bit").alias("word"))
+        words = _slots(rows, h, slots, d).select(F.explode_outer("slots").alias("slot"), F.call_function("shiftleft", F.lit(1).cast("long"), F.col("leaf").cast("int")).alias("bit")).groupBy("slot").agg(F.bit_or("bit").alias("word"))
         made.append((d, words, slots))
     return TreeBloom(made, h, b)
 

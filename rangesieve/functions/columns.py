@@ -17,6 +17,12 @@ def div(a: Column, b: Column | int) -> Column:
     return F.call_function("div", a, b if isinstance(b, Column) else F.lit(b).cast("long"))
 
 
+def once(value: Column) -> Column:
+    """``value``, but never copied by the optimizer into filters above it: the condition always
+    holds, and as it depends on the task, the column counts as not deterministic."""
+    return F.when(F.spark_partition_id() >= 0, value)
+
+
 def mix(x: Column | str, salt: int) -> Column:
     """A draw in [0, P) from an integer: a linear round, then one with the upper half folded in."""
     x = F.pmod(F.pmod(col(x), F.lit(P).cast("long")) * 48_271 + (7_919 * salt + 1), F.lit(P).cast("long"))

@@ -12,12 +12,22 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 
+def stack(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Rows of both, dealt by shard by an exchange of their own.
+
+    Spark 4.1 takes a union of two sides that are dealt alike as dealt, and leaves out the
+    exchange that follows; adaptive execution may then merge the partitions of one side only,
+    which parts the rows of a shard. The exchange asked for here is never left out.
+    """
+    return a.unionByName(b, allowMissingColumns=True).repartition("shard")
+
+
 def asof(left: DataFrame, right: DataFrame, on: tuple[str, str], take: list[str], name: str, forward: bool = False) -> DataFrame:
     """``left`` with struct ``name`` of ``take``: the row of ``right`` whose key is the greatest not
     above left's (forward: the least not below). Both sides have ``shard``; null if there is none."""
     a = left.select("shard", F.col(on[0]).alias("__key"), F.lit(1).alias("__side"), F.struct(*[F.col(c) for c in left.columns]).alias("__left"))
     b = right.select("shard", F.col(on[1]).alias("__key"), F.lit(0).alias("__side"), F.struct(*take).alias("__right"))
-    both = a.unionByName(b, allowMissingColumns=True)
+    both = stack(a, b)
     order = [F.col("__key").desc() if forward else F.col("__key"), F.col("__side")]
     past = Window.partitionBy("shard").orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     met = both.withColumn(name, F.last("__right", ignorenulls=True).over(past)).where("__side = 1")

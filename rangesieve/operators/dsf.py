@@ -7,6 +7,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.settle import settle
 from ..schema import HEAD, KCOST
 from . import bitmap, probe, segments
 from .keys import adjacent, gap_histogram
@@ -63,7 +64,8 @@ def build(keys: DataFrame, bpk: int, assign: str = "by_length", tau: str | float
     else:
         hist = gap_histogram(adjacent(keys))
         choice = segments.fixed_cuts(hist, cuts) if cuts is not None else segments.choose(segments.candidates(hist, keys, bpk, kcost, tau))
-    cut_keys = segments.cut(keys, choice)
+    # A row for each shard, then one for each segment: written once, so that no answer repeats the search.
+    cut_keys = segments.cut(keys, settle(choice))
     segs = segments.total_universe(segments.build(cut_keys), bpk, kcost, tau)
     if assign == "by_workload":
         if mass is None:
@@ -73,4 +75,5 @@ def build(keys: DataFrame, bpk: int, assign: str = "by_length", tau: str | float
         segs = segments.by_workload(segs, mass)
     else:
         segs = segments.ASSIGN[assign](segs)
+    segs = settle(segs)
     return Filter(segs, bitmap.positions(cut_keys, segs), cut_keys, bpk, kcost)

@@ -16,8 +16,10 @@ from pyspark.sql.window import Window
 
 from ..baselines.prefix import TrieBloom, trie_bloom
 from ..functions.columns import ef_universe
+from ..functions.settle import settle
 from ..schema import KCOST_HYBRID, KMETA
 from . import bitmap, probe, segments
+from .asof import asof, stack
 from .estimate import at_distance, distance_cdf, prefix_choice
 from .keys import Bounds, adjacent, bounds, gap_histogram
 
@@ -54,7 +56,7 @@ def steps(cands: DataFrame, cdf: DataFrame, bpk: int, prefix_rate: float, form:
     rows = rows.withColumn("rank", F.row_number().over(sparse)).withColumn("len_p", F.sum("len").over(sparse)).withColumn("n_p", F.sum("n_keys").over(sparse))
     after = rows.select("shard", "cand", "rank", "n", "m", "total", "span", "len_p", "n_p")
     none = after.where("rank = 1").select("shard", "cand", F.lit(0).alias("rank"), "n", "m", "total", "span", F.lit(0).cast("long").alias("len_p"), F.lit(0).cast("long").alias("n_p"))
-    both = after.unionByName(none)
+    both = stack(after, none)
     net = F.col("n") * bpk - F.col("m") * KCOST_HYBRID
     n_l, m_l, len_l = F.col("n") - F.col("n_p"), F.col("m") - F.col("rank"), F.col("total") - F.col("len_p")
     bits_l = F.floor(net * n_l / F.col("n")).cast("long") - m_l * KMETA
@@ -110,6 +112,7 @@ def build(keys: DataFrame, bpk: int, longest: int = 32, grid: int | None = 12, g
     cands = candidates(keys, thresholds(hist, b.n, bpk, grid))
     ends = stop(steps(cands, distance_cdf(hist), bpk, rate, form), greedy)
     best = ends.groupBy("shard").agg(F.min_by(F.struct("cand", "rank", "est", "rate_l"), F.struct("est", "cand")).alias("c")).select("shard", "c.*")
+    best = settle(best)
     picked = cands.join(F.broadcast(best.select("shard", "cand", F.col("rank").alias("flips"))), ["shard", "cand"])  # a row for each shard
     sparse = Window.partitionBy("shard").orderBy(((F.col("end") - F.col("beg")) / F.col("n_keys")).desc(), "seg_id")
     kind = F.when(F.row_number().over(sparse) <= F.col("flips"), "prefix").otherwise("learned")
@@ -124,9 +127,7 @@ def build(keys: DataFrame, bpk: int, longest: int = 32, grid: int | None = 12, g
     bits_l = F.floor((n * bpk - m * KCOST_HYBRID) * n_l / n).cast("long") - m_l * KMETA - segments.heads(inner)
     segs = segs.withColumn("universe", F.least(ef_universe(bits_l, inner), span_l))
     typed = segments.by_length(segs.withColumn("n_inner", F.when(learned, F.col("n_inner")).otherwise(0))).select("shard", "seg_id", "alpha", "offset")
-    segs = segs.drop("universe").join(typed, ["shard", "seg_id"]).checkpoint() if keys.sparkSession.sparkContext.getCheckpointDir() else segs.drop("universe").join(typed, ["shard", "seg_id"])
-    from .asof import asof
-
+    segs = settle(segs.drop("universe").join(typed, ["shard", "seg_id"]))
     held = asof(keys, segs, ("k", "beg"), ["seg_id", "kind"], "s").select("shard", "k", F.col("s.seg_id").alias("seg_id"), F.col("s.kind").alias("kind"))
     pos = bitmap.positions(held.where("kind = 'learned'").drop("kind"), segs)
     few = held.where("kind = 'prefix'").select("shard", "k")

@@ -10,6 +10,7 @@ from pyspark.sql.window import Window
 
 from ..functions.columns import div, ef_universe
 from ..schema import BETA, HEAD, KCOST
+from .asof import stack
 from .keys import Bounds, by_key
 
 
@@ -37,7 +38,7 @@ def candidates(hist: DataFrame, keys: DataFrame, bpk: int, kcost: int = KCOST, t
     size = keys.groupBy("shard").agg(F.count("*").alias("n"), (F.max("k") - F.min("k")).alias("span"))
     rows = hist.select("shard", "cuts", F.col("gap").alias("threshold"), "cut_len")
     none = size.select("shard", F.lit(0).cast("long").alias("cuts"), F.lit(None).cast("long").alias("threshold"), F.lit(0).cast("long").alias("cut_len"))
-    both = rows.unionByName(none).join(F.broadcast(size), "shard")  # a row for each shard
+    both = stack(rows, none).join(F.broadcast(size), "shard")  # a row for each shard
     length = F.col("span") - F.col("cut_len")
     n_inner = F.greatest(F.col("n") - 2 * (F.col("cuts") + 1), F.lit(0))
     u = universe(F.col("n"), F.col("cuts") + 1, n_inner, length, bpk, kcost, tau)
@@ -129,7 +130,8 @@ def choose_workload(keys: DataFrame, hist: DataFrame, queries: DataFrame, bpk: i
     for rank in sorted(r.cuts for r in few.select("cuts").distinct().collect()):
         choice = few.where(F.col("cuts") == rank)
         segs = build(cut(keys.join(F.broadcast(choice.select("shard")), "shard", "left_semi"), choice))
-        at = locate(queries.join(F.broadcast(choice.select("shard")), "shard", "left_semi"), segs).where("reason = 'open'").groupBy("shard", "seg_id").agg(F.count("*").alias("n"))
+        bare = segs.withColumn("alpha", F.lit(1).cast("long")).withColumn("offset", F.lit(0).cast("long"))
+        at = locate(queries.join(F.broadcast(choice.select("shard")), "shard", "left_semi"), bare).where("reason = 'open'").groupBy("shard", "seg_id").agg(F.count("*").alias("n"))
         root = segs.join(at, ["shard", "seg_id"]).groupBy("shard").agg(F.sum(F.sqrt(F.col("n") * (F.col("end") - F.col("beg")))).alias("root"))
         row = choice.join(root, "shard", "left").select("shard", "cuts", "threshold", (F.coalesce("root", F.lit(0.0)) ** 2 / F.col("universe")).alias("cost"))
         out = row if out is None else out.unionByName(row)
