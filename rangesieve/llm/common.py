@@ -171,6 +171,7 @@ class PieceEncoder(PieceTable):
         self.batch = getattr(self.model, "encode_batch_fast", self.model.encode_batch)
         special = {i: t.content for i, t in self.model.get_added_tokens_decoder().items() if t.special and not t.normalized}
         self.mark_id, self.mark = next(iter(special.items()), (None, ""))
+        self.marks = [t.content for t in self.model.get_added_tokens_decoder().values()]
         super().__init__(_split_words if words else _SPLIT_BYTE.findall, self._ids, most)
 
     def _ids(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -189,8 +190,12 @@ class PieceEncoder(PieceTable):
         return ids[ids != self.mark_id], np.diff(np.concatenate([[-1], stops])) - 1
 
     def encode(self, texts: list[str], end: int) -> Iterable[np.ndarray]:
-        """The ids of each text, the id ``end`` behind them."""
-        for ids in self.gather(texts):
+        """The ids of each text, the id ``end`` behind them. Texts that spell out a special token,
+        which cuts white space differently, are encoded whole."""
+        whole = {k: t for k, t in enumerate(texts) if any(m in t for m in self.marks)}
+        for k, ids in enumerate(self.gather(["" if k in whole else t for k, t in enumerate(texts)])):
+            if k in whole:
+                ids = np.array(self.model.encode(whole[k], add_special_tokens=False).ids, np.uint32)
             out = np.empty(len(ids) + 1, np.uint32)
             out[:-1], out[-1] = ids, end
             yield out
@@ -220,8 +225,22 @@ def held(key: tuple, make):
     return _HELD[key]
 
 
-def encoder(path: str, words: bool) -> PieceEncoder:
-    return held(("tokens", path, words), lambda: PieceEncoder(path, words))
+def trim() -> None:
+    """Let go of what another operator's tasks have left, and give freed memory back to the system:
+    Python workers outlive tasks and stages."""
+    import ctypes
+    import gc
+
+    _HELD.clear()
+    gc.collect()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
+def encoder(path: str, words: bool, most: int = 1_000_000) -> PieceEncoder:
+    return held(("tokens", path, words, most), lambda: PieceEncoder(path, words, most))
 
 
 def tokenizer_path(name: str) -> str:

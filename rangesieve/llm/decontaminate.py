@@ -29,6 +29,7 @@ from math import ceil
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .common import once
 
@@ -168,8 +169,10 @@ def find(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY,
 def leaks(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """doc_id, item_id, start_word, similarity: the best window of each document and item."""
     rows = find(docs.select("doc_id", "text"), benchmark, similarity).select("doc_id", F.explode_outer("found").alias("x")).where("x is not null")
-    best = rows.groupBy("doc_id", F.col("x.item_id").alias("item_id")).agg(F.max(F.struct("x.similarity", "x.before")).alias("b"))
-    return best.select("doc_id", "item_id", (-F.col("b.before")).cast("long").alias("start_word"), F.col("b.similarity").alias("similarity"))
+    flat = rows.select("doc_id", "x.item_id", "x.similarity", "x.before")
+    order = Window.partitionBy("doc_id", "item_id").orderBy(F.col("similarity").desc(), F.col("before").desc())
+    best = flat.withColumn("at", F.row_number().over(order)).where("at = 1")
+    return best.select("doc_id", "item_id", (-F.col("before")).cast("long").alias("start_word"), "similarity")
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY) -> DataFrame:

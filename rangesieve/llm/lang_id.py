@@ -21,7 +21,6 @@ no model has met cost a fixed floor; repeated rows are judged each.
 from __future__ import annotations
 
 import re
-import uuid
 from collections import Counter
 from collections.abc import Iterator
 from itertools import chain
@@ -31,9 +30,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import _batches, _Index, held, held_out, materialize
+from .common import _batches, _Index, held_out, materialize, trim
 
-ORDER, MOST_NGRAMS, CALIBRATION, WORDS_HELD = 5, 400_000, 4_000, 150_000
+ORDER, MOST_NGRAMS, CALIBRATION, WORDS_HELD = 5, 160_000, 4_000, 150_000
 SLACK_BITS, SHORT_BITS, SURE_CHARS, ALPHABET = 1.0, 12.0, 60, 65_536
 EDGE = " "
 _LETTERS = re.compile(r"[^\W\d_]+")
@@ -49,6 +48,7 @@ def count_ngrams(rows: DataFrame, order: int = ORDER) -> DataFrame:
     """lang, gram, n: n-grams of ``order`` characters, and shorter ones from a word's start."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        trim()
         by: dict[str, Counter] = {}
 
         def grams() -> Iterator[pd.DataFrame]:
@@ -62,11 +62,12 @@ def count_ngrams(rows: DataFrame, order: int = ORDER) -> DataFrame:
             by.clear()
 
         for b in batches:
-            for lang, text in zip(b["lang"], b["text"], strict=True):
+            for k, (lang, text) in enumerate(zip(b["lang"], b["text"], strict=True)):
                 by.setdefault(lang, Counter()).update(letters(text))
-            if sum(map(len, by.values())) > WORDS_HELD:
-                yield from grams()
+                if k % 100 == 99 and sum(map(len, by.values())) > WORDS_HELD:
+                    yield from grams()
         yield from grams()
+        trim()
 
     return rows.select("lang", "text").mapInPandas(run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
@@ -223,7 +224,11 @@ def fit(rows: DataFrame, most: int = MOST_NGRAMS, order: int = ORDER) -> Models:
     share = Window.partitionBy("lang").orderBy(F.col("n").desc(), "gram")
     kept = counts.withColumn("at", F.row_number().over(share)).where(F.col("at") <= most // langs).select("lang", "gram", "n").toPandas()
     by = {lang: dict(zip(g["gram"], g["n"].tolist(), strict=True)) for lang, g in kept.groupby("lang", sort=True)}
-    return Models(list(by), list(by.values()), order)
+    del kept
+    models = Models(list(by), list(by.values()), order)
+    by.clear()
+    trim()
+    return models
 
 
 _SCORED = "lang_pred string, score double, bits double, n_chars_scored long"
@@ -246,13 +251,15 @@ def score(docs: DataFrame, models: Models) -> DataFrame:
     if not models.langs:
         return docs.withColumn("langid", F.struct(F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(None).cast("double").alias("bits"), F.lit(0).cast("long").alias("n_chars_scored")))
     sent = docs.sparkSession.sparkContext.broadcast(models)
-    key = uuid.uuid4().hex
 
     @F.pandas_udf(_SCORED)
     def judge(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-        scorer = held(("langid", key), lambda: Scorer(sent.value))
+        trim()
+        scorer = Scorer(sent.value)
         for texts in batches:
             yield _choose(scorer.sums(texts.tolist()), sent.value.langs)
+        del scorer
+        trim()
 
     return docs.withColumn("langid", judge("text"))
 

@@ -153,14 +153,14 @@ def places(patterns: list[Pattern]) -> np.ndarray:
     return np.array(sorted(rows), np.int64).reshape(-1, 5)
 
 
-def cut_pieces(docs: DataFrame, tokenizer: str, end_id: int, capacity: int) -> DataFrame:
+def cut_pieces(docs: DataFrame, tokenizer: str, end_id: int, capacity: int, most: int = 1_000_000) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, part, rank: a row for each piece, written down.
 
     ``rank`` counts pieces of one length within the task ``part`` that made them.
     """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        enc, part, met = encoder(tokenizer, True), TaskContext.get().partitionId(), np.zeros(capacity + 1, np.int64)
+        enc, part, met = encoder(tokenizer, True, most), TaskContext.get().partitionId(), np.zeros(capacity + 1, np.int64)
         for b in batches:
             rows = []
             for doc, ids in zip(b["doc_id"].astype("object").where(b["doc_id"].notna(), None), enc.encode(b["text"].tolist(), end_id), strict=True):
@@ -176,13 +176,15 @@ def cut_pieces(docs: DataFrame, tokenizer: str, end_id: int, capacity: int) -> D
     return materialize(rows.mapInPandas(run, "doc_id long, piece int, start long, length long, ids_crc32 long, part int, rank long"), "pieces")
 
 
-def pack(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, capacity: int = 4096) -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, capacity: int = 4096, most: int = 1_000_000) -> DataFrame:
     """Pack all documents; a row for each piece with its sequence and offset.
 
+    ``most`` pieces of words are held with their codes in a worker: memory against time.
+
     The histogram has at most ``capacity`` rows and is all that reaches the driver; the
     places broadcast to tasks are as many as pattern slots, a few times ``capacity``.
     """
-    pieces = cut_pieces(docs, tokenizer or tokenizer_path("word_bpe_49k.json"), end_id, capacity)
+    pieces = cut_pieces(docs, tokenizer or tokenizer_path("word_bpe_49k.json"), end_id, capacity, most)
     counts = pieces.groupBy("part", "length").agg(F.count("*").alias("n"))
     hist = {r.length: r.n for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     at = pieces.sparkSession.sparkContext.broadcast(places(solve(hist, capacity)))

@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import materialize, trim
 from .components import components
 
 RADIUS, SHINGLE, SEED = 3, 3, 42
@@ -73,6 +73,7 @@ def fingerprints(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
         for b in batches:
             fps = np.fromiter((fingerprint(t, size) for t in b["text"]), np.uint64, len(b))
             yield pd.DataFrame({"doc_id": b["doc_id"], "fp": fps.view(np.int64)})
+        trim()
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInPandas(run, "doc_id long, fp long")
 
