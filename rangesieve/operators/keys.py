@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -73,9 +75,6 @@ def route(queries: DataFrame, shards: DataFrame) -> DataFrame:
 
     The shard map is broadcast as two sorted arrays; it has a row for each shard.
     """
-    import numpy as np
-    import pandas as pd
-
     rows = sorted((r.low, r.high, r.shard) for r in shards.collect())
     low, high, ids = (np.array([r[i] for r in rows], np.int64) for i in range(3))
 

@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.columns import project
+from ..functions.settle import settle
 from .asof import asof, stack
 from .dsf import Filter
 
@@ -41,12 +42,13 @@ def apply(filter_: Filter, changes: DataFrame) -> Filter:
     new = last.where("op = 'insert'").select("shard", "k").join(live, ["shard", "k"], "left_anti")
     deleted = live.join(gone, ["shard", "k"], "left_semi")
     kept = stack(live.join(gone, ["shard", "k"], "left_anti"), target(new, segs))
+    kept = settle(kept)
     touched = stack(deleted.select("shard", "seg_id"), target(new, segs).select("shard", "seg_id")).distinct()
     now = kept.join(touched, ["shard", "seg_id"], "left_semi").groupBy("shard", "seg_id").agg(F.min("k").alias("beg"), F.max("k").alias("end"), F.count("*").alias("n_keys"))
     anchors = segs.drop("beg", "end", "n_keys", "n_inner")
     changed = now.join(anchors, ["shard", "seg_id"]).withColumn("n_inner", F.greatest(F.col("n_keys") - 2, F.lit(0)))
     same = segs.join(touched, ["shard", "seg_id"], "left_anti")
-    out = stack(same, changed.select(*same.columns))
+    out = settle(stack(same, changed.select(*same.columns)))
     inner = kept.join(changed.select("shard", "seg_id", "beg", "end", "abeg", "aend", "alpha", "offset").where("alpha > 0"), ["shard", "seg_id"]).where("k > beg and k < end")
     fresh = inner.select("shard", project("k", "abeg", "aend", "alpha", "offset").alias("pos")).groupBy("shard", "pos").agg(F.count("*").alias("cnt"))
     spans = segs.where("alpha > 0").join(touched, ["shard", "seg_id"], "left_semi").select("shard", "offset", (F.col("offset") + F.col("alpha")).alias("stop"))

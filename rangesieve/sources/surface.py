@@ -35,6 +35,7 @@ class RangeMaybe:
 
 
 def register(spark: SparkSession) -> None:
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")  # the source takes bounds on k
     spark.udtf.register("range_maybe", RangeMaybe)
     spark.dataSource.register(SortedRuns)
 

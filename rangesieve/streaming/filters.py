@@ -39,7 +39,10 @@ class Maintained:
 
     def apply(self, changes: DataFrame, batch: int) -> None:
         if batch > self.version and not changes.isEmpty():
-            self._write(update.apply(self.filter(), changes.select("seq", "op", "k")), batch)
+            # Written first: a micro-batch has a session of its own, whose plans don't mix with ours.
+            at = f"{self.path}/changes{batch}"
+            changes.select("seq", "op", "k").write.mode("overwrite").parquet(at)
+            self._write(update.apply(self.filter(), self.spark.read.parquet(at)), batch)
 
 
 def follow(changes: DataFrame, target: Maintained, checkpoint: str, late: str = "1 hour") -> StreamingQuery:
