@@ -194,7 +194,7 @@ def test_stream_gives_the_batch_answer(spark, tmp_path):
 
     values = clustered(10, 4, 30)
     feed = [(i, "insert", v + 1) for i, v in enumerate(values[:40])] + [(100 + i, "delete", v) for i, v in enumerate(values[:10])]
-    df = spark.createDataFrame(feed, "seq bigint, op string, k bigint").withColumn("ts", F.timestamp_seconds("seq"))
+    df = spark.createDataFrame(feed, "seq bigint, op string, k bigint").withColumn("ts", F.timestamp_seconds(F.col("seq") + 86_400))  # at the epoch itself a row counts as late
     df.write.parquet(str(tmp_path / "feed"))
     m = Maintained(spark, str(tmp_path / "filter"), 12)
     m.start(keys_of(spark, values))
