@@ -8,10 +8,13 @@ from counts of one and two. All models share sorted arrays of n-gram hashes: one
 log-probabilities for each language, one with the weights for backing off.
 
 Counts cover every learnable row: tasks count words, then n-grams, and counts meet in an
-aggregate. The model keeps at most ``MOST_NGRAMS`` n-grams over all languages, the most
-frequent ones of each; that bound is what reaches the driver and the tasks. A document goes
-to the language of the lowest cross-entropy for each character. Rejection is calibrated for
-each language on a sample of at most ``CALIBRATION`` of its own learnable rows.
+aggregate. Totals, kinds, continuation counts, discounts and probabilities are aggregates and
+joins over all n-grams, and every n-gram stays in the model, which is a table. A model of at
+most ``HELD`` cells (n-grams and contexts, by language) is sent to tasks as sorted arrays; a
+larger one stays a table, and the distinct words of the texts are looked up in it by joins.
+Both ways give the same probabilities. A document goes to the language of the lowest
+cross-entropy for each character. Rejection is calibrated for each language on a sample of at
+most ``CALIBRATION`` of its own learnable rows.
 
 Defined results: null texts and texts without a letter are ``und``, rejected, score 0; ties
 go to the language first in order; with nothing to learn from all are ``und``; letters that
@@ -23,6 +26,7 @@ from __future__ import annotations
 import re
 from collections import Counter
 from collections.abc import Iterator
+from dataclasses import dataclass
 from itertools import chain
 
 import numpy as np
@@ -32,7 +36,7 @@ from pyspark.sql import functions as F
 
 from .common import _batches, _Index, held_out, materialize, trim
 
-ORDER, MOST_NGRAMS, CALIBRATION, WORDS_HELD = 5, 160_000, 4_000, 150_000
+ORDER, HELD, CALIBRATION, WORDS_HELD = 5, 2_000_000, 4_000, 150_000
 SLACK_BITS, SHORT_BITS, SURE_CHARS, ALPHABET = 1.0, 12.0, 60, 65_536
 EDGE = " "
 _LETTERS = re.compile(r"[^\W\d_]+")
@@ -72,64 +76,79 @@ def count_ngrams(rows: DataFrame, order: int = ORDER) -> DataFrame:
     return rows.select("lang", "text").mapInPandas(run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
+@dataclass(frozen=True)
+class Tables:
+    """All languages' models: grams (lang, gram, bits) and contexts (lang, context, bits), bits being log2."""
+
+    langs: list[str]
+    grams: DataFrame
+    contexts: DataFrame
+    order: int = ORDER
+
+    def cells(self) -> int:
+        """Cells of the arrays that ``Models`` would hold."""
+        return (self.grams.select("gram").distinct().count() + self.contexts.select("context").distinct().count()) * len(self.langs)
+
+    def wide(self, table: DataFrame, key: str) -> DataFrame:
+        """key, bits: an array over the languages, null where one lacks the key."""
+        by = table.groupBy(key).agg(F.map_from_entries(F.collect_list(F.struct("lang", "bits"))).alias("m"))
+        return by.select(key, F.array(*[F.col("m")[F.lit(lang)] for lang in self.langs]).alias("bits"))
+
+
+def smooth(counts: DataFrame, order: int = ORDER) -> Tables:
+    """Interpolated Kneser-Ney over all of ``counts`` (lang, gram, n)."""
+    # Continuation counts; grams from a word's start are met once for each use already,
+    # and no longer gram ends in one of them.
+    ends = counts.select("lang", F.explode(F.transform(F.sequence(F.lit(2), F.length("gram")), lambda k: F.right("gram", k))).alias("gram")).distinct()
+    more = ends.select("lang", F.expr("substring(gram, 2)").alias("gram"), F.lit(1).cast("long").alias("n"))
+    levels = counts.select("lang", "gram", "n").unionByName(more).groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    levels = materialize(levels.withColumn("size", F.length("gram")).withColumn("context", F.expr("substring(gram, 1, size - 1)")), "levels")
+    ones, twos = F.count_if(F.col("n") == 1), F.count_if(F.col("n") == 2)
+    discount = F.when(ones > 0, F.greatest(F.lit(0.1), F.least(F.lit(0.95), ones / (ones + 2 * twos)))).otherwise(0.5)
+    discounts = levels.groupBy("lang", "size").agg(discount.alias("d"))
+    contexts = levels.groupBy("lang", "size", "context").agg(F.sum("n").alias("total"), F.count("*").alias("kinds")).join(discounts, ["lang", "size"])
+    contexts = materialize(contexts.withColumn("weight", F.col("d") * F.col("kinds") / F.col("total")), "contexts")
+    own = F.greatest(F.col("n") - F.col("d"), F.lit(0.0)) / F.col("total")
+    terms = materialize(levels.join(contexts, ["lang", "size", "context"]).select("lang", "gram", "size", own.alias("own"), "weight"), "terms")
+    # p(gram) = own + weight * p(gram without its first character): terms of all suffixes, short ones first
+    parts = terms.select("lang", "gram", F.explode(F.transform(F.sequence(F.lit(1), F.col("size")), lambda k: F.right("gram", k))).alias("part"))
+    met = parts.join(terms.select("lang", F.col("gram").alias("part"), "size", "own", "weight"), ["lang", "part"])
+    chain_ = F.sort_array(F.collect_list(F.struct("size", "own", "weight")))
+    p = F.aggregate(chain_, F.lit(1 / ALPHABET), lambda low, t: t["own"] + t["weight"] * low)
+    grams = materialize(met.groupBy("lang", "gram").agg(F.log2(p).alias("bits")), "grams")
+    langs = sorted(r.lang for r in discounts.select("lang").distinct().collect())
+    return Tables(langs, grams, contexts.select("lang", "context", F.log2("weight").alias("bits")), order)
+
+
 class Models:
     """All languages' models in sorted hash arrays."""
 
-    def __init__(self, langs: list[str], counts: list[dict[str, int]], order: int = ORDER) -> None:
-        self.langs, self.order = langs, order
-        per = [self._fit(c) for c in counts]
-        grams = sorted({g for p, _ in per for g in p}, key=lambda g: (len(g), g))
-        contexts = sorted({h for _, b in per for h in b})
-        gram_rows = {g: k for k, g in enumerate(grams)}
-        context_rows = {h: k for k, h in enumerate(contexts)}
-        prob = np.full((len(grams), len(langs)), np.nan, np.float64)
-        back = np.zeros((len(contexts), len(langs)), np.float64)
-        for k, (p, b) in enumerate(per):
-            prob[[gram_rows[g] for g in p], k] = list(p.values())
-            back[[context_rows[h] for h in b], k] = np.log2(list(b.values()))
+    def __init__(self, tables: Tables) -> None:
+        self.langs, self.order = tables.langs, tables.order
+        grams, prob = self._wide(tables.grams.toPandas(), "gram", np.nan)
+        contexts, back = self._wide(tables.contexts.toPandas(), "context", 0.0)
         floor = np.log2(1 / ALPHABET)
         # A gram that one language lacks gets that language's backed-off probability; short grams come first.
-        for k, g in enumerate(grams):
-            gap = np.isnan(prob[k])
-            if gap.any():
-                lower = prob[gram_rows[g[1:]]] if len(g) > 1 and g[1:] in gram_rows else np.full(len(langs), floor)
-                weight = back[context_rows[g[:-1]]] if g[:-1] in context_rows else 0.0
-                prob[k, gap] = (lower + weight)[gap]
-        self.gram_hash, order_ = self._sorted(grams)
+        sizes = grams.str.len().to_numpy(int) if len(grams) else np.zeros(0, int)
+        for n in range(1, self.order + 1):
+            at = np.flatnonzero(sizes == n)
+            if not len(at):
+                continue
+            lower = prob[grams.get_indexer(grams[at].str[1:])] if n > 1 else floor
+            row = contexts.get_indexer(grams[at].str[:-1])
+            weight = np.where((row >= 0)[:, None], back[row], 0.0)
+            prob[at] = np.where(np.isnan(prob[at]), lower + weight, prob[at])
+        self.gram_hash, order_ = self._sorted(grams.tolist())
         self.prob = prob[order_].astype(np.float32)
-        self.context_hash, order_ = self._sorted(contexts)
+        self.context_hash, order_ = self._sorted(contexts.tolist())
         self.back = back[order_].astype(np.float32)
         self.floor = np.float32(floor)
 
-    def _fit(self, top: dict[str, int]) -> tuple[dict[str, float], dict[str, float]]:
-        """log2 of interpolated probabilities by gram, back-off weights by context."""
-        levels: dict[int, dict[str, int]] = {n: {} for n in range(1, self.order + 1)}
-        for g, n in top.items():
-            levels[len(g)][g] = n
-        for n in range(self.order, 1, -1):
-            # Continuation counts; grams from a word's start are met once for each use already,
-            # and no longer gram ends in one of them.
-            for g in levels[n]:
-                levels[n - 1][g[1:]] = levels[n - 1].get(g[1:], 0) + 1
-        prob: dict[str, float] = {}
-        weight: dict[str, float] = {}
-        for n in range(1, self.order + 1):
-            level = levels[n]
-            if not level:
-                continue
-            ones, twos = sum(v == 1 for v in level.values()), sum(v == 2 for v in level.values())
-            d = min(0.95, max(0.1, ones / (ones + 2 * twos))) if ones else 0.5
-            total: dict[str, int] = {}
-            kinds: dict[str, int] = {}
-            for g, c in level.items():
-                total[g[:-1]] = total.get(g[:-1], 0) + c
-                kinds[g[:-1]] = kinds.get(g[:-1], 0) + 1
-            for h, t in total.items():
-                weight[h] = d * kinds[h] / t
-            for g, c in level.items():
-                low = prob.get(g[1:], 1 / ALPHABET) if n > 1 else 1 / ALPHABET
-                prob[g] = max(c - d, 0) / total[g[:-1]] + weight[g[:-1]] * low
-        return {g: float(np.log2(p)) for g, p in prob.items()}, weight
+    def _wide(self, rows: pd.DataFrame, key: str, missing: float) -> tuple[pd.Index, np.ndarray]:
+        names = pd.Index(rows[key].unique(), dtype=object)
+        out = np.full((len(names), len(self.langs)), missing, np.float64)
+        out[names.get_indexer(rows[key]), pd.Index(self.langs, dtype=object).get_indexer(rows["lang"])] = rows["bits"]
+        return names, out
 
     @staticmethod
     def hash_of(text: str) -> int:
@@ -215,20 +234,9 @@ class Scorer:
         return out
 
 
-def fit(rows: DataFrame, most: int = MOST_NGRAMS, order: int = ORDER) -> Models:
-    """Models from every row with a language; at most ``most`` n-grams reach the driver."""
-    from pyspark.sql.window import Window
-
-    counts = materialize(count_ngrams(rows.where("lang is not null and text is not null"), order), "ngrams")
-    langs = max(1, counts.select("lang").distinct().count())
-    share = Window.partitionBy("lang").orderBy(F.col("n").desc(), "gram")
-    kept = counts.withColumn("at", F.row_number().over(share)).where(F.col("at") <= most // langs).select("lang", "gram", "n").toPandas()
-    by = {lang: dict(zip(g["gram"], g["n"].tolist(), strict=True)) for lang, g in kept.groupby("lang", sort=True)}
-    del kept
-    models = Models(list(by), list(by.values()), order)
-    by.clear()
-    trim()
-    return models
+def fit(rows: DataFrame, order: int = ORDER) -> Tables:
+    """Models from every n-gram of every row with a language."""
+    return smooth(materialize(count_ngrams(rows.where("lang is not null and text is not null"), order), "ngrams"), order)
 
 
 _SCORED = "lang_pred string, score double, bits double, n_chars_scored long"
@@ -246,10 +254,79 @@ def _choose(sums: np.ndarray, langs: list[str]) -> pd.DataFrame:
     return pd.DataFrame({"lang_pred": names, "score": np.where(empty, 0.0, share), "bits": np.where(empty, np.nan, cost[np.arange(len(cost)), best]), "n_chars_scored": n.astype(np.int64)})
 
 
-def score(docs: DataFrame, models: Models) -> DataFrame:
+def held_models(tables: Tables, most: int = HELD) -> Models | Tables:
+    """Arrays for tasks if the models have at most ``most`` cells, else the tables themselves."""
+    if not tables.langs or tables.cells() > most:
+        return tables
+    models = Models(tables)
+    trim()
+    return models
+
+
+def _key() -> list:
+    return [F.xxhash64("text").alias("k1"), F.xxhash64(F.lit(1), "text").alias("k2")]
+
+
+def count_words(docs: DataFrame) -> DataFrame:
+    """k1, k2, word, n: words of each distinct text."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            for at in range(0, len(b), 200):
+                part = b[at : at + 200]
+                found = [Counter(letters(t)) for t in part["text"]]
+                sizes = [len(c) for c in found]
+                yield pd.DataFrame({"k1": np.repeat(part["k1"].to_numpy(), sizes), "k2": np.repeat(part["k2"].to_numpy(), sizes), "word": list(chain.from_iterable(found)), "n": list(chain.from_iterable(c.values() for c in found))})
+
+    rows = docs.where("text is not null").select(*_key(), "text").mapInPandas(run, "k1 long, k2 long, word string, n long")
+    return rows.groupBy("k1", "k2", "word").agg(F.max("n").alias("n"))
+
+
+def word_bits(words: DataFrame, tables: Tables) -> DataFrame:
+    """word, bits (array over the languages), chars of the distinct ``words``, looked up by joins."""
+    w, order, langs = F.concat(F.lit(EDGE), F.col("word"), F.lit(EDGE)), tables.order, range(len(tables.langs))
+    at = F.sequence(F.lit(2), F.length("word") + 2)
+    windows = words.select("word", F.explode(F.transform(at, lambda i: F.substring(w, F.greatest(F.lit(1), i - order + 1), F.least(i, F.lit(order))))).alias("gram"))
+    parts = windows.select("gram").distinct().select("gram", F.explode(F.transform(F.sequence(F.lit(1), F.length("gram")), lambda k: F.right("gram", k))).alias("part"))
+    parts = parts.withColumn("size", F.length("part")).withColumn("context", F.expr("substring(part, 1, size - 1)"))
+    grams = tables.wide(tables.grams, "gram").select(F.col("gram").alias("part"), F.col("bits").alias("p"))
+    contexts = tables.wide(tables.contexts, "context").withColumnRenamed("bits", "w")
+    met = parts.join(grams, "part", "left").join(contexts, "context", "left")
+    chain_ = F.sort_array(F.collect_list(F.struct("size", "p", "w")))
+    # what no model has met at all costs the floor; else the back-off weight of its context, then the shorter gram
+    weight = lambda t, k: F.when((t["size"] == 1) & t["p"].isNull(), 0.0).otherwise(F.coalesce(t["w"][k], F.lit(0.0)))
+    step = lambda low, t: F.array(*[F.coalesce(t["p"][k], low[k] + weight(t, k)) for k in langs])
+    bits = F.aggregate(chain_, F.array(*[F.lit(float(np.log2(1 / ALPHABET)))] * len(tables.langs)), step)
+    looked_up = met.groupBy("gram").agg(bits.alias("bits"))
+    return windows.join(looked_up, "gram").groupBy("word").agg(F.array(*[F.sum(F.col("bits")[k]) for k in langs]).alias("bits"), F.count("*").alias("chars"))
+
+
+def _score_by_joins(docs: DataFrame, tables: Tables) -> DataFrame:
+    found = materialize(count_words(docs), "words")
+    known = word_bits(found.select("word").distinct(), tables)
+    sums = [F.sum(F.col("n") * F.col("bits")[k]) for k in range(len(tables.langs))] + [F.sum(F.col("n") * F.col("chars")).cast("double")]
+    langs = tables.langs
+
+    @F.pandas_udf(_SCORED)
+    def judge(rows: pd.Series) -> pd.DataFrame:
+        return _choose(np.stack(rows.tolist()) if len(rows) else np.zeros((0, len(langs) + 1)), langs)
+
+    judged = found.join(known, "word").groupBy("k1", "k2").agg(F.array(*sums).alias("sums")).select("k1", "k2", judge("sums").alias("langid"))
+    names = [F.col(f"`{c}`") for c in docs.columns if c != "langid"]
+    keyed = docs.select("*", *_key()).drop("langid") if "langid" in docs.columns else docs.select("*", *_key())
+    return keyed.join(judged, ["k1", "k2"], "left").select(*names, F.coalesce("langid", _nothing()).alias("langid"))
+
+
+def _nothing():
+    return F.struct(F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(None).cast("double").alias("bits"), F.lit(0).cast("long").alias("n_chars_scored"))
+
+
+def score(docs: DataFrame, models: Models | Tables) -> DataFrame:
     """All columns of ``docs`` and the struct ``langid``: lang_pred, score, bits (for each character), n_chars_scored."""
     if not models.langs:
-        return docs.withColumn("langid", F.struct(F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(None).cast("double").alias("bits"), F.lit(0).cast("long").alias("n_chars_scored")))
+        return docs.withColumn("langid", _nothing())
+    if isinstance(models, Tables):
+        return _score_by_joins(docs, models)
     sent = docs.sparkSession.sparkContext.broadcast(models)
 
     @F.pandas_udf(_SCORED)
@@ -264,7 +341,7 @@ def score(docs: DataFrame, models: Models) -> DataFrame:
     return docs.withColumn("langid", judge("text"))
 
 
-def calibrate(rows: DataFrame, models: Models, most: int = CALIBRATION) -> dict[str, float]:
+def calibrate(rows: DataFrame, models: Models | Tables, most: int = CALIBRATION) -> dict[str, float]:
     """By language, bits for each character that its own rows stay under (all but one in a thousand), plus slack."""
     rows = rows.where("lang is not null and text is not null").select("doc_id", "text", "lang")
     n = {r.lang: r.n for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
@@ -277,14 +354,14 @@ def calibrate(rows: DataFrame, models: Models, most: int = CALIBRATION) -> dict[
     return {r.lang: r.q + SLACK_BITS for r in own.groupBy("lang").agg(F.percentile_approx(adjusted, 0.999, 10_000).alias("q")).collect()}
 
 
-def identify(docs: DataFrame, learn: DataFrame | None = None) -> DataFrame:
+def identify(docs: DataFrame, learn: DataFrame | None = None, most: int = HELD) -> DataFrame:
     """All columns of ``docs``, and ``langid``: lang_pred, score, bits, n_chars_scored, rejected.
 
     ``learn``: rows with doc_id, text, lang; by default those of ``docs`` that are not held
-    out. A column of that name in ``docs`` is replaced.
+    out. A column of that name in ``docs`` is replaced. Models over ``most`` cells are looked up by joins.
     """
     learn = docs.where(~held_out()) if learn is None else learn
-    models = fit(learn)
+    models = held_models(fit(learn), most)
     limits = calibrate(learn, models)
     out = score(docs, models)
     limit = F.create_map(*[x for lang, v in limits.items() for x in (F.lit(lang), F.lit(v))])[F.col("langid.lang_pred")] if limits else F.lit(None).cast("double")
