@@ -120,47 +120,53 @@ def smooth(counts: DataFrame, order: int = ORDER) -> Tables:
     return Tables(langs, grams, contexts.select("lang", "context", F.log2("weight").alias("bits")), order)
 
 
+def hashes_of(texts: list[str], most: int) -> np.ndarray:
+    """The hash of each text of at most ``most`` letters, as ``Models.bits`` computes it."""
+    codes = np.array(texts, f"U{most}").view(np.uint32).reshape(len(texts), most).astype(np.uint64)
+    h = np.zeros(len(texts), np.uint64)
+    for k in range(most):
+        h = np.where(codes[:, k] > 0, h * _P + codes[:, k] + np.uint64(1), h)
+    return h
+
+
 class Models:
     """All languages' models in sorted hash arrays."""
 
     def __init__(self, tables: Tables) -> None:
         self.langs, self.order = tables.langs, tables.order
-        grams, prob = self._wide(tables.grams.toPandas(), "gram", np.nan)
-        contexts, back = self._wide(tables.contexts.toPandas(), "context", 0.0)
+        grams = self._hashed(tables, tables.grams, "gram", whole="gram", short="substring(gram, 2)", context="substring(gram, 1, length(gram) - 1)")
+        contexts = self._hashed(tables, tables.contexts, "context", whole="context")
+        self.gram_hash, self.context_hash = grams["whole"], contexts["whole"]
+        back, prob = np.nan_to_num(contexts["bits"]), grams["bits"]
         floor = np.log2(1 / ALPHABET)
         # A gram that one language lacks gets that language's backed-off probability; short grams come first.
-        sizes = grams.str.len().to_numpy(int) if len(grams) else np.zeros(0, int)
         for n in range(1, self.order + 1):
-            at = np.flatnonzero(sizes == n)
+            at = np.flatnonzero(grams["size"] == n)
             if not len(at):
                 continue
-            lower = prob[grams.get_indexer(grams[at].str[1:])] if n > 1 else floor
-            row = contexts.get_indexer(grams[at].str[:-1])
+            lower = prob[self._at(self.gram_hash, grams["short"][at])] if n > 1 else floor
+            row = self._at(self.context_hash, grams["context"][at])
             weight = np.where((row >= 0)[:, None], back[row], 0.0)
             prob[at] = np.where(np.isnan(prob[at]), lower + weight, prob[at])
-        self.gram_hash, order_ = self._sorted(grams.tolist())
-        self.prob = prob[order_].astype(np.float32)
-        self.context_hash, order_ = self._sorted(contexts.tolist())
-        self.back = back[order_].astype(np.float32)
-        self.floor = np.float32(floor)
-
-    def _wide(self, rows: pd.DataFrame, key: str, missing: float) -> tuple[pd.Index, np.ndarray]:
-        names = pd.Index(rows[key].unique(), dtype=object)
-        out = np.full((len(names), len(self.langs)), missing, np.float64)
-        out[names.get_indexer(rows[key]), pd.Index(self.langs, dtype=object).get_indexer(rows["lang"])] = rows["bits"]
-        return names, out
+        self.prob, self.back, self.floor = prob.astype(np.float32), back.astype(np.float32), np.float32(floor)
 
-    @staticmethod
-    def hash_of(text: str) -> int:
-        h = 0
-        for c in text:
-            h = (h * int(_P) + ord(c) + 1) & 0xFFFFFFFFFFFFFFFF
-        return h
-
-    def _sorted(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        h = np.array([self.hash_of(t) for t in texts], np.uint64)
-        order = np.argsort(h, kind="stable")
-        return h[order], order
+    def _hashed(self, tables: Tables, table: DataFrame, key: str, **parts: str) -> dict[str, np.ndarray]:
+        """Columns in order of the hash of ``whole``: hashes of the parts, size, bits (rows, languages).
+
+        Tasks hash, so that only numbers reach the driver.
+        """
+        order = self.order
+
+        @F.pandas_udf("long")
+        def hashed(texts: pd.Series) -> pd.Series:
+            return pd.Series(hashes_of(texts.tolist(), order).view(np.int64))
+
+        bits = [F.col("bits")[k].alias(f"bits{k}") for k in range(len(self.langs))]
+        got = tables.wide(table, key).select(F.length(key).alias("size"), *[hashed(F.expr(e)).alias(name) for name, e in parts.items()], *bits).toArrow()
+        columns = {name: got[name].to_numpy() for name in got.column_names}
+        by = np.argsort(columns["whole"].view(np.uint64), kind="stable")
+        out = {name: columns[name].view(np.uint64)[by] for name in parts}
+        return out | {"size": columns["size"][by], "bits": np.column_stack([columns[f"bits{k}"][by] for k in range(len(self.langs))]).astype(np.float64)}
 
     @staticmethod
     def _at(table: np.ndarray, h: np.ndarray) -> np.ndarray:

@@ -57,3 +57,14 @@ def test_every_ngram_stays(spark):
     counted, model = lang_id.count_ngrams(docs).count(), lang_id.fit(docs)
     assert counted > 200_000 and model.grams.where("length(gram) = 5").count() == lang_id.count_ngrams(docs).where("length(gram) = 5").count()
     assert model.grams.count() >= counted
+
+
+def test_statistics_cover_all_ngrams(spark):
+    counts = lang_id.count_ngrams(rows_of(spark).where("lang is not null and text is not null"))
+    model = lang_id.smooth(counts)
+    got = {lang: {} for lang in model.langs}
+    for r in model.grams.collect():
+        got[r.lang][r.gram] = r.bits
+    for lang in ("aa", "bb", "cc"):
+        want = brute_force({r.gram: r.n for r in counts.where(f"lang = '{lang}'").collect()}, lang_id.ORDER)
+        assert got[lang] == pytest.approx(want)
