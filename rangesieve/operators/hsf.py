@@ -24,23 +24,36 @@ from .estimate import at_distance, distance_cdf, prefix_choice
 from .keys import Bounds, adjacent, bounds, gap_histogram
 
 
-def thresholds(hist: DataFrame, n: int, bpk: int, grid: int | None = 12) -> list[int | None]:
+def thresholds(hist: DataFrame, n: int, bpk: int, every: bool = False) -> list[int | None]:
     """Gaps to try: all that the budget can record, or a geometric grid of them, and no cut."""
     most = max(0, n * bpk // KCOST_HYBRID - 1)
     rows = hist.where(F.col("cuts") <= most).groupBy("gap").agg(F.min("cuts").alias("cuts"))
-    if grid is None:
+    if every:
         return [None, *sorted((r.gap for r in rows.collect()), reverse=True)]
-    # the widest gap of each power-of-two class of cut counts: at most 64 rows
-    few = rows.groupBy(F.length(F.bin("cuts")).alias("c")).agg(F.min("gap").alias("gap")).orderBy(F.col("gap").desc()).limit(grid).collect()
-    return [None, *[r.gap for r in few]]
+    # the narrowest gap of each power-of-two class of cut counts: at most 64 rows
+    few = rows.groupBy(F.length(F.bin("cuts")).alias("c")).agg(F.min("gap").alias("gap")).collect()
+    return [None, *sorted((r.gap for r in few), reverse=True)]
 
 
-def candidates(keys: DataFrame, gaps_: list[int | None]) -> DataFrame:
-    """shard, cand, seg_id, beg, end, n_keys of every candidate's segments (cand: its threshold, -1 for none)."""
+def own_choice(hist: DataFrame, keys: DataFrame, bpk: int) -> DataFrame:
+    """shard, threshold: what the filter without a prefix side chooses, tried beside the grid."""
+    return settle(segments.choose(segments.candidates(hist, keys, bpk)).select("shard", "threshold"))
+
+
+def candidates(keys: DataFrame, gaps_: list[int | None], own: DataFrame | None = None) -> DataFrame:
+    """shard, cand, seg_id, beg, end, n_keys of every candidate's segments (cand: its threshold, -1 for none).
+
+    ``own``: a further threshold of each shard (shard, threshold; null for none).
+    """
     real = [g for g in gaps_ if g is not None]
-    finest = segments.build(segments.cut(keys, segments.fixed(keys, min(real)))) if real else segments.build(keys.withColumn("seg_id", F.lit(0).cast("long")))
+    least = keys.select("shard").distinct().withColumn("least", F.lit(min(real) if real else None).cast("long"))
+    least = least.join(own, "shard", "left") if own is not None else least.withColumn("threshold", F.lit(None).cast("long"))
+    finest = segments.build(segments.cut(keys, least.select("shard", F.least("least", "threshold").alias("threshold"))))
     gap = F.col("beg") - F.lag("end").over(Window.partitionBy("shard").orderBy("beg"))
-    tagged = finest.select("shard", "beg", "end", "n_keys", gap.alias("gap")).withColumn("cand", F.explode(F.array(*[F.lit(-1 if g is None else g).cast("long") for g in gaps_])))
+    grid = F.array(*[F.lit(-1 if g is None else g).cast("long") for g in gaps_])
+    tries = F.when(F.col("threshold").isNull(), grid).otherwise(F.array_union(grid, F.array("threshold")))
+    tagged = finest.select("shard", "beg", "end", "n_keys", gap.alias("gap")).join(F.broadcast(least.select("shard", "threshold")), "shard")  # a row for each shard
+    tagged = tagged.select("shard", "beg", "end", "n_keys", "gap", F.explode(tries).alias("cand"))
     order = Window.partitionBy("shard", "cand").orderBy("beg")
     ids = tagged.withColumn("seg_id", F.sum(F.when((F.col("cand") >= 0) & (F.col("gap") >= F.col("cand")), 1).otherwise(0)).over(order))
     return ids.groupBy("shard", "cand", "seg_id").agg(F.min("beg").alias("beg"), F.max("end").alias("end"), F.sum("n_keys").cast("long").alias("n_keys"))
@@ -105,11 +118,11 @@ class Hybrid:
         return out.unionByName(self.prefix.answer(rest))
 
 
-def build(keys: DataFrame, bpk: int, longest: int = 32, grid: int | None = 12, greedy: bool = True, form: str = "ratio", sample: DataFrame | None = None) -> Hybrid:
+def build(keys: DataFrame, bpk: int, longest: int = 32, every: bool = False, greedy: bool = True, form: str = "ratio", sample: DataFrame | None = None) -> Hybrid:
     b = bounds(keys)
     hist = gap_histogram(adjacent(keys))
     t, d, rate = prefix_choice(keys, b, bpk, longest, sample)
-    cands = candidates(keys, thresholds(hist, b.n, bpk, grid))
+    cands = candidates(keys, thresholds(hist, b.n, bpk, every), own_choice(hist, keys, bpk))
     ends = stop(steps(cands, distance_cdf(hist), bpk, rate, form), greedy)
     best = ends.groupBy("shard").agg(F.min_by(F.struct("cand", "rank", "est", "rate_l"), F.struct("est", "cand")).alias("c")).select("shard", "c.*")
     best = settle(best)
@@ -141,7 +154,7 @@ def robustness(keys: DataFrame, bpk: int, longest: int = 32) -> DataFrame:
     b = bounds(keys)
     hist = gap_histogram(adjacent(keys))
     _, _, rate = prefix_choice(keys, b, bpk, longest)
-    rows = steps(candidates(keys, thresholds(hist, b.n, bpk)), distance_cdf(hist), bpk, rate)
+    rows = steps(candidates(keys, thresholds(hist, b.n, bpk), own_choice(hist, keys, bpk)), distance_cdf(hist), bpk, rate)
     ends = stop(rows, greedy=False).groupBy("shard").agg(F.min("est").alias("hybrid"))
     alone = rows.groupBy("shard").agg(F.min(F.when(F.col("rank") == 0, F.col("est"))).alias("learned"))
     return ends.join(alone, "shard").withColumn("prefix", F.lit(rate))

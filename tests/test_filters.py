@@ -175,6 +175,19 @@ def test_hybrid_estimate_is_no_worse_than_its_parts(spark):
     assert row.hybrid <= min(row.learned, row.prefix) + 1e-12
 
 
+def test_hybrid_tries_cut_sets_of_every_size(spark):
+    values = [0]
+    for i in range(6_000):
+        values.append(values[-1] + 1_000_000 - i)
+    keys = keys_of(spark, values)
+    hist = gap_histogram(adjacent(keys))
+    tried = hsf.thresholds(hist, len(values), 160)
+    assert len(tried) == 14 and min(g for g in tried if g is not None) == 1_000_000 - 5_999
+    own = spark.createDataFrame([(0, 999_000)], "shard int, threshold bigint")
+    sizes = {r.cand: r["count"] for r in hsf.candidates(keys, tried, own).groupBy("cand").count().collect()}
+    assert sizes[-1] == 1 and sizes[999_000] == 1_002 and sizes[1_000_000 - 5_999] == 6_001
+
+
 def test_store_seeks_find_what_is_there(spark, tmp_path):
     values = clustered(9)
     rows = runs.deal(keys_of(spark, values), 4)
