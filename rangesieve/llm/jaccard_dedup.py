@@ -1,0 +1,162 @@
+"""Near duplicates by exact Jaccard similarity of word shingles.
+
+Shingles are sets of 64-bit hashes. In the order of the hashes, two sets with a similarity of
+4/5 or more share one of their first shingles (a fifth of the set, and one more),
+so only documents that meet in the bucket of such a shingle are compared, and each of these
+by its whole text. First each bucket's documents are compared with one of them; those found
+alike form components, and then only pairs across components are compared. Before texts are
+compared, pairs whose first shingles alone differ in too many places go. No pair that could
+join two components is left out; nothing is sampled or capped. Large groups of documents that
+share first shingles, but are not all like one of them, still make pairs with their square.
+
+Defined results: equal texts are alike (known by a 64-bit hash); null and blank texts are
+alike; texts of fewer than ``SHINGLE`` words have one shingle, the whole sequence; letters A-Z
+are lower-cased.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .common import materialize, trim
+from .components import components
+
+LEAST_OF, LEAST_IN, SHINGLE, SEED = 4, 5, 5, 42  # similarity of 4 / 5
+
+
+def shingles(text: str | None, size: int = SHINGLE) -> np.ndarray:
+    """Distinct hashes of the text's shingles, in order; none for a blank text."""
+    from xxhash import xxh64_intdigest
+
+    words = (text or "").encode().lower().split()
+    if not words:
+        return np.zeros(0, np.uint64)
+    n = max(1, len(words) - size + 1)
+    return np.unique(np.fromiter((xxh64_intdigest(b" ".join(words[k : k + size]), SEED) for k in range(n)), np.uint64, n))
+
+
+def first(found: np.ndarray) -> np.ndarray:
+    """The shingles of which alike sets share one; zero stands for the empty set."""
+    m = len(found)
+    return found[: m - -(-LEAST_OF * m // LEAST_IN) + 1] if m else np.zeros(1, np.uint64)
+
+
+def alike(a: np.ndarray, b: np.ndarray) -> bool:
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return LEAST_IN * both >= LEAST_OF * (len(a) + len(b) - both)
+
+
+def few(apart, total):
+    """Whether sets of ``total`` shingles can be alike with ``apart`` of them in one set only."""
+    return (LEAST_OF + LEAST_IN) * apart <= (LEAST_IN - LEAST_OF) * total
+
+
+def may_be_alike(x: np.ndarray, y: np.ndarray, total: int) -> bool:
+    """From the upper halves of first shingles; equal halves count as shared, so no alike pair is lost."""
+    x, y = np.unique(x.view(np.uint32)), np.unique(y.view(np.uint32))
+    end = min(x[-1], y[-1])  # below it, both lists are complete
+    x, y = x[x < end], y[y < end]
+    return bool(few(len(x) + len(y) - 2 * len(np.intersect1d(x, y, assume_unique=True)), total))
+
+
+def _buckets(frames: Iterator[pd.DataFrame], star: bool) -> Iterator[pd.DataFrame]:
+    """Pairs (a, b) from rows in order of ``s``: with one document of each bucket, or all across components."""
+    held: list[pd.DataFrame] = []
+
+    def fits(m: np.ndarray, n, before: np.ndarray) -> np.ndarray:
+        # at the first shared shingle, what stands before it is not shared
+        return (LEAST_IN * np.minimum(m, n) >= LEAST_OF * np.maximum(m, n)) & few(before, m + n)
+
+    def flush(df: pd.DataFrame) -> Iterator[pd.DataFrame]:
+        s, c, m, g, at = (df[k].to_numpy() for k in ("s", "c", "m", "component", "at"))
+        starts = np.flatnonzero(np.concatenate([[True], s[1:] != s[:-1]]))
+        stops = np.append(starts[1:], len(s))
+        a, b = [], []
+        for lo, hi in zip(starts[stops - starts > 1].tolist(), stops[stops - starts > 1].tolist(), strict=True):
+            for i in range(lo, lo + 1 if star else hi - 1):
+                near = i + 1 + np.flatnonzero((g[i + 1 : hi] != g[i]) & fits(m[i + 1 : hi], m[i], at[i + 1 : hi].astype(np.int64) + at[i]))
+                if len(near):
+                    a.append(np.minimum(c[near], c[i]))
+                    b.append(np.maximum(c[near], c[i]))
+            if sum(map(len, a[-64:])) > 100_000:
+                yield pd.DataFrame({"a": np.concatenate(a), "b": np.concatenate(b)}).drop_duplicates()
+                a, b = [], []
+        if a:
+            yield pd.DataFrame({"a": np.concatenate(a), "b": np.concatenate(b)}).drop_duplicates()
+
+    for f in frames:
+        if not len(f):
+            continue
+        last = f["s"].to_numpy() == f["s"].iloc[-1]
+        if last.all() and held and held[-1]["s"].iloc[-1] == f["s"].iloc[0]:
+            held.append(f)
+            continue
+        cut = int(np.flatnonzero(~last)[-1]) + 1 if not last.all() else 0
+        if held or cut:
+            yield from flush(pd.concat([*held, f[:cut]]))
+        held = [f[cut:]]
+    if held:
+        yield from flush(pd.concat(held))
+    trim()
+
+
+def _checked(pairs: DataFrame, own: DataFrame, texts: DataFrame) -> DataFrame:
+    """The pairs that are alike by their whole texts."""
+
+    @F.pandas_udf("boolean")
+    def judge(x: pd.Series, y: pd.Series) -> pd.Series:
+        return pd.Series([alike(shingles(p), shingles(q)) for p, q in zip(x, y, strict=True)], dtype=bool)
+
+    @F.pandas_udf("boolean")
+    def may(x: pd.Series, y: pd.Series, total: pd.Series) -> pd.Series:
+        return pd.Series([may_be_alike(p, q, n) for p, q, n in zip(x, y, total, strict=True)], dtype=bool)
+
+    side = lambda c, k: own.select(F.col("c").alias(c), F.col("halves").alias(f"h{k}"), F.col("m").alias(f"m{k}"))
+    pairs = materialize(pairs.join(side("a", 1), "a").join(side("b", 2), "b").where(may("h1", "h2", F.col("m1") + F.col("m2"))).select("a", "b"), "may")
+    named = pairs.select(F.col("a").alias("c")).unionByName(pairs.select(F.col("b").alias("c"))).distinct()
+    some = materialize(texts.join(named, "c", "left_semi").groupBy("c").agg(F.min("text").alias("text")), "texts")
+    met = pairs.join(some.select(F.col("c").alias("a"), F.col("text").alias("x")), "a").join(some.select(F.col("c").alias("b"), F.col("text").alias("y")), "b")
+    return materialize(met.where(judge("x", "y")).select("a", "b"), "alike")
+
+
+def near_duplicates(docs: DataFrame) -> DataFrame:
+    """doc_id, component_id: the smallest doc_id reachable over pairs of similarity 0.8 or more."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in batches:
+            found = [shingles(t) for t in f["text"]]
+            yield pd.DataFrame({"rid": f["rid"], "doc_id": f["doc_id"], "c": f["c"], "m": np.fromiter(map(len, found), np.int64, len(found)), "first": [first(x).view(np.int64) for x in found], "halves": [(first(x) >> np.uint64(32)).astype(np.uint32).view(np.int32) for x in found]})
+        trim()
+
+    texts = docs.select(F.xxhash64(F.coalesce("text", F.lit(""))).alias("c"), F.coalesce("text", F.lit("")).alias("text"))
+    rows = docs.select(F.monotonically_increasing_id().alias("rid"), F.col("doc_id").cast("long"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("c"), "text")
+    rows = materialize(rows.mapInPandas(run, "rid long, doc_id long, c long, m long, first array<long>, halves array<int>"), "shingles")
+    classes = materialize(rows.groupBy("c").agg(F.min("rid").alias("rid"), F.min("doc_id").alias("first_id")), "classes")
+    own = rows.join(classes.select("rid"), "rid", "left_semi").select("c", "m", "first", "halves")
+    buckets = own.select(F.posexplode("first").alias("at", "s"), "c", "m")
+    order = F.xxhash64("c", F.lit(3))
+
+    def pairs(named: DataFrame, star: bool) -> DataFrame:
+        ready = named.withColumn("o", order).repartition("s").sortWithinPartitions("s", "o").drop("o")
+        return materialize(ready.mapInPandas(lambda it: _buckets(it, star), "a long, b long").distinct(), "pairs")
+
+    links = _checked(pairs(buckets.withColumn("component", F.col("c")), True), own, texts)
+    member = materialize(components(links), "member")
+    named = own.join(member, F.col("c") == F.col("node"), "left").withColumn("component", F.coalesce("component", "c"))
+    rest = _checked(pairs(named.select(F.posexplode("first").alias("at", "s"), "c", "m", "component"), False), own, texts)
+    member = components(links.unionByName(rest))
+    labels = classes.join(member, F.col("c") == F.col("node"), "left").withColumn("component", F.coalesce("component", "c"))
+    heads = labels.groupBy("component").agg(F.min("first_id").alias("component_id"))
+    return rows.select("doc_id", "c").join(labels.join(heads, "component").select("c", "component_id"), "c").select("doc_id", "component_id")
+
+
+def keep_one(docs: DataFrame) -> DataFrame:
+    """Of each component the document with the smallest doc_id; rows that repeat it stay with it."""
+    found = near_duplicates(docs.select("doc_id", "text"))
+    heads = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__head")).distinct()
+    return docs.join(heads, F.col("doc_id").eqNullSafe(F.col("__head")), "left_semi")

@@ -241,10 +241,3 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE)
 
 def digest(found: DataFrame) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
-
-
-def keep_one(docs: DataFrame) -> DataFrame:
-    """Of each component the document with the smallest doc_id; rows that repeat it stay with it."""
-    found = near_duplicates(docs.select("doc_id", "text"))
-    heads = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__head")).distinct()
-    return docs.join(heads, F.col("doc_id").eqNullSafe(F.col("__head")), "left_semi")
