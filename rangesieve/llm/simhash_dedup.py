@@ -1,23 +1,30 @@
 """Near duplicates by SimHash; exact pairs within a radius from a forest of vantage-point trees.
 
-Fingerprints have 64 bits in four blocks of 16. Two fingerprints within ``radius`` bits lie
-within ``radius // 4`` bits in one block at least, so each block has a vantage-point tree
-over the Hamming distance *of that block*: a node holds a vantage point and rings of
-distance, and the triangle bound prunes every ring that a ball of that small radius cannot
-meet. With radius 3 the balls are points and no ring is entered twice; with larger radii a
-fingerprint also visits, as a query, each leaf (shard) whose boundary its ball crosses. In
-a shard, distances over all 64 bits decide, so no pair within the radius is lost or added.
-
-A tree is fitted on a bounded sample of fingerprints and has at most 2^16 block values to
-tell apart, so its routes fit a table of that size, which is what tasks receive. Shards
-over ``chunk`` fingerprints are cut into chunks and compared two chunks at a time: none is
-sampled or capped, and a task holds two chunks only. A shard gives a spanning forest of its
-links, not all pairs, which leaves the components as they are.
-
-Defined results: null or blank texts have fingerprint zero and link like any other; texts of
-one or two words have one shingle, the whole sequence; repeated rows stay, each with the
+Fingerprints have 64 bits, cut into blocks. Two fingerprints within ``radius`` bits lie within
+``radius // blocks`` bits in one block at least; there are so many blocks that this ball has a
+radius of one bit (two blocks for radius 3, four for 7). Each block has a vantage-point tree
+over its Hamming distance: a node holds a vantage point v and a cut m, fingerprints with
+d(x, v) <= m lie inside, the others outside. A fingerprint has one *home* leaf, and as a
+*visitor* enters further ones by the triangle bound: from its home path it turns inside where
+d - r <= m, and as a visitor goes on inside if d - r <= m and outside if d + r > m. Of a pair
+within r bits, the one that is farther from the vantage point where their paths part reaches
+the other's home leaf, so one of both directions is enough. Leaves are the shards: in a shard,
+distances over all 64 bits decide, so no pair within the radius is lost or added.
+
+Trees are fitted on a bounded sample of fingerprints and have at most ``LEAVES`` leaves; tasks
+receive them as arrays. Shards over ``chunk`` rows are cut into chunks and compared two chunks
+at a time: none is sampled or capped, and a task holds two chunks only. A shard gives a
+spanning forest of its links, not all pairs, which leaves the components as they are.
+
+:func:`near_duplicates` links by the fingerprints alone. :func:`similar_groups` proves its
+links: within each component of a wider radius, texts are linked if their fingerprints lie
+within the radius and their sets of shingles have a similarity of 4/5 at least.
+
+Defined results: null or blank texts have fingerprint zero and link like any other; texts with
+fewer words than a shingle have one, the whole sequence; repeated rows stay, each with the
 same component; rows with null doc_id are labelled too but never name a component unless
-they are alone; an empty table gives no rows; further columns are ignored.
+they are alone; an empty table gives no rows; further columns are ignored. Texts count as
+equal by a 64-bit hash.
 """
 
 from __future__ import annotations
@@ -33,8 +40,8 @@ from .common import materialize, trim
 from .components import components
 
 RADIUS, SHINGLE, SEED = 3, 3, 42
-BLOCKS, WIDTH = 4, 16
-SAMPLE, LEAF, CHUNK = 20_000, 4, 2_048
+WIDE_RADIUS, WIDE_SHINGLE, LEAST_OF, LEAST_IN = 7, 5, 4, 5  # similarity of 4 / 5
+SAMPLE, LEAF, LEAVES, CHUNK = 262_144, 256, 65_536, 8_192
 _LANES = 0x0101010101010101
 
 
@@ -51,139 +58,153 @@ def bit_majority(hashes: np.ndarray) -> int:
     return sum(1 << (8 * byte + k) for k in range(8) for byte in range(8) if set_[k, byte])
 
 
-def fingerprint(text: str | None, size: int = SHINGLE) -> int:
-    """SimHash over shingles of ``size`` words, repeats included; A-Z lower-cased."""
+def shingle_hashes(text: str | None, size: int) -> np.ndarray:
+    """XXH64 of each shingle of ``size`` words, repeats included; A-Z lower-cased."""
     from xxhash import xxh64_intdigest
 
     words = (text or "").encode().lower().split()
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
     line = memoryview(b" ".join(words))
     stops = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
     starts = np.concatenate([[0], stops[:-1] + 1])
     n = max(1, len(words) - size + 1)
     ends = stops[min(size, len(words)) - 1 :]
-    return bit_majority(np.fromiter((xxh64_intdigest(line[s:e], SEED) for s, e in zip(starts[:n].tolist(), ends.tolist(), strict=True)), np.uint64, n))
+    return np.fromiter((xxh64_intdigest(line[s:e], SEED) for s, e in zip(starts[:n].tolist(), ends.tolist(), strict=True)), np.uint64, n)
+
+
+def fingerprint(text: str | None, size: int = SHINGLE) -> int:
+    found = shingle_hashes(text, size)
+    return bit_majority(found) if len(found) else 0
 
 
-def fingerprints(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
-    """doc_id, fp (signed long) of every row."""
+def fingerprints(docs: DataFrame, size: int = SHINGLE, *more: str) -> DataFrame:
+    """doc_id, fp (signed long) of every row, and the columns named ``more`` (longs)."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             fps = np.fromiter((fingerprint(t, size) for t in b["text"]), np.uint64, len(b))
-            yield pd.DataFrame({"doc_id": b["doc_id"], "fp": fps.view(np.int64)})
+            yield pd.DataFrame({"doc_id": b["doc_id"], "fp": fps.view(np.int64), **{c: b[c] for c in more}})
         trim()
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInPandas(run, "doc_id long, fp long")
+    return docs.select(F.col("doc_id").cast("long"), "text", *more).mapInPandas(run, ", ".join(f"{c} long" for c in ("doc_id", "fp", *more)))
 
 
 # ------------------------------------------------------------------ the trees
 
 
+def block_masks(radius: int) -> list[int]:
+    """Masks of the blocks: so many that a pair within the radius differs by at most one bit in one of them."""
+    n = max(1, (radius + 1) // 2)
+    edges = [64 * k // n for k in range(n + 1)]
+    return [(1 << b) - (1 << a) for a, b in zip(edges[:-1], edges[1:], strict=True)]
+
+
 class VantageTree:
-    """Vantage points and rings over the Hamming distance of blocks of WIDTH bits."""
+    """Vantage points and cuts over the Hamming distance of the bits of ``mask``."""
 
-    def __init__(self, sample: np.ndarray, leaf: int, seed: int) -> None:
+    def __init__(self, sample: np.ndarray, mask: int, leaf: int, seed: int) -> None:
+        self.mask, self.leaf, self.leaves = np.uint64(mask), max(1, leaf), 0
         self.rng = np.random.default_rng(seed)
-        self.leaf, self.leaves = leaf, 0
-        self.root = self._grow(np.sort(sample.astype(np.uint16)), 0)
-
-    def _grow(self, points: np.ndarray, depth: int):
-        distinct = np.unique(points)
-        if len(points) <= self.leaf or len(distinct) == 1 or depth >= 2 * WIDTH:
+        self.vantage: list[int] = []
+        self.cut: list[int] = []
+        self.kids: list[list[int]] = []
+        self.root = self._grow(sample & self.mask)
+
+    def _grow(self, points: np.ndarray) -> int:
+        """Number of a node, or of a leaf as -1 - leaf."""
+        best = None
+        if len(points) > self.leaf:
+            # of a few candidates, the vantage point and cut with the fewest points at the boundary for an even split
+            for v in self.rng.choice(points, min(8, len(points)), replace=False):
+                counts = np.bincount(np.bitwise_count(points ^ v), minlength=65)
+                inside = np.cumsum(counts)
+                fair = np.minimum(inside, len(points) - inside)[:-1]
+                m = int(np.argmax(fair - (counts[:-1] + counts[1:]) / 4 * (fair > 0)))
+                if fair[m] > 0 and (best is None or fair[m] > best[0]):
+                    best = (int(fair[m]), int(v), m)
+        if best is None:
             self.leaves += 1
-            return self.leaves - 1
-        # of a few candidates, the vantage point whose distances spread the most
-        best = max((int(v) for v in self.rng.choice(distinct, min(6, len(distinct)), replace=False)), key=lambda v: np.bincount(np.bitwise_count(points ^ np.uint16(v)), minlength=WIDTH + 1).astype(float).var() * -1)
-        d = np.bitwise_count(points ^ np.uint16(best))
-        cuts = sorted(set(np.quantile(d, [0.25, 0.5, 0.75], method="lower").astype(int)) - {WIDTH})
-        if d.max() == d.min():
-            cuts = [int(d.min())]
-        edges = [-1, *cuts, WIDTH]  # ring i: edges[i] < d <= edges[i + 1]
-        rings = []
-        for lo, hi in zip(edges[:-1], edges[1:], strict=True):
-            part = points[(d > lo) & (d <= hi)]
-            rings.append((lo, hi, self._grow(part, depth + 1)))
-        return best, rings
-
-    def routes(self, radius: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """For every block value: its home leaf, and all leaves its ball meets (values, leaves)."""
-        values = np.arange(1 << WIDTH, dtype=np.uint16)
-        home = np.zeros(1 << WIDTH, np.int32)
-        visits: list[tuple[np.ndarray, np.ndarray]] = []
-
-        def walk(node, at_home: np.ndarray, near: np.ndarray) -> None:
-            if isinstance(node, int):
-                home[at_home] = node
-                visits.append((near, np.full(len(near), node, np.int32)))
-                return
-            v, rings = node
-            dh, dn = np.bitwise_count(at_home ^ np.uint16(v)).astype(int), np.bitwise_count(near ^ np.uint16(v)).astype(int)
-            for lo, hi, child in rings:
-                walk(child, at_home[(dh > lo) & (dh <= hi)], near[(dn + radius > lo) & (dn - radius <= hi)])
-
-        walk(self.root, values, values)
-        return home, np.concatenate([a for a, _ in visits]), np.concatenate([b for _, b in visits])
-
-
-def _routes(sample: np.ndarray, radius: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """By block: home leaf by value; and for each value, the span of its leaves in a list."""
-    out = []
-    for k in range(BLOCKS):
-        tree = VantageTree((sample >> np.uint64(WIDTH * k)).astype(np.uint16), LEAF, k)
-        home, values, leaves = tree.routes(radius // BLOCKS)
-        order = np.argsort(values, kind="stable")
-        out.append((home, np.searchsorted(values[order], np.arange((1 << WIDTH) + 1)), leaves[order]))
-    return out
+            return -self.leaves
+        _, v, m = best
+        at = len(self.vantage)
+        self.vantage.append(v)
+        self.cut.append(m)
+        self.kids.append([0, 0])
+        near = np.bitwise_count(points ^ np.uint64(v)) <= m
+        self.kids[at] = [self._grow(points[near]), self._grow(points[~near])]
+        return at
+
+    def route(self, fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Rows (index, leaf, home): where each fingerprint lives, and where its ball makes it visit."""
+        values, r, out = fps & self.mask, radius, []
+        todo = [(self.root, np.arange(len(fps)), np.zeros(0, np.int64))]
+        while todo:
+            node, homes, visits = todo.pop()
+            if not len(homes) + len(visits):
+                continue
+            if node < 0:
+                out.append((np.concatenate([homes, visits]), -1 - node, len(homes)))
+                continue
+            v, m = np.uint64(self.vantage[node]), self.cut[node]
+            dh, dv = np.bitwise_count(values[homes] ^ v).astype(np.int64), np.bitwise_count(values[visits] ^ v).astype(np.int64)
+            inside, outside = self.kids[node]
+            todo.append((inside, homes[dh <= m], np.concatenate([visits[dv - r <= m], homes[(dh > m) & (dh - r <= m)]])))
+            todo.append((outside, homes[dh > m], visits[dv + r > m]))
+        if not out:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, bool)
+        sizes = [len(a) for a, _, _ in out]
+        home = np.concatenate([np.arange(n) < h for n, (_, _, h) in zip(sizes, out, strict=True)])
+        return np.concatenate([a for a, _, _ in out]), np.repeat([leaf for _, leaf, _ in out], sizes).astype(np.int64), home
 
 
 # ------------------------------------------------------------------ pairs in a shard
 
 
 def _spanning(fp: np.ndarray, home: np.ndarray, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Links of a shard that join what its pairs within the radius join; home: not only a query."""
-    rest = np.arange(len(fp))
+    """Links of a shard that join what its pairs within the radius join; home: not only a visitor."""
+    rest, seeds = np.arange(len(fp)), iter(np.flatnonzero(home).tolist())
+    left = np.ones(len(fp), bool)
     queue: list[int] = []
     while len(rest):
         if queue:
             u = queue.pop()
         else:
-            u, rest = int(rest[0]), rest[1:]
+            u = next((s for s in seeds if left[s]), None)
+            if u is None:
+                return
+            left[u] = False
+            rest = rest[rest != u]
         near = np.bitwise_count(fp[rest] ^ fp[u]) <= radius
         if not home[u]:
             near &= home[rest]
         if near.any():
             found = rest[near]
-            rest = rest[~near]
+            rest, left[found] = rest[~near], False
             queue += found.tolist()
             yield np.full(len(found), fp[u]), fp[found]
 
 
-def _links(frames: Iterator[pd.DataFrame], radius: int) -> Iterator[pd.DataFrame]:
-    """From rows in order of shard: links within each; a shard may run over batches."""
+def _shard_links(fp: np.ndarray, home: np.ndarray, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All pairs of a shard where they are few, else a spanning forest of them."""
+    own, a, b = np.flatnonzero(home), [], []
+    for at in range(0, len(own), 128):
+        some = own[at : at + 128]
+        x, y = np.nonzero(np.bitwise_count(fp[some][:, None] ^ fp[None, :]) <= radius)
+        x = some[x]
+        keep = (x < y) | ~home[y]
+        a.append(fp[x[keep]])
+        b.append(fp[y[keep]])
+        if sum(map(len, a)) > len(fp):
+            yield from _spanning(fp, home, radius)
+            return
+    if a:
+        yield np.concatenate(a), np.concatenate(b)
+
+
+def by_shard(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Whole shards, several at a time, from rows in order of column ``shard``."""
     held: list[pd.DataFrame] = []
-
-    def flush(df: pd.DataFrame) -> Iterator[pd.DataFrame]:
-        shard, fp, home = df["shard"].to_numpy(), df["fp"].to_numpy(np.int64).view(np.uint64), df["home"].to_numpy(bool)
-        starts = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]]))
-        sizes = np.diff(np.append(starts, len(shard)))
-        a, b = [], []
-        small = np.repeat(sizes <= 16, sizes)
-        for k in range(1, 16):
-            i = np.flatnonzero(small[: len(fp) - k] & (shard[: len(fp) - k] == shard[k:])) if len(fp) > k else np.zeros(0, int)
-            if not len(i):
-                break
-            i = i[(np.bitwise_count(fp[i] ^ fp[i + k]) <= radius) & (home[i] | home[i + k])]
-            a.append(fp[i])
-            b.append(fp[i + k])
-        for s, n in zip(starts[sizes > 16].tolist(), sizes[sizes > 16].tolist(), strict=True):
-            for x, y in _spanning(fp[s : s + n], home[s : s + n], radius):
-                a.append(x)
-                b.append(y)
-        if a:
-            yield pd.DataFrame({"a": np.concatenate(a).view(np.int64), "b": np.concatenate(b).view(np.int64)})
-
     for f in frames:
         if not len(f):
             continue
@@ -192,38 +213,67 @@ def _links(frames: Iterator[pd.DataFrame], radius: int) -> Iterator[pd.DataFrame
             held.append(f)
             continue
         cut = int(np.flatnonzero(~last)[-1]) + 1 if not last.all() else 0
-        yield from flush(pd.concat([*held, f[:cut]])) if held or cut else ()
+        if held or cut:
+            yield pd.concat([*held, f[:cut]])
         held = [f[cut:]]
     if held:
-        yield from flush(pd.concat(held))
+        yield pd.concat(held)
+
+
+def edges(shard: np.ndarray) -> Iterator[tuple[int, int]]:
+    starts = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]]))
+    return zip(starts.tolist(), np.append(starts[1:], len(shard)).tolist(), strict=True)
+
+
+def _links(frames: Iterator[pd.DataFrame], radius: int) -> Iterator[pd.DataFrame]:
+    for df in by_shard(frames):
+        shard, fp, home = df["shard"].to_numpy(), df["fp"].to_numpy(np.int64).view(np.uint64), df["home"].to_numpy(bool)
+        found = [pair for s, e in edges(shard) if e - s > 1 for pair in _shard_links(fp[s:e], home[s:e], radius)]
+        if found:
+            out = pd.DataFrame({"a": np.concatenate([x for x, _ in found]).view(np.int64), "b": np.concatenate([y for _, y in found]).view(np.int64)})
+            yield out.drop_duplicates()
 
 
-def near_links(fps: DataFrame, radius: int = RADIUS, chunk: int = CHUNK) -> DataFrame:
+def in_chunks(rows: DataFrame, group: str, key: str, chunk: int) -> DataFrame:
+    """``rows`` with ``shard``: the group, or where it has over ``chunk`` rows, each pair of chunks that the row's own is part of."""
+    large = rows.groupBy(group).count().where(F.col("count") > chunk).select(group, F.ceil(F.col("count") / chunk).cast("int").alias("__chunks"))
+    met = rows.join(large, group, "left")
+    n, own = F.col("__chunks"), F.pmod(F.xxhash64(key, F.lit(11)), F.col("__chunks")).cast("int")
+    pairs = F.when(n.isNull(), F.array(F.lit(0))).otherwise(F.transform(F.sequence(F.lit(0), n - 1), lambda c: F.least(c, own) * n + F.greatest(c, own)))
+    return met.withColumn("__pair", F.explode(pairs)).withColumn("shard", F.xxhash64(group, "__pair")).drop("__pair", "__chunks")
+
+
+def near_links(fps: DataFrame, radius: int = RADIUS, chunk: int = CHUNK, leaf: int = LEAF) -> DataFrame:
     """Links (a, b) over distinct fingerprints ``fp`` that join whatever pairs within radius join."""
     spark = fps.sparkSession
     n = fps.count()
-    step = max(1, n // SAMPLE)
-    sample = fps.where(F.pmod(F.xxhash64("fp", F.lit(7)), F.lit(step)) == 0).limit(2 * SAMPLE).toPandas()["fp"].to_numpy(np.int64).view(np.uint64)
-    routes = spark.sparkContext.broadcast(_routes(np.sort(sample) if len(sample) else np.zeros(1, np.uint64), radius))
+    wanted = min(LEAVES, -(-n // leaf))
+    size = min(SAMPLE, max(16 * wanted, 64))
+    step = max(1, n // size)
+    sample = fps.where(F.pmod(F.xxhash64("fp", F.lit(7)), F.lit(step)) == 0).select("fp").limit(2 * SAMPLE).toPandas()["fp"].to_numpy(np.int64).view(np.uint64)
+    masks = block_masks(radius)
+    trees = [VantageTree(np.sort(sample), mask, -(-len(sample) // max(1, wanted)), k) for k, mask in enumerate(masks)]
+    sent, ball = spark.sparkContext.broadcast(trees), radius // len(masks)
 
     def route(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def rows(fp: np.ndarray) -> Iterator[pd.DataFrame]:
+            for k, tree in enumerate(sent.value):
+                at, to, home = tree.route(fp.view(np.uint64), ball)
+                for s in range(0, len(at), 500_000):
+                    yield pd.DataFrame({"leaf": k * (LEAVES << 8) + to[s : s + 500_000], "fp": fp[at[s : s + 500_000]], "home": home[s : s + 500_000]})
+
+        held: list[np.ndarray] = []
         for f in batches:
-            fp = f["fp"].to_numpy(np.int64)
-            for k, (home, spans, leaves) in enumerate(routes.value):
-                v = ((fp.view(np.uint64) >> np.uint64(WIDTH * k)) & np.uint64((1 << WIDTH) - 1)).astype(np.int64)
-                many = spans[v + 1] - spans[v]
-                at = np.repeat(np.arange(len(fp)), many)
-                to = leaves[np.repeat(spans[v] - (np.cumsum(many) - many), many) + np.arange(many.sum())]
-                yield pd.DataFrame({"leaf": k * (1 << WIDTH) + to.astype(np.int64), "fp": fp[at], "home": to == home[v[at]]})
-
-    dealt = fps.select("fp").mapInPandas(route, "leaf long, fp long, home boolean")
-    # Shards over the chunk size: each fingerprint goes to all pairs that its chunk is part of.
-    large = dealt.groupBy("leaf").count().where(F.col("count") > chunk).select("leaf", F.ceil(F.col("count") / chunk).cast("int").alias("chunks"))
-    rows = dealt.join(large, "leaf", "left")
-    own = F.pmod(F.xxhash64("fp", F.lit(11)), F.col("chunks")).cast("int")
-    others = F.when(F.col("chunks").isNull(), F.array(F.lit(0))).otherwise(F.transform(F.sequence(F.lit(0), F.col("chunks") - 1), lambda c: F.least(c, own) * F.col("chunks") + F.greatest(c, own)))
-    rows = rows.select("leaf", F.explode(others).alias("pair"), "fp", "home").select(F.xxhash64("leaf", "pair").alias("shard"), "fp", "home")
-    ready = rows.repartition("shard").sortWithinPartitions("shard")
+            held.append(f["fp"].to_numpy(np.int64))
+            if sum(map(len, held)) >= 200_000:  # a walk over the tree serves many rows
+                yield from rows(np.concatenate(held))
+                held = []
+        if held:
+            yield from rows(np.concatenate(held))
+        trim()
+
+    dealt = materialize(fps.select("fp").mapInPandas(route, "leaf long, fp long, home boolean"), "dealt")
+    ready = in_chunks(dealt, "leaf", "fp", chunk).select("shard", "fp", "home").repartition("shard").sortWithinPartitions("shard")
     return ready.mapInPandas(lambda it: _links(it, radius), "a long, b long")
 
 
@@ -241,3 +291,67 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE)
 
 def digest(found: DataFrame) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+# ------------------------------------------------------------------ links proved by similarity
+
+
+def alike(a: np.ndarray, b: np.ndarray) -> bool:
+    """Whether two sorted sets have a Jaccard similarity of 4/5 at least."""
+    if LEAST_IN * min(len(a), len(b)) < LEAST_OF * max(len(a), len(b)):
+        return False
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return LEAST_IN * both >= LEAST_OF * (len(a) + len(b) - both)
+
+
+def _proved(fp: np.ndarray, c: np.ndarray, sets: list[np.ndarray], radius: int) -> Iterator[tuple[int, int]]:
+    """Links that join what pairs within the radius and of the similarity join; joined pairs are not compared again."""
+    root = np.arange(len(fp))
+    for i in range(len(fp) - 1):
+        near = i + 1 + np.flatnonzero((np.bitwise_count(fp[i + 1 :] ^ fp[i]) <= radius) & (root[i + 1 :] != root[i]))
+        for j in near.tolist():
+            if root[j] != root[i] and alike(sets[i], sets[j]):
+                root[root == root[j]] = root[i]
+                yield c[i], c[j]
+
+
+def similar_groups(docs: DataFrame, radius: int = WIDE_RADIUS, size: int = WIDE_SHINGLE, chunk: int = 1_024) -> DataFrame:
+    """doc_id, component_id: the smallest doc_id reachable over pairs of texts within ``radius`` bits and a similarity of 4/5.
+
+    Links by fingerprints alone join candidates; each candidate group is then compared in itself,
+    groups over ``chunk`` texts two chunks at a time. Only texts of such groups pass an exchange.
+    """
+    keyed = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).withColumn("c", F.xxhash64("text"))
+    rows = materialize(fingerprints(keyed, size, "c"), "fingerprints")
+    classes = materialize(rows.groupBy("c").agg(F.min("doc_id").alias("first"), F.min("fp").alias("fp")), "classes")
+    member = components(near_links(classes.select("fp").distinct(), radius))
+    groups = classes.join(member.withColumnRenamed("node", "fp"), "fp", "left").select("c", "fp", F.coalesce("component", "fp").alias("grp"))
+    several = groups.groupBy("grp").agg(F.count("*").alias("n")).where("n > 1").select("grp")
+    asked = materialize(groups.join(several, "grp"), "asked")
+
+    @F.pandas_udf("array<long>")
+    def sets(texts: pd.Series) -> pd.Series:
+        return pd.Series([np.unique(shingle_hashes(t, size)).view(np.int64) for t in texts])
+
+    texts = keyed.select("c", "text").join(asked.select("c"), "c", "left_semi").groupBy("c").agg(F.min("text").alias("text"))
+    ready = in_chunks(asked.join(texts.select("c", sets("text").alias("s")), "c"), "grp", "c", chunk)
+
+    def prove(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for df in by_shard(frames):
+            shard, fp, c, s = df["shard"].to_numpy(), df["fp"].to_numpy(np.int64).view(np.uint64), df["c"].to_numpy(np.int64), [x.view(np.uint64) for x in df["s"]]
+            found = [pair for a, z in edges(shard) for pair in _proved(fp[a:z], c[a:z], s[a:z], radius)]
+            if found:
+                yield pd.DataFrame(found, columns=["a", "b"])
+        trim()
+
+    links = ready.select("shard", "fp", "c", "s").repartition("shard").sortWithinPartitions("shard").mapInPandas(prove, "a long, b long")
+    labels = classes.join(components(materialize(links, "proved")).withColumnRenamed("node", "c"), "c", "left").withColumn("component", F.coalesce("component", "c"))
+    heads = labels.groupBy("component").agg(F.min("first").alias("component_id"))
+    return rows.select("doc_id", "c").join(labels.join(heads, "component").select("c", "component_id"), "c").select("doc_id", "component_id")
+
+
+def keep_one(docs: DataFrame) -> DataFrame:
+    """Of each group of similar texts the document with the smallest doc_id; rows that repeat it stay with it."""
+    found = similar_groups(docs.select("doc_id", "text"))
+    heads = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__head")).distinct()
+    return docs.join(heads, F.col("doc_id").eqNullSafe(F.col("__head")), "left_semi")
