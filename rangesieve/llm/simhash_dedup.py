@@ -2,7 +2,7 @@
 
 Fingerprints have 64 bits, cut into blocks. Two fingerprints within ``radius`` bits lie within
 ``radius // blocks`` bits in one block at least; there are so many blocks that this ball has a
-radius of one bit (two blocks for radius 3, four for 7). Each block has a vantage-point tree
+radius of one bit (two blocks for radius 3, five for 9). Each block has a vantage-point tree
 over its Hamming distance: a node holds a vantage point v and a cut m, fingerprints with
 d(x, v) <= m lie inside, the others outside. A fingerprint has one *home* leaf, and as a
 *visitor* enters further ones by the triangle bound: from its home path it turns inside where
@@ -40,8 +40,8 @@ from .common import materialize, trim
 from .components import components
 
 RADIUS, SHINGLE, SEED = 3, 3, 42
-WIDE_RADIUS, WIDE_SHINGLE, LEAST_OF, LEAST_IN = 7, 5, 4, 5  # similarity of 4 / 5
-SAMPLE, LEAF, LEAVES, CHUNK = 262_144, 256, 65_536, 8_192
+WIDE_RADIUS, WIDE_SHINGLE, LEAST_OF, LEAST_IN = 9, 5, 4, 5  # similarity of 4 / 5
+SAMPLE, LEAF, LEAVES, CHUNK = 262_144, 1_024, 65_536, 65_536
 _LANES = 0x0101010101010101
 
 
