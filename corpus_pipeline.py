@@ -1,7 +1,8 @@
 """Raw documents to packed sequences: five stages, each written down and read again.
 
 Order: language identification (rejected documents go), line deduplication (frequent lines
-go), near-duplicates of similarity 0.8 over five words (the smallest doc_id of each group stays), benchmark
+go), near-duplicates by SimHash over five words within 9 bits, proved to a similarity of 0.8
+(the smallest doc_id of each group stays), benchmark
 decontamination (documents that hold an item go), best-fit packing (a row for each piece).
 All but the last return the columns of ``documents``; n_chars follows the text. SQL cannot
 express the stages; tests hold them against brute force. Nulls, empty tables and further
@@ -15,7 +16,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rangesieve.llm import decontaminate, jaccard_dedup, lang_id, line_dedup, packing
+from rangesieve.llm import decontaminate, lang_id, line_dedup, packing, simhash_dedup
 from rangesieve.llm.common import materialize, table
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
@@ -31,7 +32,7 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return jaccard_dedup.keep_one(docs)
+    return simhash_dedup.keep_one(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
