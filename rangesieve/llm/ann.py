@@ -6,7 +6,8 @@ walks the tree through a priority queue: the node with the greatest possible inn
 (centre's product plus query norm times the node's radius, shrunk by ``TIGHT``) is opened
 first, and leaves are visited in that order until their number reaches the width. The width
 is calibrated: for a bounded set of queries the true neighbours are found among *all* rows,
-and the width grows until their recall reaches ``RECALL``.
+and the width grows until their recall reaches ``RECALL``. Past the width a query goes on to
+further leaves until those it has met hold ``k`` rows beside its own.
 
 Leaves are dealt in chunks of at most ``CHUNK`` rows and queries in chunks too, so a leaf
 that holds a third of all rows is spread over many tasks; each task keeps the best ``k`` of
@@ -15,7 +16,7 @@ products of the original vectors in double precision.
 
 Defined results: vectors that are null, zero, of another dimension than most, or that hold
 null or non-finite components take no part; ties go to the smaller vec_id; a query with
-fewer than k candidates gets all it met; rows of one vec_id are one candidate each; an empty
+fewer than k candidates gets all of them; rows of one vec_id are one candidate each; an empty
 table gives no rows.
 """
 
@@ -95,14 +96,15 @@ class Tree:
         walk(self.root, np.arange(len(points)))
         return out
 
-    def visits(self, query: np.ndarray, width: int) -> list[int]:
-        """The first ``width`` leaves in best-bin-first order."""
-        norm, out, n = float(np.linalg.norm(query)), [], 0
+    def visits(self, query: np.ndarray, width: int, sizes: dict[int, int] | None = None, least: int = 0) -> list[int]:
+        """The first ``width`` leaves in best-bin-first order, and more until they hold ``least`` rows by ``sizes``."""
+        norm, out, n, rows = float(np.linalg.norm(query)), [], 0, 0
         queue: list[tuple[float, int, Node]] = [(0.0, 0, self.root)]
-        while queue and len(out) < width:
+        while queue and (len(out) < width or rows < least):
             _, _, node = heapq.heappop(queue)
             if node.leaf >= 0:
                 out.append(node.leaf)
+                rows += (sizes or {}).get(node.leaf, 0)
                 continue
             bounds = np.stack([c.centre for c in node.children]) @ query
             for child, b in zip(node.children, bounds.tolist(), strict=True):
@@ -178,14 +180,14 @@ class Index:
         return int(need[min(len(need) - 1, int(np.ceil(recall * len(need))) - 1)]) if len(need) else 1
 
     def search(self, queries: DataFrame, k: int, width: int) -> DataFrame:
-        sent, chunks = self.sent, {leaf: -(-n // CHUNK) for leaf, n in self.sizes.items()}
+        sent, sizes, chunks = self.sent, self.sizes, {leaf: -(-n // CHUNK) for leaf, n in self.sizes.items()}
         many = self.rows.sparkSession.sparkContext.broadcast(chunks)
 
         def visit(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             for b in batches:
                 out: list[tuple] = []
                 for i, v in zip(b["vec_id"], b["v"], strict=True):
-                    for leaf in sent.value.visits(np.asarray(v, np.float64), width):
+                    for leaf in sent.value.visits(np.asarray(v, np.float64), width, sizes, k + 1):
                         out += [(i, v, leaf, c) for c in range(many.value.get(leaf, 0))]
                 yield pd.DataFrame(out, columns=["vec_id", "v", "leaf", "chunk"])
 

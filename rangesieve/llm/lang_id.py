@@ -7,14 +7,14 @@ that begin with a word's start, which nothing precedes. Absolute discounts are e
 from counts of one and two. All models share sorted arrays of n-gram hashes: one with
 log-probabilities for each language, one with the weights for backing off.
 
-Counts cover every learnable row: tasks count words, then n-grams, and counts meet in an
-aggregate. Totals, kinds, continuation counts, discounts and probabilities are aggregates and
+Counts cover every learnable row: tasks count words, whose counts meet in an aggregate, and
+n-grams come from the distinct words. Totals, kinds, continuation counts, discounts and probabilities are aggregates and
 joins over all n-grams, and every n-gram stays in the model, which is a table. A model of at
 most ``HELD`` cells (n-grams and contexts, by language) is sent to tasks as sorted arrays; a
 larger one stays a table, and the distinct words of the texts are looked up in it by joins.
 Both ways give the same probabilities. A document goes to the language of the lowest
-cross-entropy for each character. Rejection is calibrated for each language on a sample of at
-most ``CALIBRATION`` of its own learnable rows.
+cross-entropy for each character. Rejection is calibrated for each language on all of its own
+learnable rows.
 
 Defined results: null texts and texts without a letter are ``und``, rejected, score 0; ties
 go to the language first in order; with nothing to learn from all are ``und``; letters that
@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 
 from .common import _batches, _Index, held_out, materialize, trim
 
-ORDER, HELD, CALIBRATION, WORDS_HELD = 5, 2_000_000, 4_000, 150_000
+ORDER, HELD, WORDS_HELD = 5, 2_000_000, 100_000
 SLACK_BITS, SHORT_BITS, SURE_CHARS, ALPHABET = 1.0, 12.0, 60, 65_536
 EDGE = " "
 _LETTERS = re.compile(r"[^\W\d_]+")
@@ -49,31 +49,33 @@ def letters(text: str | None) -> list[str]:
 
 
 def count_ngrams(rows: DataFrame, order: int = ORDER) -> DataFrame:
-    """lang, gram, n: n-grams of ``order`` characters, and shorter ones from a word's start."""
+    """lang, gram, n: n-grams of ``order`` characters, and shorter ones from a word's start.
+
+    Tasks count words; n-grams are made of each language's distinct words, each with its word's count.
+    """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         trim()
         by: dict[str, Counter] = {}
 
-        def grams() -> Iterator[pd.DataFrame]:
-            for lang, words in by.items():
-                out: Counter = Counter()
-                for w, n in words.items():
-                    w = EDGE + w + EDGE
-                    for i in range(1, len(w)):
-                        out[w[max(0, i - order + 1) : i + 1]] += n
-                yield pd.DataFrame({"lang": lang, "gram": list(out), "n": list(out.values())})
+        def words() -> Iterator[pd.DataFrame]:
+            for lang, found in by.items():
+                yield pd.DataFrame({"lang": lang, "word": list(found), "n": list(found.values())})
             by.clear()
 
         for b in batches:
             for k, (lang, text) in enumerate(zip(b["lang"], b["text"], strict=True)):
                 by.setdefault(lang, Counter()).update(letters(text))
                 if k % 100 == 99 and sum(map(len, by.values())) > WORDS_HELD:
-                    yield from grams()
-        yield from grams()
+                    yield from words()
+        yield from words()
         trim()
 
-    return rows.select("lang", "text").mapInPandas(run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    words = rows.select("lang", "text").mapInPandas(run, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+    w = F.concat(F.lit(EDGE), F.col("word"), F.lit(EDGE))
+    ends = F.sequence(F.lit(2), F.length("word") + 2)
+    grams = F.transform(ends, lambda i: F.substring(w, F.greatest(F.lit(1), i - order + 1), F.least(i, F.lit(order))))
+    return words.select("lang", F.explode(grams).alias("gram"), "n").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
 @dataclass(frozen=True)
@@ -347,32 +349,31 @@ def score(docs: DataFrame, models: Models | Tables) -> DataFrame:
     return docs.withColumn("langid", judge("text"))
 
 
-def calibrate(rows: DataFrame, models: Models | Tables, most: int = CALIBRATION) -> dict[str, float]:
-    """By language, bits for each character that its own rows stay under (all but one in a thousand), plus slack."""
-    rows = rows.where("lang is not null and text is not null").select("doc_id", "text", "lang")
-    n = {r.lang: r.n for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
-    step = F.create_map(*[x for lang, k in n.items() for x in (F.lit(lang), F.lit(max(1, -(-k // most))))]) if n else None
-    if step is None:
-        return {}
-    some = rows.where(F.pmod(F.xxhash64("doc_id", F.lit(5)), step[F.col("lang")]) == 0)
-    own = score(some, models).where("lang = langid.lang_pred and langid.n_chars_scored > 0")
+def calibrate(scored: DataFrame) -> dict[str, float]:
+    """By language, bits for each character that its own rows stay under (all but one in a thousand), plus slack.
+
+    ``scored``: lang and langid of all rows learned from; a row for each language reaches the driver.
+    """
+    own = scored.where("lang = langid.lang_pred and langid.n_chars_scored > 0")
     adjusted = F.col("langid.bits") - SHORT_BITS / F.sqrt("langid.n_chars_scored")
     return {r.lang: r.q + SLACK_BITS for r in own.groupBy("lang").agg(F.percentile_approx(adjusted, 0.999, 10_000).alias("q")).collect()}
 
 
-def identify(docs: DataFrame, learn: DataFrame | None = None, most: int = HELD) -> DataFrame:
+def identify(docs: DataFrame, learn: DataFrame | None = None, most: int = HELD, texts: bool = True) -> DataFrame:
     """All columns of ``docs``, and ``langid``: lang_pred, score, bits, n_chars_scored, rejected.
 
     ``learn``: rows with doc_id, text, lang; by default those of ``docs`` that are not held
-    out. A column of that name in ``docs`` is replaced. Models over ``most`` cells are looked up by joins.
+    out. A column langid in ``docs`` is replaced. Models over ``most`` cells are looked up by joins.
+    Every row is scored once, and the result is written down, without the texts if ``texts`` is off.
     """
-    learn = docs.where(~held_out()) if learn is None else learn
-    models = held_models(fit(learn), most)
-    limits = calibrate(learn, models)
-    out = score(docs, models)
+    own = learn is None
+    models = held_models(fit(docs.where(~held_out()) if own else learn), most)
+    judged = score(docs, models)
+    judged = materialize(judged if texts else judged.drop("text"), "scored")
+    limits = calibrate(judged.where(~held_out()).select("lang", "langid") if own else score(learn, models).select("lang", "langid"))
     limit = F.create_map(*[x for lang, v in limits.items() for x in (F.lit(lang), F.lit(v))])[F.col("langid.lang_pred")] if limits else F.lit(None).cast("double")
     over = F.col("langid.bits") - SHORT_BITS / F.sqrt("langid.n_chars_scored") > limit
-    return out.withColumn("langid", F.col("langid").withField("rejected", (F.col("langid.lang_pred") == "und") | F.coalesce(over, F.lit(False))))
+    return judged.withColumn("langid", F.col("langid").withField("rejected", (F.col("langid.lang_pred") == "und") | F.coalesce(over, F.lit(False))))
 
 
 def keep_known(docs: DataFrame) -> DataFrame:
@@ -383,5 +384,5 @@ def keep_known(docs: DataFrame) -> DataFrame:
 
 
 def digest(docs: DataFrame) -> DataFrame:
-    found = identify(docs.select("doc_id", "text", "lang"))
+    found = identify(docs.select("doc_id", "text", "lang"), texts=False)
     return found.select("doc_id", held_out().alias("held_out"), "langid.lang_pred", "langid.score", "langid.rejected", "langid.bits")

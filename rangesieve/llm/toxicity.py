@@ -4,7 +4,8 @@ Features are which character n-grams (``SIZES`` characters of a word and its edg
 holds, hashed to ``2^BITS`` places. For each, the log ratio of its smoothed share in toxic
 and other rows scales the feature; logistic regression with an L2 penalty learns one weight
 for each scaled feature. The fit takes at most ``MOST`` labelled rows of each class, those
-with the lowest hash of doc_id; that documented bound is what reaches the driver. The
+with the lowest hash of doc_id; their sets of places, at most ``2^BITS`` in a set, are what
+reaches the driver. Weights under a thousandth of the largest count as none. The
 intercept is then moved from the sample's share of toxic rows to the share over all
 learnable labels.
 

@@ -68,3 +68,15 @@ def test_statistics_cover_all_ngrams(spark):
     for lang in ("aa", "bb", "cc"):
         want = brute_force({r.gram: r.n for r in counts.where(f"lang = '{lang}'").collect()}, lang_id.ORDER)
         assert got[lang] == pytest.approx(want)
+
+
+def test_held_out_texts_are_known_and_noise_is_rejected(spark):
+    rnd = random.Random(10)
+    words = {lang: ["".join(rnd.choice(abc) for _ in range(rnd.randint(2, 8))) for _ in range(300)] for lang, abc in {"aa": "aeioklmnprst", "bb": "ouyghbdvznrt", "cc": "aeiouszcfjlq"}.items()}
+    rows = [(i, " ".join(rnd.choices(words[lang], k=60)), lang) for i, lang in enumerate(["aa", "bb", "cc"] * 100)]
+    noise = [(1000 + i, "".join(rnd.choice("abcdefghijklmnopqrstuvwxyz      ") for _ in range(400)), "aa") for i in range(20)]
+    learned = spark.createDataFrame(rows, SCHEMA)
+    got = {r.doc_id: r.langid for r in lang_id.identify(spark.createDataFrame(rows + noise, SCHEMA), learn=learned.where("doc_id % 3 <> 0 or doc_id % 7 <> 0")).collect()}
+    assert all(got[i].lang_pred == lang and not got[i].rejected for i, _, lang in rows)
+    assert sum(got[i].rejected for i, _, _ in noise) >= 19
+    assert lang_id.identify(spark.createDataFrame([], SCHEMA)).count() == 0
