@@ -28,7 +28,7 @@ def _star(links: DataFrame, large: bool) -> DataFrame:
         out = met.where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
         # the node itself keeps its link with the least
         own = least.where("at > m").select(F.col("at").alias("a"), F.col("m").alias("b"))
-        return out.unionByName(own).where("a > b").distinct()
+        return out.unionByName(own).where("a > b")  # repeated links go with the next step
     out = met.where("b > m").select(F.col("b").alias("a"), F.col("m").alias("b"))
     own = least.where("at > m").select(F.col("at").alias("a"), F.col("m").alias("b"))
     return out.unionByName(own).distinct()

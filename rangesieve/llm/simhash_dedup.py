@@ -304,48 +304,54 @@ def alike(a: np.ndarray, b: np.ndarray) -> bool:
     return LEAST_IN * both >= LEAST_OF * (len(a) + len(b) - both)
 
 
-def _proved(fp: np.ndarray, c: np.ndarray, sets: list[np.ndarray], radius: int) -> Iterator[tuple[int, int]]:
-    """Links that join what pairs within the radius and of the similarity join; joined pairs are not compared again."""
+def _proved(fp: np.ndarray, c: np.ndarray, sets: list[np.ndarray], radius: int) -> np.ndarray:
+    """The least c of each text's component over pairs within the radius and of the similarity; joined pairs are not compared again."""
     root = np.arange(len(fp))
     for i in range(len(fp) - 1):
         near = i + 1 + np.flatnonzero((np.bitwise_count(fp[i + 1 :] ^ fp[i]) <= radius) & (root[i + 1 :] != root[i]))
         for j in near.tolist():
             if root[j] != root[i] and alike(sets[i], sets[j]):
                 root[root == root[j]] = root[i]
-                yield c[i], c[j]
+    least = np.full(len(fp), np.iinfo(np.int64).max)
+    np.minimum.at(least, root, c)
+    return least[root]
 
 
-def similar_groups(docs: DataFrame, radius: int = WIDE_RADIUS, size: int = WIDE_SHINGLE, chunk: int = 1_024) -> DataFrame:
+def similar_groups(docs: DataFrame, radius: int = WIDE_RADIUS, size: int = WIDE_SHINGLE, chunk: int = 8_192, held: int = 2_000_000) -> DataFrame:
     """doc_id, component_id: the smallest doc_id reachable over pairs of texts within ``radius`` bits and a similarity of 4/5.
 
-    Links by fingerprints alone join candidates; each candidate group is then compared in itself,
-    groups over ``chunk`` texts two chunks at a time. Only texts of such groups pass an exchange.
+    Links by fingerprints alone join candidates; each candidate group is then compared in itself. A
+    group of at most ``chunk`` texts is settled in one task; a larger one two chunks at a time, whose
+    links then meet. Only texts of such groups pass an exchange; their hashes are broadcast up to ``held`` rows.
     """
     keyed = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).withColumn("c", F.xxhash64("text"))
     rows = materialize(fingerprints(keyed, size, "c"), "fingerprints")
     classes = materialize(rows.groupBy("c").agg(F.min("doc_id").alias("first"), F.min("fp").alias("fp")), "classes")
     member = components(near_links(classes.select("fp").distinct(), radius))
     groups = classes.join(member.withColumnRenamed("node", "fp"), "fp", "left").select("c", "fp", F.coalesce("component", "fp").alias("grp"))
-    several = groups.groupBy("grp").agg(F.count("*").alias("n")).where("n > 1").select("grp")
+    several = groups.groupBy("grp").agg(F.count("*").alias("n")).where("n > 1")
     asked = materialize(groups.join(several, "grp"), "asked")
+    n, largest = asked.agg(F.count("*"), F.max("n")).first()
 
     @F.pandas_udf("array<long>")
     def sets(texts: pd.Series) -> pd.Series:
         return pd.Series([np.unique(shingle_hashes(t, size)).view(np.int64) for t in texts])
 
-    texts = keyed.select("c", "text").join(asked.select("c"), "c", "left_semi").groupBy("c").agg(F.min("text").alias("text"))
-    ready = in_chunks(asked.join(texts.select("c", sets("text").alias("s")), "c"), "grp", "c", chunk)
+    wanted = F.broadcast(asked.select("c")) if n <= held else asked.select("c")
+    texts = keyed.select("c", "text").join(wanted, "c", "left_semi").groupBy("c").agg(F.min("text").alias("text"))
+    ready = in_chunks(asked.select("c", "fp", "grp").join(texts.select("c", sets("text").alias("s")), "c"), "grp", "c", chunk)
 
     def prove(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for df in by_shard(frames):
             shard, fp, c, s = df["shard"].to_numpy(), df["fp"].to_numpy(np.int64).view(np.uint64), df["c"].to_numpy(np.int64), [x.view(np.uint64) for x in df["s"]]
-            found = [pair for a, z in edges(shard) for pair in _proved(fp[a:z], c[a:z], s[a:z], radius)]
-            if found:
-                yield pd.DataFrame(found, columns=["a", "b"])
+            found = [_proved(fp[a:z], c[a:z], s[a:z], radius) for a, z in edges(shard)]
+            yield pd.DataFrame({"c": c, "component": np.concatenate(found)})
         trim()
 
-    links = ready.select("shard", "fp", "c", "s").repartition("shard").sortWithinPartitions("shard").mapInPandas(prove, "a long, b long")
-    labels = classes.join(components(materialize(links, "proved")).withColumnRenamed("node", "c"), "c", "left").withColumn("component", F.coalesce("component", "c"))
+    labels = materialize(ready.select("shard", "fp", "c", "s").repartition("shard").sortWithinPartitions("shard").mapInPandas(prove, "c long, component long"), "proved")
+    if (largest or 0) > chunk:
+        labels = components(labels.select(F.col("c").alias("a"), F.col("component").alias("b"))).withColumnRenamed("node", "c")
+    labels = classes.select("c", "first").join(labels, "c", "left").withColumn("component", F.coalesce("component", "c"))
     heads = labels.groupBy("component").agg(F.min("first").alias("component_id"))
     return rows.select("doc_id", "c").join(labels.join(heads, "component").select("c", "component_id"), "c").select("doc_id", "component_id")
 
