@@ -10,59 +10,55 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from ..functions.columns import div, ef_universe, project
-from ..functions.settle import settle
-from ..operators import bitmap, probe
-from ..operators.asof import asof
-from ..operators.keys import by_key
+from ..functions.columns import div, ef_universe_of, project
+from ..operators import probe
+from ..operators.axis import NEVER, Axis, asof, axis, enough, following
+from ..operators.dsf import with_bitmap
+from ..operators.keys import Keys
 from ..operators.segments import heads
-from ..schema import HEAD, KCOST_ADJOINED
+from ..schema import KCOST_ADJOINED
 
 KEYS_PER_INTERVAL = 100
+LINE = ["beg", "end", "alpha", "offset"]
 
 
 @dataclass(frozen=True)
 class Adjoined:
-    intervals: DataFrame
-    positions: DataFrame
+    intervals: Axis
+    positions: Axis
     kcost: int
+    low: int
+    high: int
 
-    def answer(self, queries: DataFrame) -> DataFrame:
+    def answer(self, queries: DataFrame, path: str = "auto") -> DataFrame:
         """Outside the domain: empty. Else both ends are projected, each in its own interval."""
         q = probe.prepare(queries)
-        dom = self.intervals.groupBy("shard").agg(F.min("beg").alias("low"), F.max("end").alias("high"))
-        rows = q.join(F.broadcast(dom), "shard")  # a row for each shard
-        out = rows.where((F.col("r") < F.col("low")) | (F.col("l") > F.col("high"))).select("qid", F.lit(False).alias("maybe"), F.lit("outside").alias("reason"))
-        rows = rows.where((F.col("r") >= F.col("low")) & (F.col("l") <= F.col("high"))).withColumn("l", F.greatest("l", "low")).withColumn("r", F.least("r", "high")).drop("low", "high")
-        take = ["beg", "end", "alpha", "offset"]
-        for side in ("l", "r"):
-            met = asof(rows, self.intervals, (side, "beg"), take, "i")
-            rows = met.withColumn(f"pos_{side}", project(F.col(side), *[F.col(f"i.{c}") for c in take])).drop("i")
-        return out.unionByName(probe.test_rows(rows.select("shard", "qid", "pos_l", "pos_r"), self.positions))
+        outside = (F.col("r") < self.low) | (F.col("l") > self.high)
+        met = q.withColumn("__out", outside)
+        for side, end in (("l", F.greatest("l", F.lit(self.low))), ("r", F.least("r", F.lit(self.high)))):
+            met = asof(met.withColumn("__u", end), self.intervals, "__u", LINE, "i", path=path)
+            met = met.withColumn(f"pos_{side}", project(F.col("__u"), *[F.col(f"i.{c}") for c in LINE])).drop("i", "__u")
+        met = asof(met, self.positions, F.when(F.col("__out"), NEVER).otherwise(F.coalesce("pos_l", F.lit(NEVER))), ["pos"], "at", forward=True, path=path)
+        hit = F.coalesce(F.col("at.pos") <= F.col("pos_r"), F.lit(False)) & ~F.col("__out")
+        return met.select(*queries.columns, hit.alias("maybe"), F.when(F.col("__out"), "outside").when(hit, "bit").otherwise("clear").alias("reason"))
 
     def space(self) -> DataFrame:
-        segs = self.intervals.groupBy("shard").agg(F.sum("n_keys").alias("n_keys"), (F.count("*") * self.kcost).alias("seg_bits"))
-        batches = bitmap.batch_bits(bitmap.batch(self.positions)).groupBy("shard").agg(F.sum("bits").alias("bitmap_bits"), (F.count("*") * HEAD).alias("head_bits"))
-        return segs.join(batches, "shard").withColumn("bpk", (F.col("seg_bits") + F.col("bitmap_bits") + F.col("head_bits")) / F.col("n_keys"))
+        """n_keys, seg_bits, bitmap_bits, head_bits, bpk: what the filter takes."""
+        return with_bitmap(self.intervals.df.agg(F.sum("n_keys").alias("n_keys"), (F.count("*") * self.kcost).alias("seg_bits")), self.positions)
 
 
-def build(keys: DataFrame, bpk: int, per: int = KEYS_PER_INTERVAL, kcost: int = KCOST_ADJOINED) -> Adjoined:
-    ranked = keys.select("shard", "k", div(F.row_number().over(by_key()).cast("long") - 1, per).alias("seg_id"))
-    made = ranked.groupBy("shard", "seg_id").agg(F.min("k").alias("beg"), F.max("k").alias("top"), F.count("*").alias("n_keys"))
-    order = Window.partitionBy("shard").orderBy("seg_id")
-    rows = made.select("shard", "seg_id", "beg", F.coalesce(F.lead("beg").over(order), F.col("top")).alias("end"), "n_keys")
-    every = Window.partitionBy("shard")
-    n, m = F.sum("n_keys").over(every), F.count("*").over(every)
-    left = n * bpk - m * kcost - heads(n)
-    span = F.max("end").over(every) - F.min("beg").over(every)
-    alpha = F.greatest(div(F.least(ef_universe(left, n), span), m), F.lit(1))
-    rows = rows.withColumn("alpha", alpha)
-    rows = rows.withColumn("offset", F.coalesce(F.sum("alpha").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+def build(keys: Keys, bpk: int, per: int = KEYS_PER_INTERVAL, kcost: int = KCOST_ADJOINED) -> Adjoined:
+    starts = keys.rows().where(F.pmod("rank", F.lit(per)) == 0).select(F.col("k").alias("beg"), "rank")
+    firsts = axis(starts, "beg", enough(keys.shards, keys.n // per))
+    m, n = firsts.n, keys.n
+    u = ef_universe_of(n * bpk - m * kcost - heads(n), n)
+    alpha = max(1, min(u, keys.span) // max(m, 1))
     # a last interval of one key has no length; its key takes the first bit
-    rows = rows.withColumn("end", F.greatest(F.col("end"), F.col("beg") + 1))
-    rows = settle(rows)
-    inside = ranked.join(rows.drop("n_keys"), ["shard", "seg_id"])
-    pos = inside.select("shard", project("k", "beg", "end", "alpha", "offset").alias("pos")).groupBy("shard", "pos").agg(F.count("*").alias("cnt"))
-    return Adjoined(rows, pos, kcost)
+    rows = following(firsts, ["beg", "rank"]).select(
+        div(F.col("rank"), per).alias("seg_id"), "beg", F.coalesce("next_beg", F.greatest(F.lit(keys.high), F.col("beg") + 1)).alias("end"),
+        (F.coalesce("next_rank", F.lit(n)) - F.col("rank")).cast("long").alias("n_keys"), F.lit(alpha).cast("long").alias("alpha"), (div(F.col("rank"), per) * alpha).cast("long").alias("offset"))
+    intervals = axis(rows, "beg", firsts.shards)
+    at = asof(keys.df.select("k"), intervals, "k", LINE, "i").select("k", "i.*")
+    pos = axis(at.select(project("k", *LINE).alias("pos")).groupBy("pos").agg(F.count("*").alias("cnt")), "pos", enough(keys.shards, n))
+    return Adjoined(intervals, pos, kcost, keys.low, keys.high)

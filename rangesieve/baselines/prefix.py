@@ -1,73 +1,72 @@
-"""Baselines over bit prefixes of keys, every bit of them a row.
+"""Baselines over bit prefixes of keys.
 
-Keys are codes c = k - low of ``width`` bits; a prefix of t bits is c >> (width - t). Bloom
-filters are sets of (position) rows from :func:`mix`; a lookup needs all its positions set.
-Ranges that spell out more than ``most`` prefixes are answered maybe, and reported so.
+Keys are codes c = k - low of ``width`` bits; a prefix of t bits is c >> (width - t). Every
+filter is built within a budget of bits and reports what it takes (``space``). Ranges that spell out
+more than ``most`` prefixes are answered maybe, and reported as ``capped``.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.columns import lcp, mix, once
-from ..operators.asof import asof
-from ..operators.keys import Bounds, by_key
-from ..operators.segments import in_bounds
+from ..functions.columns import lcp
+from ..functions.settle import settle
+from ..operators.axis import Axis, asof, axis, enough
+from ..operators.estimate import counts_of, prefix_choice, sample_powers, trie_bits
+from ..operators.keys import Keys
+from .bloom import BitSet, Words, bit_set, hashes, words_of
 
 MOST = 4_096
 
 
-def coded(keys: DataFrame, b: Bounds) -> DataFrame:
-    return keys.select("shard", "k", (F.col("k") - b.low).alias("c"))
-
-
-def clipped(queries: DataFrame, b: Bounds) -> DataFrame:
-    """Ranges that meet the domain, as codes."""
-    rows = queries.where((F.col("r") >= b.low) & (F.col("l") <= b.high))
-    return rows.select("shard", "qid", (F.greatest("l", F.lit(b.low)) - b.low).alias("cl"), (F.least("r", F.lit(b.high)) - b.low).alias("cr"))
-
-
 def prefix(c: Column | str, drop: int) -> Column:
     return F.call_function("shiftright", F.col(c) if isinstance(c, str) else c, F.lit(drop))
 
 
-def hashes(bits: int, n: int) -> int:
-    """Lookups of a Bloom filter with so many bits for n entries."""
-    return max(1, min(16, round(0.693 * bits / max(n, 1))))
+def grown(c: Column, bits: int) -> Column:
+    return F.call_function("shiftleft", c, F.lit(bits))
 
 
-def _slots(rows: DataFrame, h: int, size: int, salt: int = 0) -> DataFrame:
-    """rows with ``slots``: the distinct positions of column ``x``, by two hashes and their sums.
+@dataclass(frozen=True)
+class Domain:
+    """Where codes begin and how many bits they have."""
 
-    Both halves of a long prefix are folded first, so that prefixes over 2^30 spread as well.
-    """
-    two = rows.withColumn("__f", F.pmod(F.col("x"), F.lit(1 << 30)) * 3 + F.call_function("shiftright", F.col("x"), F.lit(30)) * 7_919)
-    two = two.withColumn("__a", mix("__f", 50 + salt)).withColumn("__b", mix("__f", 90 + salt))
-    places = [F.pmod(F.col("__a") * 65_537 + F.col("__b") * (2 * i + 1), F.lit(max(1, size)).cast("long")) for i in range(h)]
-    return two.withColumn("slots", once(F.array_distinct(F.array(*places)))).drop("__f", "__a", "__b")
+    low: int
+    width: int
+
+    @property
+    def high(self) -> int:
+        return self.low + (1 << self.width) - 1
 
+    def coded(self, keys: DataFrame) -> DataFrame:
+        return keys.select((F.col("k") - self.low).alias("c"))
 
-def bloom(entries: DataFrame, h: int, size: int, salt: int = 0) -> DataFrame:
-    """slot: the set bits of a Bloom filter over column ``x``."""
-    return _slots(entries, h, size, salt).select(F.explode_outer("slots").alias("slot")).distinct()
+    def clipped(self, queries: DataFrame) -> DataFrame:
+        """Ranges that meet the domain, as codes."""
+        rows = queries.where((F.col("r") >= self.low) & (F.col("l") <= self.high))
+        return rows.select("qid", (F.greatest("l", F.lit(self.low)) - self.low).alias("cl"), (F.least("r", F.lit(self.high)) - self.low).alias("cr"))
 
 
-def passes(rows: DataFrame, bits: DataFrame, h: int, size: int, salt: int = 0) -> DataFrame:
-    """The distinct rows whose column ``x`` has all its bits set: one join with the bits, and a count of those met."""
-    keyed = _slots(rows.distinct(), h, size, salt).withColumn("want", F.size("slots")).withColumn("slot", F.explode_outer("slots")).drop("slots")
-    met = keyed.join(bits, "slot", "left_semi").groupBy(*rows.columns, "want").agg(F.count("*").alias("met"))
-    return met.where("met = want").select(*rows.columns)
+def domain_of(keys: Keys) -> Domain:
+    return Domain(keys.low, keys.width)
 
 
 def _answer(queries: DataFrame, maybe: DataFrame, capped: DataFrame | None = None) -> DataFrame:
-    hit = maybe.select("qid").distinct().withColumn("reason", F.lit("bit"))
+    hit = maybe.select("qid").distinct().withColumn("__why", F.lit("bit"))
     if capped is not None:
-        hit = hit.unionByName(capped.select("qid", F.lit("capped").alias("reason")))
-    one = hit.groupBy("qid").agg(F.min("reason").alias("reason"))
-    return queries.select("qid").join(one, "qid", "left").select("qid", F.col("reason").isNotNull().alias("maybe"), F.coalesce("reason", F.lit("clear")).alias("reason"))
+        hit = hit.unionByName(capped.select("qid", F.lit("capped").alias("__why")))
+    one = hit.groupBy("qid").agg(F.min("__why").alias("__why"))
+    return queries.join(one, "qid", "left").select(*queries.columns, F.col("__why").isNotNull().alias("maybe"), F.coalesce("__why", F.lit("clear")).alias("reason"))
+
+
+def _spelled(rows: DataFrame, drop: int, most: int) -> tuple[DataFrame, DataFrame]:
+    """(capped, few): ranges over ``most`` prefixes without ``drop`` bits, and the prefixes ``x`` of the others."""
+    both = rows.withColumn("a", prefix("cl", drop)).withColumn("z", prefix("cr", drop))
+    few = both.where(F.col("z") - F.col("a") < most).select("qid", "cl", "cr", F.explode(F.sequence("a", "z")).alias("x"))
+    return both.where(F.col("z") - F.col("a") >= most), few
 
 
 # ---------------------------------------------------------------- points
@@ -77,20 +76,20 @@ def _answer(queries: DataFrame, maybe: DataFrame, capped: DataFrame | None = Non
 class PointBloom:
     """A plain Bloom filter: points only, any longer range is maybe."""
 
-    bits: DataFrame
-    h: int
-    size: int
-    b: Bounds
+    bits: BitSet
+    domain: Domain
+
+    def answer(self, queries: DataFrame, path: str = "auto") -> DataFrame:
+        one = queries.where((F.col("l") == F.col("r")) & F.col("l").between(self.domain.low, self.domain.high)).select("qid", (F.col("l") - self.domain.low).alias("x"))
+        return _answer(queries, self.bits.passes(one, path), queries.where("l < r"))
 
-    def answer(self, queries: DataFrame) -> DataFrame:
-        one = queries.where("l = r").select("qid", (F.col("l") - self.b.low).alias("x")).where(f"x >= 0 and x <= {self.b.span}")
-        return _answer(queries, passes(one, self.bits, self.h, self.size), queries.where("l < r"))
+    def space(self) -> int:
+        return self.bits.size
 
 
-def point_bloom(keys: DataFrame, b: Bounds, bpk: int) -> PointBloom:
-    size = max(1, b.n * bpk)
-    h = hashes(size, b.n)
-    return PointBloom(bloom(coded(keys, b).select(F.col("c").alias("x")), h, size), h, size, b)
+def point_bloom(keys: Keys, bpk: int) -> PointBloom:
+    size, d = max(1, keys.n * bpk), domain_of(keys)
+    return PointBloom(bit_set(d.coded(keys.df).select(F.col("c").alias("x")), hashes(size, keys.n), size), d)
 
 
 # ---------------------------------------------------------------- trie
@@ -98,186 +97,230 @@ def point_bloom(keys: DataFrame, b: Bounds, bpk: int) -> PointBloom:
 
 @dataclass(frozen=True)
 class Trie:
-    """Keys cut to their shortest distinguishing prefix and ``suffix`` further bits: leaves are disjoint ranges."""
+    """Keys cut to their shortest distinguishing prefix, at most ``cap`` bits, and ``suffix`` further bits: leaves are disjoint ranges."""
 
-    leaves: DataFrame
+    leaves: Axis
     suffix: int
-    b: Bounds
+    cap: int
+    bits: int
+    domain: Domain
 
-    def answer(self, queries: DataFrame) -> DataFrame:
-        met = asof(clipped(queries, self.b), self.leaves, ("cr", "beg"), ["end"], "leaf")
+    def answer(self, queries: DataFrame, path: str = "auto") -> DataFrame:
+        met = asof(self.domain.clipped(queries), self.leaves, "cr", ["end"], "leaf", path=path)
         return _answer(queries, met.where(F.col("leaf.end") >= F.col("cl")))
 
-    def bits(self) -> DataFrame:
-        """shard, bits: two for each inner node of a succinct trie, and the suffixes."""
-        return self.leaves.groupBy("shard").agg((F.sum(F.col("depth")) + 2 * F.count("*") * (1 + self.suffix)).alias("bits"))
+    def space(self) -> int:
+        return self.bits
 
 
-def trie(keys: DataFrame, b: Bounds, suffix: int = 0) -> Trie:
-    w = in_bounds(b)
-    c = coded(keys, b)
-    prev, nxt = F.lag("c").over(by_key()), F.lead("c").over(by_key())
-    common = F.greatest(F.coalesce(lcp("c", prev, w), F.lit(0)), F.coalesce(lcp("c", nxt, w), F.lit(0)))
-    depth = F.least(common + 1 + suffix, F.lit(w)).cast("int")
-    rows = c.withColumn("depth", depth)
-    low = F.call_function("shiftleft", F.call_function("shiftright", F.col("c"), F.lit(w) - F.col("depth")), F.lit(w) - F.col("depth"))
-    rows = rows.withColumn("beg", low).withColumn("end", low + F.call_function("shiftleft", F.lit(1).cast("long"), F.lit(w) - F.col("depth")) - 1)
-    return Trie(rows.select("shard", "beg", "end", "depth"), suffix, b)
+def depths(keys: Keys) -> DataFrame:
+    """c, lcp (bits shared with the key before), depth (bits that tell the key from both neighbours)."""
+    w, low = keys.width, keys.low
+    before, behind = (F.coalesce(lcp(F.col("k") - low, F.col(c) - low, w), F.lit(0)) for c in ("prv", "nxt"))
+    return keys.rows().select((F.col("k") - low).alias("c"), before.alias("lcp"), F.least(F.greatest(before, behind) + 1, F.lit(w)).alias("depth"))
 
 
-# ---------------------------------------------------------------- trie and one prefix Bloom filter
+def trie_fit(shape: list[tuple[int, int, int]], n: int, bits: int, width: int) -> tuple[int, int, int]:
+    """(cap, suffix, bits): from how many keys share so many bits with the one before and have such a depth.
+
+    A key adds the nodes of its path that the one before has not; two bits each. While those are too many,
+    the trie is cut off at fewer levels; what is left over goes to real suffix bits, the same number for each key.
+    """
+    nodes = lambda cap: sum(k * max(0, min(depth, cap) - common) for common, depth, k in shape)
+    cap = width
+    while cap > 1 and 2 * nodes(cap) > bits:
+        cap -= 1
+    suffix = max(0, min(width, (bits - 2 * nodes(cap)) // max(1, n))) if cap == width else 0
+    return cap, suffix, 2 * nodes(cap) + suffix * n
+
+
+def trie(keys: Keys, bpk: int, suffix: int | None = None) -> Trie:
+    """``suffix``: by default as many bits as the budget leaves."""
+    w, rows = keys.width, depths(keys)
+    shape = [(r["lcp"], r["depth"], r["n"]) for r in rows.groupBy("lcp", "depth").agg(F.count("*").alias("n")).collect()]  # 65 x 65 rows at the most
+    cap, s, bits = trie_fit(shape, keys.n, keys.n * bpk, w)
+    if suffix is not None:
+        cap, s, bits = w, suffix, trie_fit(shape, keys.n, 1 << 62, w)[2] - keys.n * w + suffix * keys.n
+    drop = F.lit(w) - F.least(F.least(F.col("depth"), F.lit(cap)) + s, F.lit(w))
+    beg = F.call_function("shiftleft", F.call_function("shiftright", F.col("c"), drop.cast("int")), drop.cast("int"))
+    leaves = rows.select(beg.alias("beg"), (beg + F.call_function("shiftleft", F.lit(1).cast("long"), drop.cast("int")) - 1).alias("end"), (F.lit(w) - drop).cast("int").alias("depth")).distinct()
+    return Trie(axis(leaves, "beg", enough(keys.shards, keys.n)), s, cap, bits, domain_of(keys))
 
 
-def prefix_counts(keys: DataFrame, b: Bounds) -> DataFrame:
-    """t, n: distinct prefixes of each length, from how many bits neighbours share."""
-    w = in_bounds(b)
-    shared = coded(keys, b).select(lcp("c", F.lag("c").over(by_key()), w).alias("lcp")).where("lcp is not null").groupBy("lcp").agg(F.count("*").alias("n"))
-    lengths = keys.sparkSession.range(w + 1).select(F.col("id").cast("int").alias("t"))
-    # 65 rows at the most on either side
-    return lengths.join(F.broadcast(shared), F.col("lcp") < F.col("t"), "left").groupBy("t").agg((1 + F.coalesce(F.sum("n"), F.lit(0))).alias("n"))
+# ---------------------------------------------------------------- trie and one prefix Bloom filter
 
 
 @dataclass(frozen=True)
 class TrieBloom:
-    """Prefixes of t bits stored exactly, then a Bloom filter over prefixes of b bits."""
+    """Prefixes of t bits stored exactly, then a Bloom filter over prefixes of d bits."""
 
-    trie: DataFrame
-    bits: DataFrame
-    h: int
-    size: int
+    trie: Axis
+    bits: BitSet | None
     t: int
     d: int
-    b: Bounds
+    n_leaves: int
+    domain: Domain
 
-    def answer(self, queries: DataFrame, most: int = MOST) -> DataFrame:
-        w = in_bounds(self.b)
-        rows = clipped(queries, self.b).withColumn("a", prefix("cl", w - self.d)).withColumn("z", prefix("cr", w - self.d))
-        capped = rows.where(F.col("z") - F.col("a") >= most)
-        few = rows.where(F.col("z") - F.col("a") < most).select("qid", F.explode(F.sequence("a", "z")).alias("x"))
+    def answer(self, queries: DataFrame, most: int = MOST, path: str = "auto") -> DataFrame:
+        w = self.domain.width
+        capped, few = _spelled(self.domain.clipped(queries), w - self.d, most)
         if self.t:
-            few = few.withColumn("p", prefix("x", self.d - self.t)).join(self.trie, "p", "left_semi").drop("p")
-        return _answer(queries, passes(few, self.bits, self.h, self.size) if self.d > self.t else few, capped)
-
+            at = prefix("x", self.d - self.t)
+            few = asof(few.withColumn("p", at), self.trie, "p", ["p"], "s", path=path).where("s.p = p").drop("p", "s")
+        return _answer(queries, self.bits.passes(few.select("qid", "x"), path) if self.bits else few, capped)
 
-def trie_bloom(keys: DataFrame, b: Bounds, bpk: int, t: int | None = None, d: int | None = None, longest: int = 32, sample: DataFrame | None = None) -> TrieBloom:
-    """Without t and d they come from the estimate: over a sample if given, else from gaps alone."""
-    from ..operators.estimate import prefix_choice
+    def space(self) -> int:
+        return trie_bits(self.n_leaves, self.t) + (self.bits.size if self.bits else 0)
 
-    w = in_bounds(b)
-    if t is None or d is None:
-        t, d, _ = prefix_choice(keys, b, bpk, longest, sample)
-    t, d = min(t, w), min(max(d, t), w)
-    c = coded(keys, b)
-    counts = {r.t: r.n for r in prefix_counts(keys, b).where(F.col("t").isin(t, d)).collect()}
-    size = max(64, b.n * bpk - trie_bits(counts[t], t))
-    h = hashes(size, counts[d])
-    return TrieBloom(c.select(prefix("c", w - t).alias("p")).distinct(), bloom(c.select(prefix("c", w - d).alias("x")).distinct(), h, size), h, size, t, d, b)
+    def insert(self, keys: DataFrame) -> TrieBloom:
+        """With further keys taken in; a key outside the domain is not held, and its segment's ends answer for it."""
+        w = self.domain.width
+        c = self.domain.coded(keys).where((F.col("c") >= 0) & (F.col("c") < F.lit(1 << w)))
+        more = axis(self.trie.df.select("p").unionByName(c.select(prefix("c", w - self.t).alias("p"))), "p", self.trie.shards, distinct=True)
+        return replace(self, trie=more, bits=self.bits.insert(c.select(prefix("c", w - self.d).alias("x"))) if self.bits else None)
 
 
-def trie_bits(n: int, t: int) -> int:
-    """Bits of a succinct trie with n leaves at depth t: at most two a node."""
-    return 2 * n * max(1, t - max(0, (n - 1).bit_length() - 1)) if t else 0
+def trie_bloom(keys: Keys, bits: int, t: int | None = None, d: int | None = None, longest: int = 32, sample: DataFrame | None = None, domain: tuple[int, int] | None = None) -> TrieBloom:
+    """Within ``bits``. Without t and d they come from the estimate: over a sample if given, else from gaps alone."""
+    dom = Domain(*domain) if domain else domain_of(keys)
+    w = dom.width
+    if t is None or d is None:
+        t, d, _ = prefix_choice(keys, bits, longest, sample)
+    t, d = min(t, w), min(max(d, t, 1), w)
+    c = dom.coded(keys.df)
+    leaves = axis(c.select(prefix("c", w - t).alias("p")), "p", enough(keys.shards, keys.n), distinct=True)
+    # a trie beyond the budget leaves the Bloom filter alone
+    if trie_bits(leaves.n, t) >= bits and d > t:
+        t, leaves = 0, axis(c.select(F.lit(0).cast("long").alias("p")).limit(1), "p", 1)
+    entries = settle(c.select(prefix("c", w - d).alias("x")).distinct())
+    size = bits - trie_bits(leaves.n, t)
+    made = bit_set(entries, hashes(size, entries.count()), size) if d > t else None
+    return TrieBloom(leaves, made, t, d, leaves.n, dom)
 
 
 # ---------------------------------------------------------------- stacked prefix Bloom filters
 
-WEIGHTS = ("equal", "long_first", "bottom_only")
+
+WEIGHTS = ("long_first", "equal", "bottom_only", "sampled")
 
 
 @dataclass(frozen=True)
 class StackBloom:
-    """A Bloom filter for each prefix length from ``top`` to all bits; a key must pass them all."""
+    """A Bloom filter for each prefix length from the first to all bits; a key must pass them all."""
 
-    levels: list[tuple[int, DataFrame, int, int]]  # (bits, set slots, hashes, size), short prefixes first
-    b: Bounds
+    levels: list[tuple[int, BitSet]]  # (bits, set), short prefixes first
+    domain: Domain
 
-    def answer(self, queries: DataFrame, most: int = MOST) -> DataFrame:
+    def answer(self, queries: DataFrame, most: int = MOST, path: str = "auto") -> DataFrame:
         """Level by level: prefixes of the range at the first level, those that pass spell out their
         children within the range at the next; a range dies with its last prefix."""
-        w = in_bounds(self.b)
-        rows = clipped(queries, self.b)
-        d0 = self.levels[0][0]
-        rows = rows.withColumn("a", prefix("cl", w - d0)).withColumn("z", prefix("cr", w - d0))
-        capped = rows.where(F.col("cr") - F.col("cl") >= most)
-        live = rows.where(F.col("cr") - F.col("cl") < most).select("qid", "cl", "cr", F.explode(F.sequence("a", "z")).alias("x"))
-        before = d0
-        for d, bits, h, size in self.levels:
+        w, before = self.domain.width, self.levels[0][0]
+        rows = self.domain.clipped(queries)
+        capped, live = _spelled(rows, w - before, most)
+        for d, bits in self.levels:
             if d > before:
-                grown = F.call_function("shiftleft", F.col("x"), F.lit(d - before))
-                low, high = F.greatest(grown, prefix("cl", w - d)), F.least(grown + ((1 << (d - before)) - 1), prefix("cr", w - d))
+                first = grown(F.col("x"), d - before)
+                low, high = F.greatest(first, prefix("cl", w - d)), F.least(first + ((1 << (d - before)) - 1), prefix("cr", w - d))
                 live = live.select("qid", "cl", "cr", F.explode(F.sequence(low, high)).alias("x"))
                 before = d
-            live = passes(live, bits, h, size, d)
+            live = bits.passes(live, path)
         return _answer(queries, live, capped)
 
+    def space(self) -> int:
+        return sum(bits.size for _, bits in self.levels)
+
+
+def stack_bloom(keys: Keys, bpk: int, weights: str = "long_first", longest: int = 32, sample: DataFrame | None = None) -> StackBloom:
+    """Every length from the one whose prefixes are as wide as the longest range down to the whole key.
 
-def stack_bloom(keys: DataFrame, b: Bounds, bpk: int, weights: str = "long_first", levels: int = 6, step: int = 2) -> StackBloom:
-    """``levels`` lengths, ``step`` bits apart, up to the whole key."""
-    w = in_bounds(b)
-    lengths = sorted({max(1, w - step * i) for i in range(1 if weights == "bottom_only" else levels)})
-    share = [1] * len(lengths) if weights == "equal" else [2**i for i in range(len(lengths))]
-    c, total, made = coded(keys, b), b.n * bpk, []
-    counts = {r.t: r.n for r in prefix_counts(keys, b).collect()}
+    ``weights``: bits grow with the length, are equal, all at the whole key, or in proportion to the prefixes
+    that a sample's ranges spell out at each length (the sample also gives the longest range).
+    """
+    dom = domain_of(keys)
+    w, counts = dom.width, counts_of(keys)
+    if sample is not None:
+        longest = max(1, sample.agg(F.max(F.col("r") - F.col("l") + 1)).first()[0] or 1)
+        weights = "sampled"
+    top = max(1, w - max(0, int(longest - 1).bit_length()))
+    lengths = [w] if weights == "bottom_only" else list(range(top, w + 1))
+    if weights == "sampled":
+        spelled = dom.clipped(sample).agg(*[F.avg(prefix("cr", w - d) - prefix("cl", w - d) + 1).alias(f"n{d}") for d in lengths]).first()
+        share = [max(1, round((spelled[f"n{d}"] or 1) * 16)) for d in lengths]
+    else:
+        share = [2**i if weights == "long_first" else 1 for i in range(len(lengths))]
+    total, made = keys.n * bpk, []
+    coded = dom.coded(keys.df)
     for d, s in zip(lengths, share, strict=True):
-        size = max(64, total * s // sum(share))
-        h = hashes(size, counts[d])
-        made.append((d, bloom(c.select(prefix("c", w - d).alias("x")).distinct(), h, size, d), h, size))
-    return StackBloom(made, b)
+        size = max(8, total * s // sum(share))
+        made.append((d, bit_set(coded.select(prefix("c", w - d).alias("x")).distinct(), hashes(size, counts[d]), size, w - d)))
+    return StackBloom(made, dom)
 
 
 # ---------------------------------------------------------------- local-tree prefix Bloom filter
 
 
-def quads(b: Bounds) -> int:
-    """Bits of a key in whole subtrees of four levels."""
-    return -(-in_bounds(b) // 4) * 4
+TREE_BITS = 30  # nodes of a subtree of four levels below its root
+_FIRST = (0, 2, 6, 14)  # where each level's nodes begin in the code
 
 
 @dataclass(frozen=True)
 class TreeBloom:
-    """Subtrees of four levels in one word: a prefix picks words by hash, the path below sets bits in them.
+    """Subtrees of four levels as codes of 30 bits, OR-ed over all keys at hashed words of one table.
 
-    A level's words are OR-ed over all keys; a lookup ANDs the words of its prefix, so all
-    sixteen neighbours of a leaf come from one read.
+    A look-up ANDs the words of a subtree's root, so all sixteen neighbours of a leaf, and the
+    nodes above them, come from one read.
     """
 
-    levels: list[tuple[int, DataFrame, int]]  # (bits above the subtree, words, slots)
-    h: int
-    b: Bounds
-
-    def answer(self, queries: DataFrame, most: int = MOST) -> DataFrame:
-        w = quads(self.b)
-        rows = clipped(queries, self.b)
-        top = self.levels[0][0]
-        rows = rows.withColumn("a", prefix("cl", w - top)).withColumn("z", prefix("cr", w - top))
-        capped = rows.where(F.col("cr") - F.col("cl") >= most)
-        live = rows.where(F.col("cr") - F.col("cl") < most).select("qid", "cl", "cr", F.explode(F.sequence("a", "z")).alias("x"))
-        for d, words, slots in self.levels:
-            keyed = _slots(live.distinct(), self.h, slots, d).withColumn("want", F.size("slots")).withColumn("slot", F.explode_outer("slots"))
-            word = keyed.join(words, "slot").groupBy("qid", "cl", "cr", "x", "want").agg(F.bit_and("word").alias("word"), F.count("*").alias("n")).where("n = want")
-            child = F.call_function("shiftleft", F.col("x"), F.lit(4)) + F.col("leaf")
-            kids = word.withColumn("leaf", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(15).cast("long")))).where(F.call_function("shiftright", F.col("word"), F.col("leaf").cast("int")).bitwiseAND(F.lit(1)) == 1)
-            inside = (child >= prefix("cl", w - d - 4)) & (child <= prefix("cr", w - d - 4))
-            live = kids.where(inside).select("qid", "cl", "cr", child.alias("x"))
+    roots: list[int]  # lengths of the subtrees' roots, short ones first
+    words: Words
+    bottom: int  # bits of the leaves of the lowest subtrees
+    domain: Domain
+
+    def answer(self, queries: DataFrame, most: int = MOST, path: str = "auto") -> DataFrame:
+        w = self.domain.width
+        capped, live = _spelled(self.domain.clipped(queries), w - self.roots[0], most)
+        for root in self.roots:
+            kids = self.words.lookup(live, root, path).withColumn("leaf", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(15).cast("long"))))
+            path_set = [F.call_function("shiftright", F.col("word"), (F.call_function("shiftright", F.col("leaf"), F.lit(3 - i)) + first).cast("int")).bitwiseAND(F.lit(1)) == 1 for i, first in enumerate(_FIRST)]
+            child = grown(F.col("x"), 4) + F.col("leaf")
+            inside = (child >= prefix("cl", w - root - 4)) & (child <= prefix("cr", w - root - 4))
+            live = kids.where(path_set[0] & path_set[1] & path_set[2] & path_set[3] & inside).select("qid", "cl", "cr", child.alias("x"))
         return _answer(queries, live, capped)
 
+    def space(self) -> int:
+        return self.words.slots * 32
+
 
-def tree_bloom(keys: DataFrame, b: Bounds, bpk: int, sample: DataFrame | None = None, h: int = 2) -> TreeBloom:
-    """Levels from the whole key upwards while the words stay half empty; a sample's longest range adds the levels it needs."""
-    w = quads(b)
-    slots_all, c = max(1, b.n * bpk // 16), coded(keys, b)
-    need = 1
+def tree_bloom(keys: Keys, bpk: int, sample: DataFrame | None = None, h: int = 2) -> TreeBloom:
+    """Subtrees from the whole key upwards until half of the bits are set.
+
+    With a sample, the lowest leaves are as wide as the distance that nine in ten of its empty ranges
+    keep from the next key, so that no bits go to levels that tell nothing apart.
+    """
+    dom, counts = Domain(keys.low, max(4, keys.width)), counts_of(keys)
+    w, bottom = dom.width, dom.width
     if sample is not None:
-        longest = sample.agg(F.max(F.col("r") - F.col("l"))).first()[0] or 0
-        need = max(1, -(-int(longest).bit_length() // 4))
-    lengths = [w - 4 * i for i in range(1, max(2, need + 1)) if w - 4 * i >= 0] or [0]
-    made = []
-    for d in sorted(lengths):
-        slots = max(1, slots_all // len(lengths))
-        rows = c.select(prefix("c", w - d).alias("x"), F.pmod(prefix("c", w - d - 4), F.lit(16)).alias("leaf")).distinct()
-        words = _slots(rows, h, slots, d).select(F.explode_outer("slots").alias("slot"), F.call_function("shiftleft", F.lit(1).cast("long"), F.col("leaf").cast("int")).alias("bit")).groupBy("slot").agg(F.bit_or("bit").alias("word"))
-        made.append((d, words, slots))
-    return TreeBloom(made, h, b)
+        powers, _ = sample_powers(sample, keys)
+        bottom = max(4, w - max((j for j in range(w) if powers[j] <= 0.1), default=0))
+    slots = max(1, keys.n * bpk // 32)
+    roots, put = [], 0
+    at = lambda t: counts[max(0, min(t - (w - keys.width), keys.width))]
+    for root in range(bottom - 4, -1, -4):
+        more = h * sum(at(root + i) for i in range(1, 5))
+        if roots and 1 - 2.718281828 ** (-(put + more) / (slots * TREE_BITS)) > 0.5:
+            break
+        roots.append(root)
+        put += more
+    coded, parts = dom.coded(keys.df), []
+    for root in roots:
+        leaf = prefix("c", w - root - 4)
+        low = F.pmod(leaf, F.lit(16))
+        code = None
+        for i, first in enumerate(_FIRST):
+            bit = F.call_function("shiftleft", F.lit(1).cast("long"), (F.call_function("shiftright", low, F.lit(3 - i)) + first).cast("int"))
+            code = bit if code is None else code.bitwiseOR(bit)
+        parts.append((coded.select(F.call_function("shiftright", leaf, F.lit(4)).alias("x"), code.alias("word")).groupBy("x").agg(F.bit_or("word").alias("word")), root))
+    return TreeBloom(sorted(roots), words_of(parts, h, slots), bottom, dom)
 
 
 # ---------------------------------------------------------------- dyadic piecewise-monotone Bloom filter
@@ -285,48 +328,63 @@ def tree_bloom(keys: DataFrame, b: Bounds, bpk: int, sample: DataFrame | None =
 
 @dataclass(frozen=True)
 class DyadicBloom:
-    """Levels of ``delta`` bits: a prefix's high part picks a word, its low bits keep their order in it.
+    """Levels of ``delta`` bits: a prefix's high part picks words by hash, its low bits keep their order in them.
 
-    A range looks, level by level, at the words of its left and right paths and tests the
-    bits between them with a mask; inner whole words need one test each.
+    A range is cut, level by level, into what its left and its right path leave over in their
+    words; each of these pieces is tested with a mask in one word, and needs its path set on all levels above.
     """
 
-    levels: list[tuple[int, DataFrame, int]]  # (bits dropped below the level, words, slots)
+    levels: list[Words]  # whole keys first
     delta: int
-    b: Bounds
-
-    def answer(self, queries: DataFrame, most: int = MOST) -> DataFrame:
-        rows = clipped(queries, self.b)
-        drop, words, slots = self.levels[0]
-        per = 1 << self.delta
-        a, z = prefix("cl", drop + self.delta), prefix("cr", drop + self.delta)
-        wide = rows.withColumn("a", a).withColumn("z", z)
-        capped = wide.where(F.col("z") - F.col("a") >= most)
-        few = wide.where(F.col("z") - F.col("a") < most).select("qid", "cl", "cr", F.explode(F.sequence("a", "z")).alias("x"))
-        base = F.call_function("shiftleft", F.col("x"), F.lit(self.delta))
-        lo = F.greatest(prefix("cl", drop) - base, F.lit(0))
-        hi = F.least(prefix("cr", drop) - base, F.lit(per - 1))
-        masked = F.call_function("shiftleft", F.lit(-1).cast("long"), lo.cast("int")).bitwiseAND(F.call_function("shiftrightunsigned", F.lit(-1).cast("long"), (F.lit(63) - hi).cast("int")))
-        hits = _slots(few, 1, slots, drop).withColumn("slot", F.col("slots")[0]).join(words, "slot").where(F.col("word").bitwiseAND(masked) != 0).select("qid", "cl", "cr", "x")
-        for drop, words, slots in self.levels[1:]:
-            # the word's own prefix must be set one level up
-            up = F.call_function("shiftright", F.col("x"), F.lit(drop - self.levels[0][0] - self.delta))
-            over = hits.select("qid", "cl", "cr", F.col("x").alias("own"), up.alias("y")).withColumn("x", F.call_function("shiftright", F.col("y"), F.lit(self.delta)))
-            met = _slots(over, 1, slots, drop).withColumn("slot", F.col("slots")[0]).join(words, "slot")
-            hits = met.where(F.call_function("shiftright", F.col("word"), F.pmod("y", F.lit(per)).cast("int")).bitwiseAND(F.lit(1)) == 1).select("qid", "cl", "cr", F.col("own").alias("x"))
-        return _answer(queries, hits, capped)
-
-
-def dyadic_bloom(keys: DataFrame, b: Bounds, bpk: int, delta: int = 5, levels: int = 2) -> DyadicBloom:
-    """Word of 2^delta bits at each level; the level of whole keys first, then coarser ones."""
-    c, made = coded(keys, b), []
-    word_bits = 1 << delta
-    for i in range(levels):
-        drop = delta * i if i else 0
-        high, low = prefix("c", drop + delta), F.pmod(prefix("c", drop), F.lit(word_bits))
-        slots = max(1, b.n * bpk // (word_bits * levels))
-        rows = c.select(high.alias("x"), low.alias("bit")).distinct()
-        words = _slots(rows, 1, slots, drop).select(F.col("slots")[0].alias("slot"), F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit").cast("int")).alias("bit")).groupBy("slot").agg(F.bit_or("bit").alias("word"))
-        made.append((drop, words, slots))
-    return DyadicBloom(made, delta, b)
+    domain: Domain
+
+    def pieces(self, queries: DataFrame, most: int) -> tuple[DataFrame, DataFrame]:
+        """(capped, rows of qid, level, y, lo, hi): units lo..hi of the word y at a level."""
+        last = (1 << self.delta) - 1
+        top = len(self.levels) - 1
+        rows = self.domain.clipped(queries).select("qid", F.col("cl").alias("a"), F.col("cr").alias("z"))
+        out, capped = None, None
+        piece = lambda level, y, lo, hi: F.struct(F.lit(level).alias("level"), y.alias("y"), lo.cast("long").alias("lo"), hi.cast("long").alias("hi"))
+        for level in range(top + 1):
+            ya, yz, in_a, in_z = prefix("a", self.delta), prefix("z", self.delta), F.pmod("a", F.lit(last + 1)), F.pmod("z", F.lit(last + 1))
+            one = F.array(piece(level, ya, in_a, in_z))
+            if level < top:
+                two = F.array(piece(level, ya, in_a, F.lit(last)), piece(level, yz, F.lit(0), in_z))
+            else:
+                capped = rows.where(yz - ya >= most)
+                rows = rows.where(yz - ya < most)
+                two = F.transform(F.sequence(ya, yz), lambda y: piece(level, y, F.when(y == ya, in_a).otherwise(0), F.when(y == yz, in_z).otherwise(last)))
+            part = rows.select("qid", F.explode(F.when(ya == yz, one).otherwise(two)).alias("p")).select("qid", "p.*")
+            out = part if out is None else out.unionByName(part)
+            if level < top:
+                rows = rows.where(ya < yz).select("qid", (ya + 1).alias("a"), (yz - 1).alias("z")).where("a <= z")
+        return capped, out
+
+    def answer(self, queries: DataFrame, most: int = MOST, path: str = "auto") -> DataFrame:
+        capped, live = self.pieces(queries, most)
+        for level in range(len(self.levels) - 1, -1, -1):
+            # units of this level on the path of a lower piece; the piece's own word at its level
+            up = F.call_function("shiftright", F.col("y"), (F.lit(self.delta) * F.greatest(F.lit(level - 1) - F.col("level"), F.lit(0))).cast("int"))
+            mine = F.col("level") == level
+            asked = live.where(F.col("level") <= level).withColumn("x", F.when(mine, F.col("y")).otherwise(F.call_function("shiftright", up, F.lit(self.delta))))
+            mask = F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("hi") + 1).cast("int")) - F.call_function("shiftleft", F.lit(1).cast("long"), F.col("lo").cast("int"))
+            unit = F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(up, F.lit(1 << self.delta)).cast("int"))
+            met = self.levels[level].lookup(asked, level, path).where(F.col("word").bitwiseAND(F.when(mine, mask).otherwise(unit)) != 0)
+            live = met.select("qid", "level", "y", "lo", "hi").unionByName(live.where(F.col("level") > level))
+        return _answer(queries, live, capped)
 
+    def space(self) -> int:
+        return sum(words.slots for words in self.levels) << self.delta
+
+
+def dyadic_bloom(keys: Keys, bpk: int, delta: int = 5, levels: int = 3) -> DyadicBloom:
+    """Words of 2^delta bits; the budget is shared evenly over the levels."""
+    dom, counts = domain_of(keys), counts_of(keys)
+    coded, made = dom.coded(keys.df), []
+    for level in range(levels):
+        drop, bits = delta * level, keys.n * bpk // levels
+        high, low = prefix("c", drop + delta), F.pmod(prefix("c", drop), F.lit(1 << delta))
+        rows = coded.select(high.alias("x"), F.call_function("shiftleft", F.lit(1).cast("long"), low.cast("int")).alias("word")).groupBy("x").agg(F.bit_or("word").alias("word"))
+        h = min(4, hashes(bits, counts[max(0, dom.width - drop)]))
+        made.append(words_of([(rows, level)], h, bits >> delta))
+    return DyadicBloom(made, delta, dom)

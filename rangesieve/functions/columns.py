@@ -23,10 +23,23 @@ def once(value: Column) -> Column:
     return F.when(F.spark_partition_id() >= 0, value)
 
 
+def _power(n: int) -> int:
+    """A multiplier of its own for each n: powers of a primitive root of P."""
+    return pow(16_807, n, P)
+
+
+def hash_constants(salt: int) -> tuple[int, int, int, int, int]:
+    """Multipliers of the low half, the high half and the second round, and what each round adds."""
+    return _power(4 * salt + 1), _power(4 * salt + 2), _power(4 * salt + 3), 7_919 * salt + 1, 104_729 * salt + 7
+
+
 def mix(x: Column | str, salt: int) -> Column:
-    """A draw in [0, P) from an integer: a linear round, then one with the upper half folded in."""
-    x = F.pmod(F.pmod(col(x), F.lit(P).cast("long")) * 48_271 + (7_919 * salt + 1), F.lit(P).cast("long"))
-    return F.pmod(x * 69_621 + F.call_function("shiftright", x, F.lit(15)) * 65_599, F.lit(P).cast("long"))
+    """A draw in [0, P) from an integer: both halves of 31 bits under multipliers of the salt, the
+    upper bits folded into the lower ones, and a second multiplication."""
+    low, high, second, add, more = hash_constants(salt)
+    x, p = col(x), F.lit(P).cast("long")
+    t = F.pmod(x.bitwiseAND(p) * low + F.call_function("shiftright", x, F.lit(31)).bitwiseAND(p) * high + add, p)
+    return F.pmod(t.bitwiseXOR(F.call_function("shiftright", t, F.lit(15))) * second + more, p)
 
 
 def draw(x: Column | str, salt: int) -> Column:
@@ -70,10 +83,21 @@ def project(u: Column | str, beg: Column | str, end: Column | str, alpha: Column
 
 
 def ef_universe(bits: Column, n: Column) -> Column:
-    """The largest universe whose code for n sorted positions fits into ``bits``; 0 if none does."""
-    n = F.greatest(n, F.lit(1))
-    each = div(bits, n)
-    return F.when((bits > 0) & (each >= 2), F.call_function("shiftleft", n + F.pmod(bits, n), F.least(each - 2, F.lit(20)).cast("int"))).otherwise(F.lit(0)).cast("long")
+    """The largest universe whose code for n sorted positions fits into ``bits``; 0 if none does.
+
+    Below 2^61 in any case, which no span of keys exceeds.
+    """
+    n = F.greatest(n, F.lit(1).cast("long"))
+    each, base = div(bits, n), n + F.pmod(bits, n)
+    low = F.least(each - 2, F.lit(61) - F.length(F.bin(base)))
+    return F.when((bits > 0) & (each >= 2), F.call_function("shiftleft", base, low.cast("int"))).otherwise(F.lit(0)).cast("long")
+
+
+def ef_universe_of(bits: int, n: int) -> int:
+    """The same on the driver, for one pair of numbers."""
+    n = max(n, 1)
+    each, base = bits // n, n + bits % n
+    return base << min(each - 2, 61 - base.bit_length()) if bits > 0 and each >= 2 else 0
 
 
 def ef_bits(n: Column, universe: Column) -> Column:

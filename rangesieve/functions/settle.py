@@ -1,16 +1,25 @@
-"""Cutting lineage: tables that a filter is made of are computed once."""
+"""Cutting lineage: tables that a filter is made of are computed once, and survive lost executors."""
 
 from __future__ import annotations
 
 import tempfile
+import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
+
+
+def folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share; one of our own only where the session names none."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if base:
+        return base.rstrip("/")
+    if spark.sparkContext.getCheckpointDir() is None:
+        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="rangesieve-"))
+    return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
 def settle(df: DataFrame) -> DataFrame:
-    """``df`` written to the checkpoint folder of the session (one of our own only where none is set)."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        base = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(base or tempfile.mkdtemp(prefix="rangesieve-"))
-    return df.checkpoint()
+    """``df`` written as Parquet to the shared folder and read back: one computation, column by column."""
+    path = f"{folder(df.sparkSession)}/settled-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

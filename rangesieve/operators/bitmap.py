@@ -12,30 +12,33 @@ from pyspark.sql.window import Window
 
 from ..functions.columns import div, ef_bits, project
 from ..schema import BETA
+from .axis import Axis, asof, axis, enough
 
+LINE = ["beg", "end", "alpha", "offset"]
 
-def positions(cut_keys: DataFrame, segs: DataFrame) -> DataFrame:
-    """shard, pos, cnt: the bits of inner keys; boundaries are recorded, not mapped.
 
-    Segments are far fewer than keys; both sides come in shards, so the join needs no other exchange.
-    """
-    rows = cut_keys.join(segs.select("shard", "seg_id", "beg", "end", "alpha", "offset").where("alpha > 0"), ["shard", "seg_id"])
-    inner = rows.where((F.col("k") > F.col("beg")) & (F.col("k") < F.col("end")))
-    return inner.select("shard", project("k", "beg", "end", "alpha", "offset").alias("pos")).groupBy("shard", "pos").agg(F.count("*").alias("cnt"))
+def positions(keys: Axis, segs: Axis, path: str = "auto") -> Axis:
+    """pos, cnt: the bits of inner keys; boundaries are recorded, not mapped. An axis over pos."""
+    line = [*LINE, *[c for c in ("abeg", "aend") if c in segs.df.columns]]
+    met = asof(keys.df.select("k"), segs, "k", line, "s", path=path).select("k", "s.*")
+    inner = met.where((F.col("alpha") > 0) & (F.col("k") > F.col("beg")) & (F.col("k") < F.col("end")))
+    ends = ("abeg", "aend") if "abeg" in line else ("beg", "end")
+    return axis(inner.select(project("k", *ends, "alpha", "offset").alias("pos")).groupBy("pos").agg(F.count("*").alias("cnt")), "pos", enough(keys.shards, keys.n))
 
 
-def batch(pos: DataFrame, beta: int = BETA) -> DataFrame:
-    """shard, batch_id, first_pos, last_pos, n, pos: runs of ``beta`` set positions."""
+def batch(pos: Axis, beta: int = BETA) -> DataFrame:
+    """shard, batch_id, first_pos, last_pos, n, pos: runs of ``beta`` set positions, counted over all shards."""
     order = Window.partitionBy("shard").orderBy("pos")
-    rows = pos.select("shard", "pos", div(F.row_number().over(order).cast("long") - 1, beta).alias("batch_id"))
-    made = rows.groupBy("shard", "batch_id").agg(F.min("pos").alias("first_pos"), F.max("pos").alias("last_pos"), F.count("*").cast("int").alias("n"), F.sort_array(F.collect_list("pos")).alias("pos"))
-    return made
+    edge = pos.per_shard(base=np.cumsum([0, *pos.counts[:-1]]).tolist())
+    at = F.row_number().over(order).cast("long") - 1
+    rows = pos.df.select("shard", "pos", at.alias("rn")).join(F.broadcast(edge), "shard").select("shard", "pos", div(F.col("rn") + F.col("base"), beta).alias("batch_id"))  # a row for each shard
+    return rows.groupBy("batch_id").agg(F.min("shard").alias("shard"), F.min("pos").alias("first_pos"), F.max("pos").alias("last_pos"), F.count("*").cast("int").alias("n"), F.sort_array(F.collect_list("pos")).alias("pos")).select("shard", "batch_id", "first_pos", "last_pos", "n", "pos")
 
 
 def raw(pos: DataFrame) -> DataFrame:
-    """shard, bucket, bits: the uncompressed bitmap, 4 KB for each bucket."""
+    """bucket, bits: the uncompressed bitmap, 4 KB for each bucket."""
     at = F.col("pos") + 1  # buckets count from one
-    return pos.groupBy("shard", F.bitmap_bucket_number(at).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("bits"))
+    return pos.groupBy(F.bitmap_bucket_number(at).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("bits"))
 
 
 def encode_positions(pos: np.ndarray) -> tuple[int, bytes, bytes]:

@@ -2,78 +2,84 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, replace
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.settle import settle
 from ..schema import HEAD, KCOST
 from . import bitmap, probe, segments
-from .keys import adjacent, gap_histogram
+from .axis import Axis, of_settled
+from .keys import Keys
 
 
 @dataclass(frozen=True)
 class Filter:
-    """A built filter; all tables are lazy until ``save`` or a query."""
+    """A built filter: segments (an axis over beg), positions (an axis over pos), and the live keys it was made of."""
 
-    segments: DataFrame
-    positions: DataFrame
-    cut_keys: DataFrame
+    segments: Axis
+    positions: Axis
+    keys: Axis
     bpk: int
     kcost: int
+    held: dict = field(default_factory=dict, compare=False, repr=False)
 
-    def answer(self, queries: DataFrame, path: str = "shuffle") -> DataFrame:
-        q = probe.prepare(queries)
-        if path == "broadcast":
-            return probe.answer_broadcast(q, self.segments, self.positions)
+    def answer(self, queries: DataFrame, path: str = "auto", strict: bool = True) -> DataFrame:
+        """queries (qid, l, r and whatever comes along) with maybe and reason.
+
+        ``path``: "broadcast", "shuffle", "auto" (by the size of each table), or "batches" over the compressed form.
+        """
+        q = probe.prepare(queries, strict)
         if path == "batches":
-            return probe.answer_batches(q, self.segments, bitmap.batch(self.positions))
-        return probe.answer(q, self.segments, self.positions)
+            if "batches" not in self.held:
+                self.held["batches"] = probe.batch_axis(bitmap.decode_batches(bitmap.encode_batches(bitmap.batch(self.positions))), self.positions.shards)
+            return probe.answer_batches(q, self.segments, self.held["batches"])
+        return probe.answer(q, self.segments, self.positions, path)
 
-    def answer_points(self, points: DataFrame, path: str = "shuffle") -> DataFrame:
+    def answer_points(self, points: DataFrame, path: str = "auto") -> DataFrame:
         """points: qid, k; a point is a range of one key."""
-        return self.answer(points.select("shard", "qid", F.col("k").alias("l"), F.col("k").alias("r")), path)
+        return self.answer(points.select("qid", F.col("k").alias("l"), F.col("k").alias("r")), path)
 
     def space(self) -> DataFrame:
-        """shard, n_keys, seg_bits, bitmap_bits, head_bits, bpk: what the filter takes."""
-        segs = self.segments.groupBy("shard").agg(F.sum("n_keys").alias("n_keys"), (F.count("*") * self.kcost).alias("seg_bits"))
-        batches = bitmap.batch_bits(bitmap.batch(self.positions)).groupBy("shard").agg(F.sum("bits").alias("bitmap_bits"), (F.count("*") * HEAD).alias("head_bits"))
-        rows = segs.join(batches, "shard", "left").fillna(0, ["bitmap_bits", "head_bits"])
-        return rows.withColumn("bpk", (F.col("seg_bits") + F.col("bitmap_bits") + F.col("head_bits")) / F.col("n_keys"))
+        """n_keys, seg_bits, bitmap_bits, head_bits, bpk: what the filter takes."""
+        segs = self.segments.df.agg(F.coalesce(F.sum("n_keys"), F.lit(0)).alias("n_keys"), (F.count("*") * self.kcost).alias("seg_bits"))
+        return with_bitmap(segs, self.positions)
 
     def save(self, path: str) -> Filter:
         """Write the tables as Parquet, a folder for each shard, and return the filter over them."""
-        spark = self.segments.sparkSession
-        out = {}
-        for name in ("segments", "positions", "cut_keys"):
-            df = getattr(self, name)
-            df.write.mode("overwrite").partitionBy("shard").parquet(f"{path}/{name}")
-            out[name] = spark.read.parquet(f"{path}/{name}").select(*df.columns)
-        return replace(self, **out)
+        for name in ("segments", "positions", "keys"):
+            getattr(self, name).df.write.mode("overwrite").partitionBy("shard").parquet(f"{path}/{name}")
+        return load(self.segments.df.sparkSession, path, self.bpk, self.kcost)
+
+
+def load(spark, path: str, bpk: int, kcost: int = KCOST) -> Filter:
+    """A saved filter."""
+    at = lambda name, col: of_settled(spark.read.parquet(f"{path}/{name}"), col)
+    return Filter(at("segments", "beg"), at("positions", "pos"), at("keys", "k"), bpk, kcost)
 
 
-def build(keys: DataFrame, bpk: int, assign: str = "by_length", tau: str | float = "ef", threshold: int | None = None, cuts: int | None = None, kcost: int = KCOST, mass: DataFrame | None = None, queries: DataFrame | None = None) -> Filter:
+def with_bitmap(segs: DataFrame, positions: Axis) -> DataFrame:
+    """One row of n_keys and seg_bits with the bits of the compressed bitmap and of its batches' heads."""
+    batches = bitmap.batch_bits(bitmap.batch(positions)).agg(F.coalesce(F.sum("bits"), F.lit(0)).alias("bitmap_bits"), (F.count("*") * HEAD).alias("head_bits"))
+    rows = segs.crossJoin(F.broadcast(batches))  # one row each
+    return rows.withColumn("bpk", (F.col("seg_bits") + F.col("bitmap_bits") + F.col("head_bits")) / F.greatest(F.col("n_keys"), F.lit(1)))
+
+
+def build(keys: Keys, bpk: int, assign: str = "by_length", tau: str | float = "ef", threshold: int | None = None, cuts: int | None = None, kcost: int = KCOST, mass: DataFrame | None = None, queries: DataFrame | None = None) -> Filter:
     """Cut the widest gaps, share the bits, set those of inner keys.
 
     ``threshold`` or ``cuts`` replace the search; ``queries`` (a sample) with ``assign`` =
     "by_workload" uses its mass in the segments.
     """
     if threshold is not None:
-        choice = segments.fixed(keys, threshold)
+        choice = segments.Choice(threshold, cuts or 0)
     else:
-        hist = gap_histogram(adjacent(keys))
-        choice = segments.fixed_cuts(hist, cuts) if cuts is not None else segments.choose(segments.candidates(hist, keys, bpk, kcost, tau))
-    # A row for each shard, then one for each segment: written once, so that no answer repeats the search.
-    cut_keys = segments.cut(keys, settle(choice))
-    segs = segments.total_universe(segments.build(cut_keys), bpk, kcost, tau)
+        choice = segments.fixed_cuts(keys, cuts) if cuts is not None else segments.choose(segments.candidates(keys, bpk, kcost, tau))
+    segs = segments.build(keys, choice)
+    t = segments.totals(segs.df)
+    u = segments.total_universe(keys, t, bpk, kcost, tau)
     if assign == "by_workload":
-        if mass is None:
-            from ..plans.workload import mass as measure_mass
-
-            mass = measure_mass(queries, segs.withColumn("alpha", F.lit(1)).withColumn("offset", F.lit(0)))
-        segs = segments.by_workload(segs, mass)
+        made = segments.by_workload(segs, u, mass if mass is not None else segments.mass(queries, segs))
     else:
-        segs = segments.ASSIGN[assign](segs)
-    segs = settle(segs)
-    return Filter(segs, bitmap.positions(cut_keys, segs), cut_keys, bpk, kcost)
+        made = segments.ASSIGN[assign](segs, u, t)
+    return Filter(made, bitmap.positions(keys, made), replace(keys), bpk, kcost)

@@ -5,21 +5,23 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .asof import asof
+from .axis import Axis, asof
 
 
-def nonempty(queries: DataFrame, keys: DataFrame) -> DataFrame:
-    """qid, nonempty: is the least key not below l at most r?"""
-    met = asof(queries, keys, ("l", "k"), ["k"], "at", forward=True)
-    return met.select("qid", F.coalesce(F.col("at.k") <= F.col("r"), F.lit(False)).alias("nonempty"))
+def nonempty(queries: DataFrame, keys: Axis, path: str = "auto") -> DataFrame:
+    """queries with nonempty: is the least key not below l at most r?"""
+    met = asof(queries, keys, "l", ["k"], "at", forward=True, path=path)
+    return met.select(*queries.columns, F.coalesce(F.col("at.k") <= F.col("r"), F.lit(False)).alias("nonempty"))
 
 
 def theta(queries: DataFrame, keys: DataFrame) -> DataFrame:
-    """The same by comparing every pair; only for tables of a few thousand rows."""
+    """qid, nonempty by comparing every pair; only for tables of a few thousand rows."""
     hit = queries.join(keys.select("k"), F.col("k").between(F.col("l"), F.col("r")), "left_semi").select("qid", F.lit(True).alias("nonempty"))
     return queries.select("qid").join(hit, "qid", "left").fillna(False, ["nonempty"])
 
 
-def always_maybe(queries: DataFrame) -> DataFrame:
-    """No filter at all."""
-    return queries.select("qid", F.lit(True).alias("maybe"), F.lit("none").alias("reason"))
+class NoFilter:
+    """No filter at all: every range may hold a key."""
+
+    def answer(self, queries: DataFrame) -> DataFrame:
+        return queries.withColumn("maybe", F.lit(True)).withColumn("reason", F.lit("none"))

@@ -2,159 +2,193 @@
 
 Candidate cut sets are nested, so the finest one is built from the keys and all coarser ones
 are merges of its segments: candidates times segments pass through one plan, keys only once.
-For each candidate, segments go over to the prefix side from the sparsest on; running sums
-give the estimate after each step, and a window finds where it first stops falling.
+Each candidate is charged for its segments first; what is left, its *net* budget, is shared by
+both sides in proportion to their keys, and both estimates are taken at it. For each candidate,
+segments go over to the prefix side from the sparsest on; running sums give the estimate after
+each step, and the first step that does not lower it ends the flipping.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from ..baselines.prefix import TrieBloom, trie_bloom
-from ..functions.columns import ef_universe
+from ..functions.columns import div, ef_universe, ef_universe_of
 from ..functions.settle import settle
-from ..schema import KCOST_HYBRID, KMETA
+from ..schema import KCOST, KCOST_HYBRID, KMETA
 from . import bitmap, probe, segments
-from .asof import asof, stack
-from .estimate import at_distance, distance_cdf, prefix_choice
-from .keys import Bounds, adjacent, bounds, gap_histogram
+from .axis import NEVER, Axis, asof, axis, enough, following, running, small
+from .dsf import with_bitmap
+from .estimate import at_distance, prefix_choice
+from .keys import Keys, of_rows
 
-
-def thresholds(hist: DataFrame, n: int, bpk: int, every: bool = False) -> list[int | None]:
-    """Gaps to try: all that the budget can record, or a geometric grid of them, and no cut."""
-    most = max(0, n * bpk // KCOST_HYBRID - 1)
-    rows = hist.where(F.col("cuts") <= most).groupBy("gap").agg(F.min("cuts").alias("cuts"))
-    if every:
-        return [None, *sorted((r.gap for r in rows.collect()), reverse=True)]
-    # the narrowest gap of each power-of-two class of cut counts: at most 64 rows
-    few = rows.groupBy(F.length(F.bin("cuts")).alias("c")).agg(F.min("gap").alias("gap")).collect()
-    return [None, *sorted((r.gap for r in few), reverse=True)]
-
-
-def own_choice(hist: DataFrame, keys: DataFrame, bpk: int) -> DataFrame:
-    """shard, threshold: what the filter without a prefix side chooses, tried beside the grid."""
-    return settle(segments.choose(segments.candidates(hist, keys, bpk)).select("shard", "threshold"))
+CLASSES = 64  # candidate cut sets at the most, one for each power of two of cuts
 
 
-def candidates(keys: DataFrame, gaps_: list[int | None], own: DataFrame | None = None) -> DataFrame:
-    """shard, cand, seg_id, beg, end, n_keys of every candidate's segments (cand: its threshold, -1 for none).
-
-    ``own``: a further threshold of each shard (shard, threshold; null for none).
-    """
+def thresholds(keys: Keys, bpk: int, every: bool = False) -> list[int | None]:
+    """Gaps to try: no cut, the main filter's own choice, and the narrowest gap of each power-of-two
+    class of cut counts that the budget can record. ``every``: all gaps, for small key sets."""
+    most = max(0, keys.n * bpk // KCOST_HYBRID - 1)
+    rows = keys.histogram().where(F.col("cuts") <= most)
+    if every:
+        few = rows.select("gap").limit(10_001).collect()
+        if len(few) > 10_000:
+            raise ValueError("too many gaps to try every one of them")
+    else:
+        few = rows.groupBy(F.length(F.bin("cuts")).alias("c")).agg(F.min("gap").alias("gap")).collect()
+    own = segments.choose(segments.candidates(keys, bpk)).threshold
+    real = {r.gap for r in few} | ({own} if own is not None and own > 0 else set())
+    return [None, *sorted(real, reverse=True)]
+
+
+def candidates(keys: Keys, gaps_: list[int | None]) -> DataFrame:
+    """cand, seg, beg, end, n_keys of every candidate's segments (cand: its threshold, -1 for none)."""
     real = [g for g in gaps_ if g is not None]
-    least = keys.select("shard").distinct().withColumn("least", F.lit(min(real) if real else None).cast("long"))
-    least = least.join(own, "shard", "left") if own is not None else least.withColumn("threshold", F.lit(None).cast("long"))
-    finest = segments.build(segments.cut(keys, least.select("shard", F.least("least", "threshold").alias("threshold"))))
-    gap = F.col("beg") - F.lag("end").over(Window.partitionBy("shard").orderBy("beg"))
-    grid = F.array(*[F.lit(-1 if g is None else g).cast("long") for g in gaps_])
-    tries = F.when(F.col("threshold").isNull(), grid).otherwise(F.array_union(grid, F.array("threshold")))
-    tagged = finest.select("shard", "beg", "end", "n_keys", gap.alias("gap")).join(F.broadcast(least.select("shard", "threshold")), "shard")  # a row for each shard
-    tagged = tagged.select("shard", "beg", "end", "n_keys", "gap", F.explode(tries).alias("cand"))
-    order = Window.partitionBy("shard", "cand").orderBy("beg")
-    ids = tagged.withColumn("seg_id", F.sum(F.when((F.col("cand") >= 0) & (F.col("gap") >= F.col("cand")), 1).otherwise(0)).over(order))
-    return ids.groupBy("shard", "cand", "seg_id").agg(F.min("beg").alias("beg"), F.max("end").alias("end"), F.sum("n_keys").cast("long").alias("n_keys"))
-
-
-def steps(cands: DataFrame, cdf: DataFrame, bpk: int, prefix_rate: float, form: str = "ratio") -> DataFrame:
-    """shard, cand, rank, est: the overall estimate with the ``rank`` sparsest segments on the prefix side."""
-    every = Window.partitionBy("shard", "cand")
+    most = 1 if not real else 1 + (keys.histogram().where(F.col("gap") >= min(real)).agg(F.max("cuts")).first()[0] or 0)
+    finest = segments.build(keys, segments.Choice(min(real) if real else None, most - 1))
+    finest = settle(finest.df.select("beg", "end", "n_keys", "gap"))
+    tries = F.array(*[F.lit(-1 if g is None else g).cast("long") for g in gaps_])
+    tagged = finest.withColumn("cand", F.explode(tries))
+    cut = F.when((F.col("cand") >= 0) & (F.col("gap") >= F.col("cand")), 1).otherwise(0)
+    ids = running(tagged, "beg", {"seg": cut}, by=("cand",), parts=enough(keys.shards, most * len(gaps_)))
+    return settle(ids.groupBy("cand", "seg").agg(F.min("beg").alias("beg"), F.max("end").alias("end"), F.sum("n_keys").cast("long").alias("n_keys")))
+
+
+def side_rates(cands: DataFrame, keys: Keys, bpk: int, longest: int, sample: DataFrame | None) -> tuple[DataFrame, int]:
+    """The number of segments of all candidates, and a row for each: cand, m, total (length of all segments), net (bits left), t, d, rate_p: the prefix side at each candidate's net budget."""
+    rows = cands.groupBy("cand").agg(F.count("*").alias("m"), F.sum(F.col("end") - F.col("beg")).alias("total")).collect()
+    out = []
+    for r in sorted(rows, key=lambda r: r.cand):
+        net = keys.n * bpk - r.m * KCOST_HYBRID
+        t, d, rate = prefix_choice(keys, net, longest, sample) if net > 0 else (0, 1, 1.0)
+        out.append((r.cand, r.m, r.total, net, t, d, float(rate)))
+    return small(out, "cand long, m long, total long, net long, t int, d int, rate_p double", keys.df), sum(r.m for r in rows)
+
+
+def density(n_keys: str = "n_keys"):
+    """Orders segments from the sparsest on: length for a key."""
+    return (F.col("end") - F.col("beg")).cast("double") / F.col(n_keys)
+
+
+def steps(cands: DataFrame, keys: Keys, bpk: int, longest: int = 32, form: str = "ratio", sample: DataFrame | None = None) -> DataFrame:
+    """A row for each candidate and segment, sparsest first: cand, seg, rank, before and after
+    (the overall estimate without and with the segment on the prefix side), rate_l, and t, d, rate_p."""
+    sides, n = side_rates(cands, keys, bpk, longest, sample)
     length = F.col("end") - F.col("beg")
-    rows = cands.withColumn("len", length)
-    rows = rows.withColumn("n", F.sum("n_keys").over(every)).withColumn("m", F.count("*").over(every)).withColumn("total", F.sum("len").over(every)).withColumn("span", F.max("end").over(every) - F.min("beg").over(every))
-    sparse = Window.partitionBy("shard", "cand").orderBy((F.col("len") / F.col("n_keys")).desc(), "seg_id")
-    rows = rows.withColumn("rank", F.row_number().over(sparse)).withColumn("len_p", F.sum("len").over(sparse)).withColumn("n_p", F.sum("n_keys").over(sparse))
-    after = rows.select("shard", "cand", "rank", "n", "m", "total", "span", "len_p", "n_p")
-    none = after.where("rank = 1").select("shard", "cand", F.lit(0).alias("rank"), "n", "m", "total", "span", F.lit(0).cast("long").alias("len_p"), F.lit(0).cast("long").alias("n_p"))
-    both = stack(after, none)
-    net = F.col("n") * bpk - F.col("m") * KCOST_HYBRID
-    n_l, m_l, len_l = F.col("n") - F.col("n_p"), F.col("m") - F.col("rank"), F.col("total") - F.col("len_p")
-    bits_l = F.floor(net * n_l / F.col("n")).cast("long") - m_l * KMETA
-    inner = F.greatest(n_l - 2 * m_l, F.lit(1))
-    u = F.least(ef_universe(bits_l - segments.heads(inner), inner), len_l)
-    x = F.when(len_l <= 0, 0.0).when(u > 0, len_l / u * (m_l if form == "sum" else 1)).otherwise(len_l.cast("double"))
-    rated = at_distance(both.withColumn("x", F.when(F.col("n") * bpk <= F.col("m") * KCOST_HYBRID, F.col("span").cast("double")).otherwise(x)), cdf, "x", "rate_l")
-    # an exact bitmap (as many bits as the length) has no false positive
-    rate = F.when(F.col("x") <= 1, 0.0).otherwise(F.col("rate_l"))
-    est = (len_l * rate + F.col("len_p") * prefix_rate) / F.greatest(F.col("span"), F.lit(1))
-    return rated.select("shard", "cand", "rank", est.alias("est"), rate.alias("rate_l"))
+    # one order column without ties: sparsest first, then by place
+    rows = cands.withColumn("len", length).withColumn("sparse", F.struct((-density()).alias("a"), F.col("beg").alias("b")))
+    rows = running(rows, "sparse", {"rank": F.lit(1), "len_p": F.col("len"), "n_p": F.col("n_keys")}, by=("cand",), parts=enough(keys.shards, n))
+    rows = rows.join(F.broadcast(sides), "cand")  # a row for each candidate
+
+    def state(rank, len_p, n_p, tag: str, rows: DataFrame) -> DataFrame:
+        n_l, m_l, len_l = F.lit(keys.n) - n_p, F.col("m") - rank, F.col("total") - len_p
+        bits = div(F.col("net").cast("decimal(19,0)") * n_l.cast("decimal(19,0)"), F.lit(max(1, keys.n)).cast("decimal(19,0)")).cast("long") - m_l * KMETA
+        inner = F.greatest(n_l - 2 * m_l, F.lit(0))
+        u = F.least(ef_universe(bits - segments.heads(inner), inner), len_l)
+        x = F.when((len_l <= 0) | (inner == 0), 0.0).when(u > 0, len_l / u * (m_l if form == "sum" else 1)).otherwise(F.lit(float(max(keys.span, 1))))
+        rated = at_distance(rows, keys, x, f"__r{tag}")
+        # an exact bitmap (as many bits as the length) has no false positive
+        rate = F.when(x <= 1, 0.0).otherwise(F.col(f"__r{tag}"))
+        est = F.when(F.col("net") <= 0, 1.0).otherwise((len_l * rate + len_p * F.col("rate_p")) / float(max(keys.span, 1)))
+        return rated.withColumn(tag, est).withColumn(f"rate_{tag}", rate).drop(f"__r{tag}")
+
+    rows = state(F.col("rank"), F.col("len_p"), F.col("n_p"), "after", rows)
+    rows = state(F.col("rank") - 1, F.col("len_p") - F.col("len"), F.col("n_p") - F.col("n_keys"), "before", rows)
+    return rows.select("cand", "seg", "rank", "before", "after", "rate_before", "rate_after", "t", "d", "rate_p")
 
 
 def stop(rows: DataFrame, greedy: bool = True) -> DataFrame:
-    """shard, cand, rank, est: where each candidate's flipping ends.
+    """cand, flips, est, rate_l, t, d, rate_p: where each candidate's flipping ends.
 
     Greedy: before the first step that does not lower the estimate; else the best step of all.
     """
-    order = Window.partitionBy("shard", "cand").orderBy("rank")
+    last = F.struct(F.col("rank").alias("flips"), F.col("after").alias("est"), F.col("rate_after").alias("rate_l"))
+    halt = F.struct((F.col("rank") - 1).alias("flips"), F.col("before").alias("est"), F.col("rate_before").alias("rate_l"))
+    side = [F.first(c).alias(c) for c in ("t", "d", "rate_p")]
     if greedy:
-        worse = F.coalesce(F.col("est") >= F.lag("est").over(order), F.lit(False)).cast("int")
-        rows = rows.withColumn("worse", worse).withColumn("stopped", F.sum("worse").over(order)).where("stopped = 0")
-    return rows.groupBy("shard", "cand").agg(F.min_by(F.struct("rank", "est", "rate_l"), F.struct("est", "rank")).alias("s")).select("shard", "cand", "s.*")
+        end = F.coalesce(F.min_by(F.when(F.col("after") >= F.col("before"), halt), F.when(F.col("after") >= F.col("before"), F.col("rank"))), F.max_by(last, "rank"))
+    else:
+        at = F.least(F.struct(F.col("before").alias("e"), (F.col("rank") - 1).alias("r"), F.col("rate_before").alias("l")), F.struct(F.col("after").alias("e"), F.col("rank").alias("r"), F.col("rate_after").alias("l")))
+        best = F.min(at)
+        end = F.struct(best["r"].alias("flips"), best["e"].alias("est"), best["l"].alias("rate_l"))
+    return rows.groupBy("cand").agg(end.alias("s"), *side).select("cand", "s.*", "t", "d", "rate_p")
 
 
 @dataclass(frozen=True)
 class Hybrid:
-    segments: DataFrame
-    positions: DataFrame
+    """segments: an axis over beg with ``prefix`` (1 or 0) for the side that holds each."""
+
+    segments: Axis
+    positions: Axis
+    keys: Axis
     prefix: TrieBloom | None
-    choice: DataFrame
-    b: Bounds
+    choice: dict
+    bpk: int
+    held: dict = field(default_factory=dict, compare=False, repr=False)
 
-    def answer(self, queries: DataFrame) -> DataFrame:
+    def answer(self, queries: DataFrame, path: str = "auto") -> DataFrame:
         """Early exits first; then each open range goes to the encoding of its segment."""
         q = probe.prepare(queries)
-        seen = self.segments.withColumn("alpha", F.when(F.col("kind") == "prefix", 1).otherwise(F.col("alpha")).cast("long"))
-        located = probe.locate(q, seen)
-        out = probe._decided(located)
-        open_ = located.where("reason = 'open'")
-        learned = probe.test_rows(probe.project_ends(open_.where("kind = 'learned'")), self.positions)
-        out = out.unionByName(learned)
-        rest = open_.where("kind = 'prefix'").select("shard", "qid", "l", "r")
+        located = probe.project_ends(probe.locate(q, self.segments, path))
+        met = asof(located, self.positions, F.coalesce("pos_l", F.lit(NEVER)), ["pos"], "at", forward=True, path=path)
+        asked = (F.col("reason") == "open") & (F.col("prefix") == 1)
+        found = F.when(F.coalesce(F.col("at.pos") <= F.col("pos_r"), F.lit(False)), "bit").otherwise("clear")
+        reason = F.when(asked, F.lit("prefix")).when(F.col("reason") == "open", found).otherwise(F.col("reason"))
+        out = met.withColumn("reason", reason).select(*queries.columns, "reason")
         if self.prefix is None:
-            return out.unionByName(rest.select("qid", F.lit(True).alias("maybe"), F.lit("full").alias("reason")))
-        return out.unionByName(self.prefix.answer(rest))
-
-
-def build(keys: DataFrame, bpk: int, longest: int = 32, every: bool = False, greedy: bool = True, form: str = "ratio", sample: DataFrame | None = None) -> Hybrid:
-    b = bounds(keys)
-    hist = gap_histogram(adjacent(keys))
-    t, d, rate = prefix_choice(keys, b, bpk, longest, sample)
-    cands = candidates(keys, thresholds(hist, b.n, bpk, every), own_choice(hist, keys, bpk))
-    ends = stop(steps(cands, distance_cdf(hist), bpk, rate, form), greedy)
-    best = ends.groupBy("shard").agg(F.min_by(F.struct("cand", "rank", "est", "rate_l"), F.struct("est", "cand")).alias("c")).select("shard", "c.*")
-    best = settle(best)
-    picked = cands.join(F.broadcast(best.select("shard", "cand", F.col("rank").alias("flips"))), ["shard", "cand"])  # a row for each shard
-    sparse = Window.partitionBy("shard").orderBy(((F.col("end") - F.col("beg")) / F.col("n_keys")).desc(), "seg_id")
-    kind = F.when(F.row_number().over(sparse) <= F.col("flips"), "prefix").otherwise("learned")
-    segs = picked.select("shard", "seg_id", "beg", "end", "n_keys", F.greatest(F.col("n_keys") - 2, F.lit(0)).alias("n_inner"), kind.alias("kind"))
-    every = Window.partitionBy("shard")
-    n, m = F.sum("n_keys").over(every), F.count("*").over(every)
-    learned = F.col("kind") == "learned"
-    n_l = F.sum(F.when(learned, F.col("n_keys")).otherwise(0)).over(every)
-    inner = F.sum(F.when(learned, F.col("n_inner")).otherwise(0)).over(every)
-    m_l = F.sum(F.when(learned, 1).otherwise(0)).over(every)
-    span_l = F.sum(F.when(learned, F.col("end") - F.col("beg")).otherwise(0)).over(every)
-    bits_l = F.floor((n * bpk - m * KCOST_HYBRID) * n_l / n).cast("long") - m_l * KMETA - segments.heads(inner)
-    segs = segs.withColumn("universe", F.least(ef_universe(bits_l, inner), span_l))
-    typed = segments.by_length(segs.withColumn("n_inner", F.when(learned, F.col("n_inner")).otherwise(0))).select("shard", "seg_id", "alpha", "offset")
-    segs = settle(segs.drop("universe").join(typed, ["shard", "seg_id"]))
-    held = asof(keys, segs, ("k", "beg"), ["seg_id", "kind"], "s").select("shard", "k", F.col("s.seg_id").alias("seg_id"), F.col("s.kind").alias("kind"))
-    pos = bitmap.positions(held.where("kind = 'learned'").drop("kind"), segs)
-    few = held.where("kind = 'prefix'").select("shard", "k")
-    n_p = few.count()
-    prefix = trie_bloom(few, Bounds(n_p, b.low, b.high), max(1, bpk), t, d) if n_p else None
-    return Hybrid(segs, pos, prefix, best.withColumn("t", F.lit(t)).withColumn("d", F.lit(d)).withColumn("rate_p", F.lit(rate)), b)
-
-
-def robustness(keys: DataFrame, bpk: int, longest: int = 32) -> DataFrame:
-    """shard, hybrid, learned, prefix: the estimate of the choice and of each encoding alone."""
-    b = bounds(keys)
-    hist = gap_histogram(adjacent(keys))
-    _, _, rate = prefix_choice(keys, b, bpk, longest)
-    rows = steps(candidates(keys, thresholds(hist, b.n, bpk), own_choice(hist, keys, bpk)), distance_cdf(hist), bpk, rate)
-    ends = stop(rows, greedy=False).groupBy("shard").agg(F.min("est").alias("hybrid"))
-    alone = rows.groupBy("shard").agg(F.min(F.when(F.col("rank") == 0, F.col("est"))).alias("learned"))
-    return ends.join(alone, "shard").withColumn("prefix", F.lit(rate))
+            return out.withColumn("maybe", probe.decided(F.col("reason"))).select(*queries.columns, "maybe", "reason")
+        side = self.prefix.answer(out.where("reason = 'prefix'").drop("reason"))
+        rest = out.where("reason <> 'prefix' or reason is null").withColumn("maybe", probe.decided(F.col("reason")))
+        return rest.select(*queries.columns, "maybe", "reason").unionByName(side.select(*queries.columns, "maybe", "reason"))
+
+    def space(self) -> DataFrame:
+        """n_keys, seg_bits (boundaries and type of all, scale of learned ones), bitmap_bits, head_bits, prefix_bits, bpk of them all."""
+        cost = F.lit(KCOST_HYBRID) + F.when(F.col("prefix") == 0, KMETA).otherwise(0)
+        segs = self.segments.df.agg(F.sum("n_keys").alias("n_keys"), F.sum(cost).alias("seg_bits"))
+        rows = with_bitmap(segs, self.positions).withColumn("prefix_bits", F.lit(self.prefix.space() if self.prefix else 0).cast("long"))
+        return rows.withColumn("bpk", F.col("bpk") + F.col("prefix_bits") / F.col("n_keys"))
+
+
+def build(keys: Keys, bpk: int, longest: int = 32, every: bool = False, greedy: bool = True, form: str = "ratio", sample: DataFrame | None = None) -> Hybrid:
+    cands = candidates(keys, thresholds(keys, bpk, every))
+    rows = settle(steps(cands, keys, bpk, longest, form, sample))
+    best = stop(rows, greedy).orderBy("est", "cand").first()  # a row for each candidate
+    rank = rows.where(F.col("cand") == best.cand).select("seg", "rank")
+    picked = cands.where(F.col("cand") == best.cand).join(rank, "seg")
+    is_prefix = (F.col("rank") <= best.flips).cast("int")
+    inner = F.greatest(F.col("n_keys") - 2, F.lit(0)).cast("long")
+    cols = [F.col("seg").cast("long").alias("seg_id"), "beg", "end", "n_keys", inner.alias("n_inner"), is_prefix.alias("prefix")]
+    segs = axis(picked.select(*cols), "beg", enough(keys.shards, picked.count()))
+    rows = following(segs, ["beg"]).withColumn("nxt", F.coalesce("next_beg", F.lit(NEVER))).drop("next_beg")
+    learned, length = F.col("prefix") == 0, F.col("end") - F.col("beg")
+    used = learned & (F.col("n_inner") > 0)
+    mine = lambda v, of=learned: F.coalesce(F.sum(F.when(of, v)), F.lit(0))
+    t = rows.agg(F.count("*").alias("all"), mine(F.lit(1)).alias("m"), mine(F.col("n_keys")).alias("n"), mine(F.col("n_inner")).alias("inner"), mine(length).alias("length"), mine(length, used).alias("used")).first()
+    net = keys.n * bpk - t["all"] * KCOST_HYBRID
+    bits_l = max(0, net) * t["n"] // max(1, keys.n) - t["m"] * KMETA - segments.heads(t["inner"])
+    u = min(ef_universe_of(bits_l, t["inner"]), t["length"])
+    # the prefix side takes part in the running offsets with no bits at all
+    wide = div(F.lit(u).cast("decimal(19,0)") * length.cast("decimal(19,0)"), F.lit(max(t["used"], 1)).cast("decimal(19,0)"))
+    segs = segments.with_offsets(replace(segs, df=rows, held={}), u, F.when(used, wide).otherwise(0), used)
+    pos = bitmap.positions(keys, segs)
+    side = asof(keys.df.select("k"), segs, "k", ["prefix"], "s").where("s.prefix = 1").select("k")
+    prefix = None
+    if best.flips:
+        few = of_rows(side, keys.shards)
+        prefix = trie_bloom(few, max(0, net) * few.n // max(1, keys.n), best.t, best.d, domain=(keys.low, keys.width))
+    return Hybrid(segs, pos, keys, prefix, best.asDict(), bpk)
+
+
+def robustness(keys: Keys, bpk: int, longest: int = 32) -> DataFrame:
+    """hybrid, learned, prefix: the estimate of the choice, and the least of each encoding alone over all candidates."""
+    rows = settle(steps(candidates(keys, thresholds(keys, bpk)), keys, bpk, longest))
+    last = rows.groupBy("cand").agg(F.max_by("after", "rank").alias("prefix"), F.min_by("before", "rank").alias("learned"))
+    ends = stop(rows, greedy=False).agg(F.min("est").alias("hybrid"))
+    alone = last.agg(F.min("learned").alias("learned"), F.min("prefix").alias("prefix"))
+    return ends.crossJoin(F.broadcast(alone)).select("hybrid", "learned", "prefix")  # one row each
+
+
+assert KCOST == KCOST_HYBRID + KMETA - 1

@@ -2,15 +2,12 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.columns import project
-from .asof import asof
+from .axis import NEVER, Axis, asof, axis
 
 SEGMENT = ["seg_id", "beg", "end", "n_inner", "alpha", "offset", "nxt"]
 
@@ -24,107 +21,86 @@ def prepare(queries: DataFrame, strict: bool = True) -> DataFrame:
     return queries.withColumn("l", F.when(~bad, F.col("l"))).withColumn("r", F.when(~bad, F.col("r")))
 
 
-def locate(queries: DataFrame, segs: DataFrame) -> DataFrame:
+def locate(queries: DataFrame, segs: Axis, path: str = "auto") -> DataFrame:
     """queries with their segment and ``reason``: outside, gap, boundary (a key is in), or open.
 
     A range that touches a boundary holds a key; one strictly inside a segment is open, unless
-    the segment holds nothing else (``bare``).
+    the segment holds nothing else (``bare``) or has no bits (``full``).
     """
-    from pyspark.sql.window import Window
-
-    nxt = F.lead("beg").over(Window.partitionBy("shard").orderBy("beg"))
-    more = [c for c in ("kind", "abeg", "aend") if c in segs.columns]
-    rows = segs.select("shard", "seg_id", "beg", "end", "n_inner", "alpha", "offset", *more, nxt.alias("nxt"))
-    first = segs.groupBy("shard").agg(F.min("beg").alias("lowest"))
-    take = [*SEGMENT, *more]
-    met = asof(queries, rows, ("l", "beg"), take, "s").join(F.broadcast(first), "shard", "left")  # a row for each shard
-    s = F.col("s")
+    take = [*SEGMENT, *[c for c in ("prefix", "abeg", "aend") if c in segs.df.columns]]
+    met = asof(queries, segs, F.coalesce("l", F.lit(0)), take, "s", path=path)
+    s, lone = F.col("s"), F.lit(segs.low if segs.ids else NEVER)
     reason = (
         F.when(F.col("l").isNull(), F.lit(None))
-        .when(F.col("lowest").isNull(), "outside")
-        .when(s.isNull(), F.when(F.col("r") < F.col("lowest"), "outside").otherwise("boundary"))
-        .when((F.col("l") > s["end"]) & s["nxt"].isNull(), "outside")
+        .when(s["beg"].isNull(), F.when(F.col("r") < lone, "outside").otherwise("boundary"))
+        .when((F.col("l") > s["end"]) & (s["nxt"] == NEVER), "outside")
         .when((F.col("l") > s["end"]) & (F.col("r") < s["nxt"]), "gap")
         .when(~((F.col("l") > s["beg"]) & (F.col("r") < s["end"])), "boundary")
         .when(s["n_inner"] == 0, "bare")
+        .when(s["prefix"] == 1 if "prefix" in take else F.lit(False), "open")
         .when(s["alpha"] == 0, "full")
         .otherwise("open")
     )
-    return met.withColumn("reason", reason).select(*queries.columns, "reason", *[F.col("s")[c].alias(c) for c in take if c != "nxt"])
-
-
-def _decided(rows: DataFrame) -> DataFrame:
-    return rows.where("reason <> 'open' or reason is null").select("qid", F.when(F.col("reason").isNull(), F.lit(None)).otherwise(F.col("reason").isin("boundary", "full")).alias("maybe"), "reason")
+    return met.select(*queries.columns, reason.alias("reason"), *[s[c].alias(c) for c in take if c != "nxt"])
 
 
 def project_ends(located: DataFrame) -> DataFrame:
-    """Open ranges with the bits of both ends; lines go through anchors where boundaries have moved."""
+    """pos_l and pos_r of open ranges, else null; lines go through anchors where boundaries have moved."""
     line = ("abeg", "aend") if "abeg" in located.columns else ("beg", "end")
-    ends = [project(c, *line, "alpha", "offset").alias(f"pos_{c}") for c in ("l", "r")]
-    return located.where("reason = 'open'").select("shard", "qid", *ends)
+    open_ = (F.col("reason") == "open") & (F.col("alpha") > 0)
+    ends = [F.when(open_, project(c, *line, "alpha", "offset")).alias(f"pos_{c}") for c in ("l", "r")]
+    return located.select("*", *ends)
+
 
+def decided(reason) -> F.Column:
+    return F.when(reason.isNull(), F.lit(None)).otherwise(reason.isin("boundary", "full", "bit", "batch"))
+
+
+def answer(queries: DataFrame, segs: Axis, pos: Axis, path: str = "auto") -> DataFrame:
+    """queries with maybe and reason: two look-ups, of the segment and of the least set bit not below pos_l.
+
+    Whatever comes with the queries stays with them, so truth and answers need no join.
+    """
+    ends = project_ends(locate(queries, segs, path))
+    met = asof(ends, pos, F.coalesce("pos_l", F.lit(NEVER)), ["pos"], "at", forward=True, path=path)
+    found = F.when(F.coalesce(F.col("at.pos") <= F.col("pos_r"), F.lit(False)), "bit").otherwise("clear")
+    reason = F.when(F.col("reason") == "open", found).otherwise(F.col("reason"))
+    return met.withColumn("reason", reason).select(*queries.columns, decided(F.col("reason")).alias("maybe"), "reason")
 
-def test_rows(ends: DataFrame, pos: DataFrame) -> DataFrame:
-    """Is there a set position in [pos_l, pos_r]? Looks up the least one not below pos_l."""
-    met = asof(ends, pos, ("pos_l", "pos"), ["pos"], "at", forward=True)
-    hit = F.coalesce(F.col("at.pos") <= F.col("pos_r"), F.lit(False))
-    return met.select("qid", hit.alias("maybe"), F.when(hit, "bit").otherwise("clear").alias("reason"))
 
+def batch_axis(batches: DataFrame, shards: int) -> Axis:
+    """Batches with the first position of the next one, an axis over their first positions."""
+    from .axis import following
 
-def answer(queries: DataFrame, segs: DataFrame, pos: DataFrame) -> DataFrame:
-    """qid, maybe, reason by DataFrame functions only; three exchanges, none of the open kind."""
-    located = locate(queries, segs)
-    return _decided(located).unionByName(test_rows(project_ends(located), pos))
+    a = axis(batches.select("first_pos", "last_pos", "pos"), "first_pos", shards)
+    rows = following(a, ["first_pos"]).withColumnRenamed("next_first_pos", "nxt")
+    return Axis(rows, a.col, a.ids, a.lows, a.highs, a.counts)
 
 
-def answer_batches(queries: DataFrame, segs: DataFrame, batches: DataFrame) -> DataFrame:
+def answer_batches(queries: DataFrame, segs: Axis, batches: Axis) -> DataFrame:
     """The same over batches: a range over several batches is positive at once, else one batch decides."""
-    from pyspark.sql.window import Window
-
-    located = locate(queries, segs)
-    ends = project_ends(located)
-    nxt = F.lead("first_pos").over(Window.partitionBy("shard").orderBy("first_pos"))
-    rows = batches.select("shard", "first_pos", "last_pos", "pos", nxt.alias("nxt"))
-    least = batches.groupBy("shard").agg(F.min("first_pos").alias("front"))
-    met = asof(ends, rows, ("pos_l", "first_pos"), ["first_pos", "last_pos", "pos", "nxt"], "b").join(F.broadcast(least), "shard", "left")
+    ends = project_ends(locate(queries, segs, "shuffle"))
+    met = asof(ends, batches, F.coalesce("pos_l", F.lit(NEVER)), ["first_pos", "last_pos", "pos", "nxt"], "b", path="shuffle")
     b = F.col("b")
-    later = F.when(b.isNull(), F.col("front")).otherwise(b["nxt"]) <= F.col("pos_r")
+    later = F.when(b["first_pos"].isNull(), F.lit(batches.low if batches.ids else NEVER)).otherwise(b["nxt"]) <= F.col("pos_r")
     within = F.exists(b["pos"], lambda p: (p >= F.col("pos_l")) & (p <= F.col("pos_r")))
-    hit = F.coalesce(later, F.lit(False)) | F.coalesce(within, F.lit(False))
-    reason = F.when(F.coalesce(later, F.lit(False)), "batch").when(hit, "bit").otherwise("clear")
-    return _decided(located).unionByName(met.select("qid", hit.alias("maybe"), reason.alias("reason")))
+    found = F.when(F.coalesce(later, F.lit(False)), "batch").when(F.coalesce(within, F.lit(False)), "bit").otherwise("clear")
+    reason = F.when(F.col("reason") == "open", found).otherwise(F.col("reason"))
+    return met.withColumn("reason", reason).select(*queries.columns, decided(F.col("reason")).alias("maybe"), "reason")
 
 
-def answer_broadcast(queries: DataFrame, segs: DataFrame, pos: DataFrame, most_mb: int = 256) -> DataFrame:
-    """The same without an exchange of queries: both arrays go to every task, behind a check of their size.
+def decide(segs: dict[str, np.ndarray], pos: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Answers of a whole filter in memory by binary search: two positions a query, whatever its length.
 
-    For one shard's filter, or filters of a few; beyond ``most_mb`` it raises, and :func:`answer` is the way.
+    ``segs``: beg, end, n_inner, alpha, offset in order of beg, and abeg, aend where boundaries have moved.
     """
-    size = segs.count() * 48 + pos.count() * 8
-    if size > most_mb * 2**20:
-        raise ValueError(f"{size >> 20} MB of filter are too much to broadcast")
-    s = segs.select("shard", "beg", "end", "n_inner", "alpha", "offset").toPandas().sort_values(["shard", "beg"])
-    p = pos.select("shard", "pos").toPandas().sort_values(["shard", "pos"])
-    arrays = {int(k): tuple(g[c].to_numpy(np.int64) for c in ("beg", "end", "n_inner", "alpha", "offset")) for k, g in s.groupby("shard")}
-    bits = {int(k): g["pos"].to_numpy(np.int64) for k, g in p.groupby("shard")}
-    sent = queries.sparkSession.sparkContext.broadcast((arrays, bits))
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            for shard, g in f.groupby("shard"):
-                maybe, reason = decide(*sent.value[0].get(shard, (np.zeros(0, np.int64),) * 5), sent.value[1].get(shard, np.zeros(0, np.int64)), g["l"].to_numpy(np.int64), g["r"].to_numpy(np.int64))
-                yield pd.DataFrame({"qid": g["qid"], "maybe": maybe, "reason": reason})
-
-    return queries.select("shard", "qid", "l", "r").mapInPandas(run, "qid bigint, maybe boolean, reason string")
-
-
-def decide(beg, end, n_inner, alpha, offset, pos, lo, hi) -> tuple[np.ndarray, np.ndarray]:
-    """One shard's answers by binary search: two positions a query, whatever its length."""
+    beg, end, n_inner, alpha, offset = (segs[c] for c in ("beg", "end", "n_inner", "alpha", "offset"))
+    abeg, aend = segs.get("abeg", beg), segs.get("aend", end)
     if not len(beg):
         return np.zeros(len(lo), bool), np.full(len(lo), "outside", object)
     i = np.searchsorted(beg, lo, "right") - 1
     j = np.maximum(i, 0)
-    nxt = np.append(beg[1:], np.iinfo(np.int64).max)[j]
+    nxt = np.append(beg[1:], NEVER)[j]
     last = j == len(beg) - 1
     before, past = i < 0, (i >= 0) & (lo > end[j])
     inside = (i >= 0) & (lo > beg[j]) & (hi < end[j])
@@ -137,15 +113,15 @@ def decide(beg, end, n_inner, alpha, offset, pos, lo, hi) -> tuple[np.ndarray, n
         k = j[open_]
 
         def at(u: np.ndarray) -> np.ndarray:
-            step, span, a = u - beg[k], end[k] - beg[k], alpha[k]
-            fast = a <= ((1 << 62) - 1) // np.maximum(span, 1)
+            step, span, a = u - abeg[k], np.maximum(aend[k] - abeg[k], 1), alpha[k]
+            fast = (np.abs(step) <= span) & (a <= ((1 << 62) - 1) // span)
             out = np.where(fast, a * np.where(fast, step, 0) // span, 0)
             for x in np.flatnonzero(~fast):
-                out[x] = int(a[x]) * int(step[x]) // int(span[x])
+                out[x] = min(max(int(a[x]) * int(step[x]) // int(span[x]), -1), int(a[x]))
             return offset[k] + np.clip(out, 0, a - 1)
 
         left, right = at(lo[open_]), at(hi[open_])
         first = np.searchsorted(pos, left)
-        hit = (first < len(pos)) & (np.append(pos, np.iinfo(np.int64).max)[first] <= right)
+        hit = (first < len(pos)) & (np.append(pos, NEVER)[first] <= right)
         maybe[open_], reason[open_] = hit, np.where(hit, "bit", "clear")
     return maybe, reason

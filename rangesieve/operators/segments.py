@@ -2,140 +2,174 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from dataclasses import dataclass
 from itertools import combinations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from ..functions.columns import div, ef_universe
+from ..functions.columns import div, ef_universe, ef_universe_of
 from ..schema import BETA, HEAD, KCOST
-from .asof import stack
-from .keys import Bounds, by_key
+from .axis import NEVER, Axis, axis, enough, following, running, small
+from .keys import Keys
 
-
-
-
-def heads(n: Column) -> Column:
+def heads(n: Column | int) -> Column | int:
     """Bits for the first positions of batches."""
-    return div(n + (BETA - 1), BETA) * HEAD
+    return -(-n // BETA) * HEAD if isinstance(n, int) else div(n + (BETA - 1), BETA) * HEAD
 
 
-def universe(n_keys: Column, segments: Column, n_inner: Column, span: Column, bpk: int, kcost: int, tau: str | float) -> Column:
+def universe(n: int, segments: Column, n_inner: Column, span: Column, bpk: int, kcost: int, tau: str | float) -> Column:
     """Bits that the uncompressed bitmap may have within the budget: at most the span."""
-    left = n_keys * bpk - segments * kcost - heads(n_inner)
+    left = F.lit(n * bpk).cast("long") - segments * kcost - heads(n_inner)
     if tau == "ef":
         return F.least(ef_universe(left, n_inner), span)
     return F.least(F.greatest((left / F.lit(float(tau))).cast("long"), F.lit(0)), span)
 
 
-def candidates(hist: DataFrame, keys: DataFrame, bpk: int, kcost: int = KCOST, tau: str | float = "ef") -> DataFrame:
-    """shard, cuts, threshold, cost, and the universe left, for no cut and for each tie group of gaps.
+def candidates(keys: Keys, bpk: int, kcost: int = KCOST, tau: str | float = "ef") -> DataFrame:
+    """cuts, threshold, cost, universe and length left, for no cut and for each tie group of gaps.
 
     The cost is the squared length of what is not cut over the universe; every candidate is
     charged for exactly the segments that it makes. Infeasible ones have no cost.
     """
-    size = keys.groupBy("shard").agg(F.count("*").alias("n"), (F.max("k") - F.min("k")).alias("span"))
-    rows = hist.select("shard", "cuts", F.col("gap").alias("threshold"), "cut_len")
-    none = size.select("shard", F.lit(0).cast("long").alias("cuts"), F.lit(None).cast("long").alias("threshold"), F.lit(0).cast("long").alias("cut_len"))
-    both = stack(rows, none).join(F.broadcast(size), "shard")  # a row for each shard
-    length = F.col("span") - F.col("cut_len")
-    n_inner = F.greatest(F.col("n") - 2 * (F.col("cuts") + 1), F.lit(0))
-    u = universe(F.col("n"), F.col("cuts") + 1, n_inner, length, bpk, kcost, tau)
-    fits = F.col("n") * bpk >= (F.col("cuts") + 1) * kcost
+    rows = keys.histogram().select("cuts", F.col("gap").alias("threshold"), "cut_len")
+    both = rows.unionByName(small([(0, None, 0)], "cuts long, threshold long, cut_len long", keys.df))
+    length = F.lit(keys.span).cast("long") - F.col("cut_len")
+    n_inner = F.greatest(F.lit(keys.n).cast("long") - 2 * (F.col("cuts") + 1), F.lit(0))
+    u = universe(keys.n, F.col("cuts") + 1, n_inner, length, bpk, kcost, tau)
+    fits = F.lit(keys.n * bpk).cast("long") >= (F.col("cuts") + 1) * kcost
     cost = F.when(fits & (length == 0), 0.0).when(u > 0, length.cast("double") * length.cast("double") / u.cast("double"))
-    return both.select("shard", "cuts", "threshold", cost.alias("cost"), u.alias("universe"), length.alias("length"))
+    return both.select("cuts", "threshold", cost.alias("cost"), u.alias("universe"), length.alias("length"))
+
 
+@dataclass(frozen=True)
+class Choice:
+    """What the driver keeps of a search: cut every gap of at least ``threshold`` (None: no cut)."""
 
-def choose(cands: DataFrame) -> DataFrame:
-    """shard, cuts, threshold of the least cost, ties to fewer cuts; no cut if none is feasible."""
+    threshold: int | None = None
+    cuts: int = 0
+    cost: float | None = None
+
+
+def choose(cands: DataFrame) -> Choice:
+    """The least cost, ties to fewer cuts; no cut if none is feasible. One row reaches the driver."""
     rank = F.struct(F.col("cost").isNull().alias("bad"), "cost", "cuts")
-    return cands.groupBy("shard").agg(F.min_by(F.struct("cuts", "threshold", "cost"), rank).alias("c")).select("shard", "c.*")
+    r = cands.agg(F.min_by(F.struct("cuts", "threshold", "cost"), rank).alias("c")).first().c
+    return Choice(r.threshold, r.cuts, r.cost)
 
 
-def fixed(keys: DataFrame, threshold: int) -> DataFrame:
-    """The choice of one threshold for all shards, for comparisons."""
-    return keys.select("shard").distinct().select("shard", F.lit(threshold).cast("long").alias("threshold"))
+def fixed_cuts(keys: Keys, m: int) -> Choice:
+    """The widest gaps, at most m of them; whole tie groups."""
+    r = keys.histogram().where(F.col("cuts") <= m).agg(F.min("gap").alias("t"), F.max("cuts").alias("c")).first()
+    return Choice(r.t, r.c or 0)
 
 
-def fixed_cuts(hist: DataFrame, m: int) -> DataFrame:
-    """The choice of the widest gaps, at most m of them; whole tie groups."""
-    return hist.where(F.col("cuts") <= m).groupBy("shard").agg(F.min("gap").alias("threshold"))
+def build(keys: Keys, choice: Choice) -> Axis:
+    """seg_id, beg, end, n_keys, n_inner, gap (before the segment; null for the first), nxt (beg of the next), an axis over beg.
 
+    Only keys at cut gaps are looked at: a filter over the settled keys. Each gives a segment's
+    end and the next one's beginning, and ranks give the numbers of keys.
+    """
+    if not keys.n:
+        empty = small([], "beg long, rank long, gap long", keys.df)
+        return _numbered(axis(empty, "beg", 1), keys)
+    first = small([(keys.low, 0, None)], "beg long, rank long, gap long", keys.df)
+    if choice.threshold is None:
+        return _numbered(axis(first, "beg", 1), keys)
+    gap = F.col("nxt") - F.col("k")
+    starts = keys.rows().where(gap >= choice.threshold).select(F.col("nxt").alias("beg"), (F.col("rank") + 1).alias("rank"), gap.alias("gap"))
+    return _numbered(axis(starts.unionByName(first), "beg", enough(keys.shards, 1 + choice.cuts)), keys)
 
-def cut(keys: DataFrame, choice: DataFrame) -> DataFrame:
-    """shard, k, seg_id: a new segment after each gap at or over the threshold."""
-    gap = F.col("k") - F.lag("k").over(by_key())
-    rows = keys.join(F.broadcast(choice.select("shard", "threshold")), "shard", "left")  # a row for each shard
-    starts = rows.select("shard", "k", F.when(gap >= F.col("threshold"), 1).otherwise(0).alias("new"))
-    return starts.select("shard", "k", F.sum("new").over(by_key()).alias("seg_id"))
 
+def _numbered(starts: Axis, keys: Keys) -> Axis:
+    n = F.coalesce("next_rank", F.lit(keys.n)) - F.col("rank")
+    rows = following(starts, ["beg", "rank", "gap"]).select("shard", "beg", F.coalesce(F.col("next_beg") - F.col("next_gap"), F.lit(keys.high)).cast("long").alias("end"), n.cast("long").alias("n_keys"), "gap", F.coalesce("next_beg", F.lit(NEVER)).alias("nxt"))
+    rows = running(rows, "beg", {"seg_id": F.lit(1)}, parts=starts.shards).withColumn("seg_id", F.col("seg_id").cast("long") - 1)
+    rows = rows.withColumn("n_inner", F.greatest(F.col("n_keys") - 2, F.lit(0)).cast("long"))
+    return Axis(rows, "beg", starts.ids, starts.lows, starts.highs, starts.counts)
 
-def build(cut_keys: DataFrame) -> DataFrame:
-    """shard, seg_id, beg, end, n_keys, n_inner."""
-    ends = cut_keys.groupBy("shard", "seg_id").agg(F.min("k").alias("beg"), F.max("k").alias("end"), F.count("*").alias("n_keys"))
-    return ends.withColumn("n_inner", F.greatest(F.col("n_keys") - 2, F.lit(0)))
 
+@dataclass(frozen=True)
+class Totals:
+    """Sums over all segments, on the driver."""
 
-def total_universe(segs: DataFrame, bpk: int, kcost: int = KCOST, tau: str | float = "ef") -> DataFrame:
-    """segs with ``universe``, the bits that all segments of the shard share."""
-    n, inner, span = (F.sum(c).over(Window.partitionBy("shard")) for c in ("n_keys", "n_inner", F.col("end") - F.col("beg")))
-    return segs.withColumn("universe", universe(n, F.count("*").over(Window.partitionBy("shard")), inner, span, bpk, kcost, tau))
+    m: int
+    n_inner: int
+    length: int
+    used: int  # segments with keys inside
+    used_length: int
 
 
-def _with_offsets(segs: DataFrame, share: Column) -> DataFrame:
-    """alpha from a share of the universe: at least 1 where keys are inside, at most the length."""
+def totals(segs: DataFrame) -> Totals:
     length = F.col("end") - F.col("beg")
-    alpha = F.when((F.col("n_inner") > 0) & (F.col("universe") > 0), F.least(F.greatest(share, F.lit(1)), length)).otherwise(0).cast("long")
-    before = Window.partitionBy("shard").orderBy("seg_id").rowsBetween(Window.unboundedPreceding, -1)
-    return segs.withColumn("alpha", alpha).withColumn("offset", F.coalesce(F.sum("alpha").over(before), F.lit(0)))
+    inside = F.col("n_inner") > 0
+    r = segs.agg(F.count("*"), F.sum("n_inner"), F.sum(length), F.sum(inside.cast("int")), F.sum(F.when(inside, length).otherwise(0))).first()
+    return Totals(*(x or 0 for x in r))
 
 
-def by_length(segs: DataFrame) -> DataFrame:
-    """Bits in proportion to length: the optimum where queries are uniform."""
+def total_universe(keys: Keys, t: Totals, bpk: int, kcost: int = KCOST, tau: str | float = "ef") -> int:
+    """Bits that all segments share; the same arithmetic as :func:`universe`, for one cut set."""
+    left = keys.n * bpk - t.m * kcost - heads(t.n_inner)
+    return min(ef_universe_of(left, t.n_inner) if tau == "ef" else max(int(left / float(tau)), 0), t.length)
+
+
+def with_offsets(segs: Axis, u: int, share: Column, used: Column | None = None) -> Axis:
+    """alpha from a share of the universe: at least 1 where keys are inside, at most the length; offset, the bits of all segments before."""
     length = F.col("end") - F.col("beg")
-    total = F.sum(F.when(F.col("n_inner") > 0, length).otherwise(0)).over(Window.partitionBy("shard"))
-    wide = div(F.col("universe").cast("decimal(19,0)") * length.cast("decimal(19,0)"), F.greatest(total, F.lit(1)).cast("decimal(19,0)"))
-    return _with_offsets(segs, wide)
+    inside = ((F.col("n_inner") > 0) if used is None else used) & F.lit(u > 0)
+    alpha = F.when(inside, F.least(F.greatest(share, F.lit(1)), length)).otherwise(0).cast("long")
+    rows = running(segs.df.withColumn("alpha", alpha), "beg", {"offset": F.col("alpha")}, parts=segs.shards)
+    return axis(rows.withColumn("offset", F.col("offset") - F.col("alpha")).drop("shard"), "beg", segs.shards)
+
+
+def by_length(segs: Axis, u: int, t: Totals) -> Axis:
+    """Bits in proportion to length: the optimum where queries are uniform."""
+    length = (F.col("end") - F.col("beg")).cast("decimal(19,0)")
+    return with_offsets(segs, u, div(F.lit(u).cast("decimal(19,0)") * length, F.lit(max(t.used_length, 1)).cast("decimal(19,0)")))
 
 
-def equal(segs: DataFrame) -> DataFrame:
+def equal(segs: Axis, u: int, t: Totals) -> Axis:
     """The same bits for every segment with keys inside: pruning without sharing."""
-    return _with_offsets(segs, div(F.col("universe"), F.greatest(F.sum(F.when(F.col("n_inner") > 0, 1).otherwise(0)).over(Window.partitionBy("shard")), F.lit(1))))
+    return with_offsets(segs, u, F.lit(u // max(t.used, 1)).cast("long"))
 
 
-def by_workload(segs: DataFrame, mass: DataFrame) -> DataFrame:
-    """Bits in proportion to the root of probability times length; mass: shard, seg_id, p."""
-    rows = segs.join(mass, ["shard", "seg_id"], "left").withColumn("p", F.coalesce("p", F.lit(0.0)))
-    weight = F.when(F.col("n_inner") > 0, F.sqrt(F.col("p") * (F.col("end") - F.col("beg")))).otherwise(0.0)
-    rows = rows.withColumn("weight", weight)
-    # the running order fixes the order of summation, so that results repeat
-    total = F.sum("weight").over(Window.partitionBy("shard").orderBy("seg_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
-    share = F.when(total > 0, F.floor(F.col("universe") * F.col("weight") / total)).otherwise(0)
-    return _with_offsets(rows.withColumn("share", share), F.col("share")).drop("weight", "share")
+def by_workload(segs: Axis, u: int, mass: DataFrame) -> Axis:
+    """Bits in proportion to the root of probability times length; mass: seg_id, n (ranges inside it)."""
+    rows = segs.df.join(mass, "seg_id", "left").withColumn("n", F.coalesce("n", F.lit(0)).cast("long"))
+    weight = F.when(F.col("n_inner") > 0, F.sqrt((F.col("n") * (F.col("end") - F.col("beg"))).cast("double"))).otherwise(0.0)
+    # whole numbers, so that sums do not depend on their order
+    rows = rows.withColumn("weight", F.floor(weight * 1024).cast("long"))
+    total = rows.agg(F.sum("weight")).first()[0] or 0
+    share = div(F.lit(u).cast("decimal(19,0)") * F.col("weight").cast("decimal(19,0)"), F.lit(max(total, 1)).cast("decimal(19,0)"))
+    return with_offsets(Axis(rows, "beg", segs.ids, segs.lows, segs.highs, segs.counts), u, share)
 
 
-ASSIGN = {"by_length": by_length, "equal": equal}
+ASSIGN: dict[str, Callable[[Axis, int, Totals], Axis]] = {"by_length": by_length, "equal": equal}
 
 
-def choose_workload(keys: DataFrame, hist: DataFrame, queries: DataFrame, bpk: int, candidates_: int = 16, kcost: int = KCOST) -> DataFrame:
-    """The cut set among nested candidates with the least (sum of roots of p times length)^2 over
-    the budget left, p being the share of a query sample in each segment."""
+def mass(queries: DataFrame, segs: Axis) -> DataFrame:
+    """seg_id, n: ranges strictly inside each segment."""
     from .probe import locate
 
-    cands = candidates(hist, keys, bpk, kcost).where("cost is not null")
-    order = Window.partitionBy("shard").orderBy("cost", "cuts")
-    few = cands.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= candidates_).select("shard", "cuts", "threshold", "universe").cache()
-    out = None
-    for rank in sorted(r.cuts for r in few.select("cuts").distinct().collect()):
-        choice = few.where(F.col("cuts") == rank)
-        segs = build(cut(keys.join(F.broadcast(choice.select("shard")), "shard", "left_semi"), choice))
-        bare = segs.withColumn("alpha", F.lit(1).cast("long")).withColumn("offset", F.lit(0).cast("long"))
-        at = locate(queries.join(F.broadcast(choice.select("shard")), "shard", "left_semi"), bare).where("reason = 'open'").groupBy("shard", "seg_id").agg(F.count("*").alias("n"))
-        root = segs.join(at, ["shard", "seg_id"]).groupBy("shard").agg(F.sum(F.sqrt(F.col("n") * (F.col("end") - F.col("beg")))).alias("root"))
-        row = choice.join(root, "shard", "left").select("shard", "cuts", "threshold", (F.coalesce("root", F.lit(0.0)) ** 2 / F.col("universe")).alias("cost"))
-        out = row if out is None else out.unionByName(row)
-    return choose(out)
+    bare = segs.df.withColumn("alpha", F.lit(1).cast("long")).withColumn("offset", F.lit(0).cast("long"))
+    inside = locate(queries, Axis(bare, "beg", segs.ids, segs.lows, segs.highs, segs.counts)).where("reason in ('open', 'bare')")
+    return inside.groupBy("seg_id").agg(F.count("*").alias("n"))
+
+
+def choose_workload(keys: Keys, queries: DataFrame, bpk: int, most: int = 16, kcost: int = KCOST) -> Choice:
+    """The cut set with the least (sum of roots of p times length)^2 over the budget left, p being the
+    share of a query sample in each segment, among the ``most`` cut sets that cost least for uniform
+    ranges (the search over all segmentations is exponential; this one is a heuristic)."""
+    few = candidates(keys, bpk, kcost).where("cost is not null").orderBy("cost", "cuts").limit(most).collect()
+    best = Choice()
+    for r in sorted(few, key=lambda r: r.cuts):
+        segs = build(keys, Choice(r.threshold, r.cuts))
+        root = segs.df.join(mass(queries, segs), "seg_id").agg(F.sum(F.floor(F.sqrt((F.col("n") * (F.col("end") - F.col("beg"))).cast("double")) * 1024)).alias("s")).first().s or 0
+        cost = float(root) ** 2 / r.universe if r.universe else 0.0
+        if best.cost is None or cost < best.cost:
+            best = Choice(r.threshold, r.cuts, cost)
+    return best
 
 
 def exhaustive(keys: list[int], m: int, p: str = "length") -> tuple[float, tuple[int, ...]]:
@@ -150,12 +184,7 @@ def exhaustive(keys: list[int], m: int, p: str = "length") -> tuple[float, tuple
 
 
 def lower_bound(segs: DataFrame) -> DataFrame:
-    """shard, objective, bound: weighted mean of length over bits, and its Cauchy-Schwarz bound (uniform queries)."""
+    """objective, bound: weighted mean of length over bits, and its Cauchy-Schwarz bound (uniform queries)."""
     used = segs.where("alpha > 0").withColumn("len", (F.col("end") - F.col("beg")).cast("double"))
-    total = used.groupBy("shard").agg(F.sum("len").alias("span"), F.sum("alpha").alias("bits"))
-    return used.join(F.broadcast(total), "shard").groupBy("shard").agg(F.sum(F.col("len") / F.col("span") * F.col("len") / F.col("alpha")).alias("objective"), F.max(F.col("span") / F.col("bits")).alias("bound"))
-
-
-def in_bounds(b: Bounds) -> int:
-    """Bits that tell apart the keys of a key set."""
-    return max(1, b.span.bit_length())
+    one = used.agg(F.sum(F.col("len") * F.col("len") / F.col("alpha")).alias("s"), F.sum("len").alias("span"), F.sum("alpha").alias("bits"))
+    return one.select((F.col("s") / F.col("span")).alias("objective"), (F.col("span") / F.col("bits")).alias("bound"))

@@ -6,14 +6,15 @@ its own, in integer arithmetic. ``chain`` strings steps together.
 
 from __future__ import annotations
 
-from .functions.columns import P
+from .functions.columns import P, hash_constants
 from .schema import BETA, HEAD, KCOST, KCOST_ADJOINED
 from .sources.keysets import SPREAD
 
 
 def mix(x: str, salt: int) -> str:
-    first = f"(((({x}) % {P} + {P}) % {P}) * 48271 + {7_919 * salt + 1}) % {P}"
-    return f"((({first}) * 69621 + (({first}) >> 15) * 65599) % {P})"
+    low, high, second, add, more = hash_constants(salt)
+    t = f"((({x}) & {P}) * {low} + ((({x}) >> 31) & {P}) * {high} + {add}) % {P}"
+    return f"((xor({t}, ({t}) >> 15) * {second} + {more}) % {P})"
 
 
 def draw(x: str, salt: int) -> str:
@@ -50,7 +51,13 @@ def universe(n: str, segs: str, inner: str, span: str, bpk: int | str, kcost: in
     if tau != "ef":
         return f"least(greatest(CAST(trunc({left} / {float(tau)}) AS BIGINT), 0), {span})"
     m = f"greatest({inner}, 1)"
-    return f"least(CASE WHEN {left} > 0 AND {left} // {m} >= 2 THEN ({m} + {left} % {m}) * (1::BIGINT << CAST(least({left} // {m} - 2, 20) AS INT)) ELSE 0 END, {span})"
+    return f"least({ef(left, m)}, {span})"
+
+
+def ef(bits: str, n: str) -> str:
+    """The largest universe for n positions in so many bits."""
+    base = f"({n} + ({bits}) % {n})"
+    return f"CASE WHEN {bits} > 0 AND {bits} // {n} >= 2 THEN {base} * (1::BIGINT << CAST(least({bits} // {n} - 2, 61 - length(bin({base}))) AS INT)) ELSE 0 END"
 
 
 def choice(bpk: int, tau: str | float = "ef", kcost: int = KCOST) -> str:
@@ -62,11 +69,16 @@ choice AS (SELECT cuts, threshold, cost FROM costs ORDER BY cost IS NULL, cost,
 
 def segments(bpk: int, assign: str = "by_length", tau: str | float = "ef", kcost: int = KCOST) -> str:
     u = universe("tn", "m", "ti", "tl", bpk, kcost, tau)
-    share = "CAST(CAST(uni AS HUGEINT) * (e - b) // greatest(tot, 1) AS BIGINT)" if assign == "by_length" else "uni // greatest(tot1, 1)"
+    share = {"by_length": "CAST(CAST(uni AS HUGEINT) * (e - b) // greatest(tot, 1) AS BIGINT)", "equal": "uni // greatest(tot1, 1)", "by_workload": "CAST(CAST(uni AS HUGEINT) * wt // greatest(totw, 1) AS BIGINT)"}[assign]
+    # ranges of q strictly inside each segment, and the root of their number times the length
+    massed = "" if assign != "by_workload" else """seg_m AS (SELECT s.seg_id, count(*) AS nq FROM q ASOF JOIN seg0 s ON q.l >= s.b WHERE q.l > s.b AND q.r < s.e GROUP BY s.seg_id),
+segw AS (SELECT seg0.*, CAST(CASE WHEN n_inner > 0 THEN floor(sqrt(CAST(coalesce(nq, 0) * (e - b) AS DOUBLE)) * 1024) ELSE 0 END AS BIGINT) AS wt FROM seg0 LEFT JOIN seg_m USING (seg_id)),
+"""
+    src = "segw" if massed else "(SELECT *, 0 AS wt FROM seg0)"
     return f"""cutk AS (SELECT k, CAST(sum(CASE WHEN gap >= (SELECT threshold FROM choice) THEN 1 ELSE 0 END) OVER (ORDER BY k) AS BIGINT) AS seg_id FROM (SELECT k, k - lag(k) OVER (ORDER BY k) AS gap FROM keys)),
 seg0 AS (SELECT seg_id, min(k) AS b, max(k) AS e, count(*) AS n_keys, greatest(count(*) - 2, 0) AS n_inner FROM cutk GROUP BY seg_id),
-seg1 AS (SELECT *, CAST(sum(n_keys) OVER () AS BIGINT) AS tn, count(*) OVER () AS m, CAST(sum(n_inner) OVER () AS BIGINT) AS ti, CAST(sum(e - b) OVER () AS BIGINT) AS tl,
-  CAST(sum(CASE WHEN n_inner > 0 THEN e - b ELSE 0 END) OVER () AS BIGINT) AS tot, sum(CASE WHEN n_inner > 0 THEN 1 ELSE 0 END) OVER () AS tot1 FROM seg0),
+{massed}seg1 AS (SELECT *, CAST(sum(wt) OVER () AS HUGEINT) AS totw, CAST(sum(n_keys) OVER () AS BIGINT) AS tn, count(*) OVER () AS m, CAST(sum(n_inner) OVER () AS BIGINT) AS ti, CAST(sum(e - b) OVER () AS BIGINT) AS tl,
+  CAST(sum(CASE WHEN n_inner > 0 THEN e - b ELSE 0 END) OVER () AS BIGINT) AS tot, sum(CASE WHEN n_inner > 0 THEN 1 ELSE 0 END) OVER () AS tot1 FROM {src}),
 seg2 AS (SELECT *, {u} AS uni FROM seg1),
 seg3 AS (SELECT *, CAST(CASE WHEN n_inner > 0 AND uni > 0 THEN least(greatest({share}, 1), e - b) ELSE 0 END AS BIGINT) AS alpha FROM seg2),
 segs AS (SELECT seg_id, b, e, n_keys, n_inner, alpha, CAST(coalesce(sum(alpha) OVER (ORDER BY seg_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS off FROM seg3)"""
@@ -79,13 +91,13 @@ def project(u: str) -> str:
 POSITIONS = f"pos AS (SELECT {project('k')} AS p, count(*) AS cnt FROM cutk JOIN segs USING (seg_id) WHERE alpha > 0 AND k > b AND k < e GROUP BY 1)"
 
 
-def queries(kind: str, longest: int) -> str:
+def queries(kind: str, longest: int, distance: int = 1_024) -> str:
     """Workload by name; ``real`` needs ``keys`` made by :func:`real_keys`."""
     length = lambda salt: "0" if longest == 0 else f"1 + {mix('k', salt)} % {longest}"
     if kind == "uniform":
         return f"q AS (SELECT k AS qid, l, l + {length(41)} AS r FROM (SELECT k, low + {draw('k', 1)} % greatest(1, high - low - {longest}) AS l FROM keys, dom))"
     if kind == "correlated":
-        return f"q AS (SELECT k AS qid, l, l + {length(42)} AS r FROM (SELECT k, k + 1 + {mix('k', 22)} % 1024 AS l FROM keys))"
+        return f"q AS (SELECT k AS qid, l, l + {length(42)} AS r FROM (SELECT k, k + 1 + {mix('k', 22)} % {distance} AS l FROM keys))"
     return f"q AS (SELECT k AS qid, k AS l, k + {length(43)} AS r FROM allk WHERE {mix('k', 31)} % 11 = 0)"
 
 
@@ -111,11 +123,11 @@ CAST(count(*) FILTER (WHERE NOT nonempty AND maybe) * 1000000 // greatest(count(
 def adjoined(bpk: int, per: int = 100, kcost: int = KCOST_ADJOINED) -> str:
     """Intervals as ``segs`` (shared ends), all keys mapped, two projections a query: ends in ``ans``."""
     left = f"(n * {bpk} - m * {kcost} - ((n + {BETA - 1}) // {BETA}) * {HEAD})"
-    uni = f"least(CASE WHEN {left} > 0 AND {left} // greatest(n, 1) >= 2 THEN (n + {left} % n) * (1::BIGINT << CAST(least({left} // n - 2, 20) AS INT)) ELSE 0 END, sp)"
+    uni = f"least({ef(left, 'n')}, sp)"
     look = lambda side: f"SELECT z.qid, {project('z.' + side)} AS p{side} FROM z ASOF JOIN segs ON z.{side} >= segs.b"
     return f"""rk AS (SELECT k, (row_number() OVER (ORDER BY k) - 1) // {per} AS seg_id FROM keys),
 iv AS (SELECT seg_id, min(k) AS b, max(k) AS top, count(*) AS n_keys FROM rk GROUP BY seg_id),
-iw AS (SELECT seg_id, b, coalesce(lead(b) OVER (ORDER BY seg_id), top) AS e, n_keys, CAST(sum(n_keys) OVER () AS BIGINT) AS n, count(*) OVER () AS m FROM iv),
+iw AS (SELECT seg_id, b, coalesce(lead(b) OVER (ORDER BY seg_id), greatest(top, b + 1)) AS e, n_keys, CAST(sum(n_keys) OVER () AS BIGINT) AS n, count(*) OVER () AS m FROM iv),
 ix AS (SELECT *, max(e) OVER () - min(b) OVER () AS sp FROM iw),
 iy AS (SELECT seg_id, b, greatest(e, b + 1) AS e, n_keys, CAST(greatest({uni} // m, 1) AS BIGINT) AS alpha FROM ix),
 segs AS (SELECT *, CAST(coalesce(sum(alpha) OVER (ORDER BY seg_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS off FROM iy),
@@ -140,3 +152,63 @@ def chain(*parts: str) -> str:
 
 def filter_sql(name: str, bpk: int, assign: str = "by_length", tau: str | float = "ef") -> list[str]:
     return [keys(name), DOMAIN, GAPS, HIST, choice(bpk, tau), segments(bpk, assign, tau), POSITIONS]
+
+
+# ------------------------------------------------------------------ prefix filters
+
+WIDTH = "w AS (SELECT length(bin(high - low)) AS w, low FROM dom)"
+CLIPPED = "z AS (SELECT qid, greatest(l, low) - low AS cl, least(r, high) - low AS cr FROM q, dom WHERE r >= low AND l <= high)"
+_LCP = "CASE WHEN xor(c, {0}) = 0 THEN w ELSE w - length(bin(xor(c, {0}))) END"
+
+
+def trie(bpk: int | None, suffix: int = 0) -> str:
+    """Leaves ``lf`` (b, depth, width): with a budget, cut off or lengthened to it; without, plain."""
+    fit = f"""cap AS (SELECT coalesce(max(t), 1) AS cap FROM (SELECT t, 2 * sum(greatest(0, least(depth, t) - l0)) AS b FROM dp, (SELECT unnest(range(1, 65)) AS t) WHERE t <= w GROUP BY t) WHERE b <= (SELECT n * {bpk} FROM dom)),
+fit AS (SELECT cap, CASE WHEN cap = (SELECT w FROM w) THEN least(cap, greatest(0, ((SELECT n * {bpk} FROM dom) - (SELECT 2 * sum(greatest(0, depth - l0)) FROM dp)) // (SELECT n FROM dom))) ELSE 0 END AS s FROM cap)""" if bpk else f"fit AS (SELECT w AS cap, {suffix} AS s FROM w)"
+    return f"""{WIDTH}, c AS (SELECT k - low AS c, w.w FROM keys, w),
+nb AS (SELECT *, lag(c) OVER (ORDER BY c) AS p, lead(c) OVER (ORDER BY c) AS x FROM c),
+dp AS (SELECT c, w, coalesce({_LCP.format('p')}, 0) AS l0, least(1 + greatest(coalesce({_LCP.format('p')}, 0), coalesce({_LCP.format('x')}, 0)), w) AS depth FROM nb),
+{fit},
+dq AS (SELECT c, w, CAST(least(least(depth, cap) + s, w) AS INT) AS depth FROM dp, fit),
+lf AS (SELECT DISTINCT (c >> CAST(w - depth AS INT)) << CAST(w - depth AS INT) AS b, depth, (1::BIGINT << CAST(w - depth AS INT)) AS width FROM dq)"""
+
+
+TRIE_ANSWERS = f"{CLIPPED}, ans AS (SELECT qid, coalesce(hit, false) AS maybe FROM q LEFT JOIN (SELECT z.qid, lf.b + lf.width - 1 >= z.cl AS hit FROM z ASOF JOIN lf ON z.cr >= lf.b) USING (qid))"
+
+
+def slots(x: str, h: str, size: str, salt: int = 0) -> str:
+    return f"list_distinct(list_transform(range(0, CAST({h} AS BIGINT)), lambda i: ({mix(x, 50 + 2 * salt)} + {mix(x, 51 + 2 * salt)} * i) % {size}))"
+
+
+def hash_count(size: str, n: str) -> str:
+    return f"greatest(1, least(16, CAST(round(0.693 * ({size}) / greatest({n}, 1)) AS BIGINT)))"
+
+
+def bloom_level(tag: str, drop: str, size: str, salt: int, source: str, before: str | None) -> str:
+    """``p<tag>``: of the prefixes that ``source`` spells out without ``drop`` bits, those that the level's filter passes."""
+    spelled = f"SELECT qid, cl, cr, unnest(range(cl >> CAST({drop} AS INT), (cr >> CAST({drop} AS INT)) + 1)) AS x FROM {source}" if before is None else f"SELECT qid, cl, cr, unnest(range(greatest(x * 2, cl >> CAST({drop} AS INT)), least(x * 2 + 1, cr >> CAST({drop} AS INT)) + 1)) AS x FROM {source}"
+    return f"""e{tag} AS (SELECT DISTINCT (k - low) >> CAST({drop} AS INT) AS x FROM keys, dom), s{tag} AS (SELECT {size} AS size, {hash_count(size, f'(SELECT count(*) FROM e{tag})')} AS h FROM dom),
+b{tag} AS (SELECT DISTINCT unnest({slots('x', 'h', 'size', salt)}) AS slot FROM e{tag}, s{tag}),
+a{tag} AS ({spelled}),
+u{tag} AS (SELECT x, count(*) = any_value(want) AS ok FROM (SELECT x, unnest(sl) AS slot, len(sl) AS want FROM (SELECT x, {slots('x', 'h', 'size', salt)} AS sl FROM (SELECT DISTINCT x FROM a{tag}), s{tag})) SEMI JOIN b{tag} USING (slot) GROUP BY x),
+p{tag} AS (SELECT a{tag}.* FROM a{tag} JOIN u{tag} USING (x) WHERE ok)"""
+
+
+def stack_bloom(bpk: int, longest: int, weights: str = "long_first") -> str:
+    """Levels without 5, 4, ... 0 bits for ranges up to 32; answers."""
+    n = max(0, (longest - 1).bit_length()) + 1
+    share = [2**i if weights == "long_first" else 1 for i in range(n)]
+    parts, source = [CLIPPED], "z"
+    for i, s in enumerate(share):
+        parts.append(bloom_level(str(i), str(n - 1 - i), f"greatest(8, n * {bpk} * {s} // {sum(share)})", n - 1 - i, source, None if i == 0 else source))
+        source = f"p{i}"
+    return ",\n".join(parts) + f",\nans AS (SELECT qid, qid IN (SELECT qid FROM {source}) AS maybe FROM q)"
+
+
+def half_bloom(bpk: int) -> str:
+    """A Bloom filter over the first half of the bits of each key."""
+    return f"{WIDTH}, {CLIPPED},\n" + bloom_level("0", "((SELECT w - w // 2 FROM w))", f"n * {bpk}", 0, "z", None) + ",\nans AS (SELECT qid, qid IN (SELECT qid FROM p0) AS maybe FROM q)"
+
+
+def point_bloom(bpk: int) -> str:
+    return f"z AS (SELECT qid, l - low AS cl, l - low AS cr FROM q, dom WHERE l BETWEEN low AND high),\n" + bloom_level("0", "0", f"n * {bpk}", 0, "z", None) + ",\nans AS (SELECT qid, qid IN (SELECT qid FROM p0) AS maybe FROM q)"

@@ -7,15 +7,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from ..operators.asof import asof
+from ..operators.axis import Axis, asof, running
+from ..operators.exact import nonempty
 
 
-def fpr(answers: DataFrame, truth: DataFrame, **names: object) -> DataFrame:
-    """n_neg, fp, fn, fpr_ppm: false positives over truly empty queries only; false negatives must be 0."""
-    both = truth.join(answers.select("qid", "maybe"), "qid")
-    out = both.agg(
+def fpr(answers: DataFrame, **names: object) -> DataFrame:
+    """n_neg, fp, fn, fpr_ppm of answers that carry their truth: false positives over truly empty queries only; false negatives must be 0."""
+    out = answers.agg(
         F.count(F.when(~F.col("nonempty"), 1)).alias("n_neg"),
         F.count(F.when(~F.col("nonempty") & F.col("maybe"), 1)).alias("fp"),
         F.count(F.when(F.col("nonempty") & ~F.col("maybe"), 1)).alias("fn"),
@@ -29,33 +28,33 @@ def reasons(answers: DataFrame) -> DataFrame:
 
 
 def resolution(segs: DataFrame) -> DataFrame:
-    """shard, seg_id, rho (keys of the domain to a bit), p (share of the length)."""
+    """seg_id, rho (keys of the domain to a bit), p (share of the length)."""
     length = (F.col("end") - F.col("beg")).cast("double")
-    total = F.sum(F.when(F.col("alpha") > 0, F.col("end") - F.col("beg")).otherwise(0)).over(Window.partitionBy("shard"))
-    return segs.where("alpha > 0").select("shard", "seg_id", (length / F.col("alpha")).alias("rho"), (length / total).alias("p"))
+    used = segs.where("alpha > 0")
+    total = used.agg(F.sum(F.col("end") - F.col("beg")).alias("t"))
+    return used.crossJoin(F.broadcast(total)).select("seg_id", (length / F.col("alpha")).alias("rho"), (length / F.col("t")).alias("p"))  # one row
 
 
 def resolution_total(res: DataFrame) -> DataFrame:
-    return res.groupBy("shard").agg(F.sum(F.col("p") * F.col("rho")).alias("rho"))
+    return res.agg(F.sum(F.col("p") * F.col("rho")).alias("rho"))
 
 
-def correlation_distance(queries: DataFrame, keys: DataFrame) -> DataFrame:
+def correlation_distance(queries: DataFrame, keys: Axis) -> DataFrame:
     """qid, x of empty ranges between two keys: the lesser distance of an end to the next key."""
-    below = asof(queries, keys, ("l", "k"), ["k"], "lo")
-    both = asof(below, keys, ("l", "k"), ["k"], "hi", forward=True)
+    both = asof(asof(queries, keys, "l", ["k"], "lo"), keys, "l", ["k"], "hi", forward=True)
     x = F.least(F.col("l") - F.col("lo.k"), F.col("hi.k") - F.col("r"))
-    return both.where("lo is not null and hi is not null and hi.k > r and lo.k < l").select("qid", x.alias("x"))
+    return both.where("lo.k is not null and hi.k is not null and hi.k > r and lo.k < l").select("qid", x.alias("x"))
 
 
-def distance_cdf(distances: DataFrame) -> DataFrame:
+def distance_cdf(distances: DataFrame, parts: int = 1) -> DataFrame:
     """x, cum: how many distances are at most x."""
     cnt = distances.groupBy("x").agg(F.count("*").alias("n"))
-    return cnt.select("x", F.sum("n").over(Window.orderBy("x")).alias("cum"))
+    return running(cnt, "x", {"cum": F.col("n")}, parts=parts).select("x", "cum")
 
 
 def kind_share(segs: DataFrame) -> DataFrame:
     """kind, segments, keys: what each encoding holds of a hybrid."""
-    return segs.groupBy("kind").agg(F.count("*").alias("n_segments"), F.sum("n_keys").alias("n_keys"))
+    return segs.groupBy(F.when(F.col("prefix") == 1, "prefix").otherwise("learned").alias("kind")).agg(F.count("*").alias("n_segments"), F.sum("n_keys").alias("n_keys"))
 
 
 def improvement(metrics: DataFrame, ours: str, base: str, by: list[str]) -> DataFrame:
@@ -84,3 +83,10 @@ def seconds(job: Callable[[], DataFrame], runs: int = 3) -> float:
         job().write.format("noop").mode("overwrite").save()
         took.append(time.perf_counter() - began)
     return sorted(took)[len(took) // 2]
+
+
+def truth(queries: DataFrame, keys: Axis) -> DataFrame:
+    """Queries with their truth, settled: computed once for all filters that are held against it."""
+    from ..functions.settle import settle
+
+    return settle(nonempty(queries, keys))

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.columns import div, encode, mix
-from ..operators.keys import extract
+from ..operators.keys import Keys, extract
 
 # Fixed value: an odd multiplier that spreads row numbers over 64 bits (golden ratio).
 SPREAD = 11_400_714_819_323_198_485
@@ -45,7 +45,7 @@ KEYSETS: dict[str, tuple[str, Callable[[DataFrame], DataFrame]]] = {
 }
 
 
-def load(spark: SparkSession, sf_dir: str, name: str, shards: int = 1) -> DataFrame:
-    """shard, k of a key set."""
+def load(spark: SparkSession, sf_dir: str, name: str, shards: int | None = None) -> Keys:
+    """A key set, settled in range shards (by default as many as the session shuffles to)."""
     table, make = KEYSETS[name]
     return extract(make(spark.read.parquet(f"{sf_dir}/{table}.parquet")), F.col("key"), shards)

@@ -1,75 +1,131 @@
-"""A store of sorted runs: one file group and one filter for each run, and seeks that skip runs.
+"""A store of sorted runs in levels, a filter for each level, and seeks that skip runs.
 
-A run is a shard: runs may overlap in keys, and all filter tables are keyed by run. A seek
-first meets the zone map (a row for each run), then the filters; only pairs of range and run
-that both let through read data.
+The runs of a level are range shards of its keys, so they do not overlap and a range meets one run,
+seldom two, in each level: work grows with ranges times levels, not times runs. A seek first meets the zone
+map of a level, then its filter; only runs that a surviving range falls into are read.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from collections.abc import Callable
+from dataclasses import dataclass, field, replace
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.columns import mix
-from ..operators import dsf
-from ..operators.keys import shard_map
+from ..functions.settle import folder
+from ..operators import exact
+from ..operators.keys import Keys, of_rows
 
 PAYLOAD = 512
 
 
-def deal(keys: DataFrame, n_runs: int = 8) -> DataFrame:
-    """shard, k, payload: keys dealt to runs by hash; values are half digest and half zeros."""
+def payload(k: str = "k"):
+    """A value for a key: half digest, half zeros."""
     half = PAYLOAD // 64
-    body = F.concat(F.repeat(F.md5(F.col("k").cast("string").cast("binary")), half), F.repeat(F.lit("0"), PAYLOAD // 2))
-    return keys.select(F.pmod(mix("k", 60), F.lit(n_runs)).cast("int").alias("shard"), "k", body.cast("binary").alias("payload"))
+    return F.concat(F.repeat(F.md5(F.col(k).cast("string").cast("binary")), half), F.repeat(F.lit("0"), PAYLOAD // 2)).cast("binary")
+
+
+def level_of(k: str = "k"):
+    """Levels as flushes and compactions leave them: each ten times the one before."""
+    at = F.pmod(mix(k, 60), F.lit(111).cast("long"))
+    return F.when(at < 1, 0).when(at < 11, 1).otherwise(2)
+
+
+@dataclass(frozen=True)
+class Level:
+    """keys: an axis whose shards are the runs; path: their rows, a folder for each run."""
+
+    keys: Keys
+    path: str
+    filter: object | None = None
+
+    def rows(self) -> DataFrame:
+        return self.keys.df.sparkSession.read.schema("k long, payload binary, shard int").parquet(self.path)
+
+
+def flush(rows: DataFrame, n_runs: int, path: str) -> Level:
+    """Sorted, disjoint runs of rows (k): keys with neighbours, and rows with payloads, a folder for each run."""
+    keys = of_rows(rows, n_runs)
+    keys.df.select("k", payload().alias("payload"), "shard").write.mode("overwrite").partitionBy("shard").parquet(path)
+    return Level(keys, path)
+
+
+@dataclass(frozen=True)
+class Store:
+    levels: dict[int, Level]
+    root: str
+    make: Callable | None = None
+    bpk: int = 12
+    held: dict = field(default_factory=dict, compare=False, repr=False)
+
+    @staticmethod
+    def of(keys: Keys, runs: tuple[int, ...] = (1, 4, 16), name: str = "store") -> Store:
+        import uuid
+
+        root = f"{folder(keys.df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+        return Store({i: flush(keys.df.where(level_of() == i).select("k"), n, f"{root}/level{i}") for i, n in enumerate(runs)}, root)
+
+    def filtered(self, make: Callable, bpk: int) -> Store:
+        """With a filter for each level, built from its keys as they are written."""
+        levels = {i: replace(v, filter=make(v.keys, bpk, None) if v.keys.n else None) for i, v in self.levels.items()}
+        return replace(self, levels=levels, make=make, bpk=bpk)
 
+    def compact(self, i: int) -> Store:
+        """Level ``i`` merged into the next one: repeated keys stay once, the filter of the next one is built anew."""
+        import uuid
 
-def write(rows: DataFrame, path: str) -> None:
-    """One sorted folder for each run; a flush writes one, a compaction replaces some by one."""
-    rows.repartition("shard").sortWithinPartitions("shard", "k").write.mode("overwrite").partitionBy("shard").parquet(path)
+        low, high = self.levels[i], self.levels[i + 1]
+        merged = flush(low.keys.df.select("k").unionByName(high.keys.df.select("k")), max(1, high.keys.shards), f"{self.root}/level{i + 1}-{uuid.uuid4().hex}")
+        empty = flush(low.keys.df.select("k").limit(0), 1, f"{self.root}/level{i}-{uuid.uuid4().hex}")
+        out = replace(self, levels={**self.levels, i: empty, i + 1: merged})
+        return out.filtered(self.make, self.bpk) if self.make else out
 
 
-def read(spark: SparkSession, path: str) -> DataFrame:
-    return spark.read.parquet(path).select(F.col("shard").cast("int").alias("shard"), "k", "payload")
+def _passing(level: Level, queries: DataFrame) -> DataFrame:
+    """Ranges that meet the level by its zone map, with ``maybe`` by its filter."""
+    met = queries.where((F.col("r") >= level.keys.low) & (F.col("l") <= level.keys.high)) if level.keys.n else queries.limit(0)
+    return level.filter.answer(met) if level.filter is not None else met.withColumn("maybe", F.lit(True))
 
 
-def compact(rows: DataFrame, runs: list[int], into: int) -> DataFrame:
-    """The rows with some runs merged into one; repeated keys stay once."""
-    moved = rows.where(F.col("shard").isin(runs)).dropDuplicates(["k"]).withColumn("shard", F.lit(into))
-    return rows.where(~F.col("shard").isin(runs)).unionByName(moved)
+def reads(store: Store, queries: DataFrame) -> DataFrame:
+    """level, asked, read, useful: how many ranges reach a level, pass its filter, and find a key."""
+    out = []
+    for i, level in store.levels.items():
+        got = _passing(level, exact.nonempty(queries.select("qid", "l", "r"), level.keys))
+        out.append(got.agg(F.count("*").alias("asked"), F.count(F.when(F.col("maybe"), 1)).alias("read"), F.count(F.when(F.col("nonempty"), 1)).alias("useful")).select(F.lit(i).alias("level"), "*"))
+    return reduce(DataFrame.unionByName, out)
 
 
-def pairs(queries: DataFrame, zones: DataFrame) -> DataFrame:
-    """shard, qid, l, r, query: the runs that each range overlaps by the zone map, as queries of their own.
+def seek(store: Store, queries: DataFrame) -> DataFrame:
+    """qid, level, k, payload of the rows in each range, reading only runs that may hold some.
 
-    The zone map has a row for each run and is broadcast.
+    The numbers of the runs that are left reach the driver, for partition pruning. Ranges and
+    rows meet by slices of the domain, so that a pair of run and slice is an equality.
     """
-    n = zones.count()
-    met = queries.select(F.col("qid").alias("query"), "l", "r").join(F.broadcast(zones), (F.col("low") <= F.col("r")) & (F.col("high") >= F.col("l")))
-    return met.select(F.col("shard"), (F.col("query") * n + F.col("shard")).alias("qid"), "l", "r", "query")
-
-
-def seek(queries: DataFrame, rows: DataFrame, filter_: dsf.Filter | None, zones: DataFrame) -> DataFrame:
-    """query, shard, k, payload of the rows in each range, reading only runs that may hold some."""
-    asked = pairs(queries, zones)
-    if filter_ is not None:
-        maybe = filter_.answer(asked.drop("query")).where("maybe").select("qid")
-        asked = asked.join(maybe, "qid", "left_semi")
-    # Ranges and keys meet by slices of the domain, so that a pair of run and slice is an equality;
-    # a range is repeated for each slice it touches, a row belongs to one.
-    b = zones.agg(F.min("low").alias("a"), F.max("high").alias("z")).first()
-    width = max(1, ((b.z or 0) - (b.a or 0)) // 100_000)
-    at = lambda c: F.call_function("div", F.col(c) - (b.a or 0), F.lit(width).cast("long"))
-    low, high = F.greatest(at("l"), F.lit(0)), F.least(at("r"), F.lit(100_001))
-    sliced = asked.where(low <= high).select("shard", "l", "r", "query", F.explode(F.sequence(low, high)).alias("slice"))
-    met = rows.withColumn("slice", at("k")).join(sliced, ["shard", "slice"])
-    return met.where(F.col("k").between(F.col("l"), F.col("r"))).select("query", "shard", "k", "payload")
-
-
-def reads(queries: DataFrame, keys: DataFrame, filter_: dsf.Filter) -> DataFrame:
-    """shard, asked, read, useful: how many ranges reach a run, pass its filter, and find a key."""
-    from ..operators.exact import nonempty
-
-    asked = pairs(queries, shard_map(keys)).drop("query")
-    got = asked.join(filter_.answer(asked).select("qid", "maybe"), "qid").join(nonempty(asked, keys), "qid")
-    return got.groupBy("shard").agg(F.count("*").alias("asked"), F.count(F.when(F.col("maybe"), 1)).alias("read"), F.count(F.when(F.col("nonempty"), 1)).alias("useful"))
+    out = []
+    for i, level in store.levels.items():
+        keys = level.keys
+        left = _passing(level, queries.select("qid", "l", "r")).where("maybe").select("qid", "l", "r")
+        both = left.withColumn("run", F.array_distinct(F.array(keys.route(F.col("l")), keys.route(F.col("r")))))
+        touched = [r.run for r in both.select(F.explode("run").alias("run")).distinct().collect()] if len(keys.ids) > 2 else list(keys.ids)
+        lows = [k for k, s in enumerate(keys.ids) if s in touched]
+        runs = keys.ids[min(lows): max(lows) + 1] if lows and _long(left, keys) else touched
+        rows = level.rows().where(F.col("shard").isin(*[int(x) for x in runs])) if len(runs) else level.rows().limit(0)
+        width = max(1, keys.span // 100_000)
+        at = lambda c, keys=keys, width=width: F.call_function("div", F.col(c) - keys.low, F.lit(width).cast("long"))
+        low, high = F.greatest(at("l"), F.lit(0)), F.least(at("r"), F.lit(100_001))
+        sliced = left.where(low <= high).select("qid", "l", "r", F.explode(F.sequence(low, high)).alias("slice"))
+        met = rows.withColumn("slice", at("k")).join(sliced, "slice").where(F.col("k").between(F.col("l"), F.col("r")))
+        out.append(met.select("qid", F.lit(i).alias("level"), "k", "payload"))
+    return reduce(DataFrame.unionByName, out)
+
+
+def _long(left: DataFrame, keys: Keys) -> bool:
+    """Whether some range may span over a run that holds neither of its ends."""
+    if len(keys.ids) < 3:
+        return False
+    least = min(h - low for low, h in zip(keys.lows, keys.highs, strict=True))
+    return (left.agg(F.max(F.col("r") - F.col("l"))).first()[0] or 0) > least

@@ -1,47 +1,51 @@
-"""SQL surface: ``range_maybe(path, l, r)`` over a saved filter, and a source of sorted runs that skips runs.
-
-Both are for filters and stores that a Python worker can open by path; the DataFrame
-operators are the way for anything larger.
-"""
+"""SQL surface: ``range_maybe(name, l, r)`` over registered filters, and a source of sorted runs that skips runs."""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, Filter, GreaterThanOrEqual, InputPartition, LessThanOrEqual
-from pyspark.sql.functions import udtf
-
-
-@udtf(returnType="maybe: boolean, reason: string")
-class RangeMaybe:
-    """Answers one range from a saved filter of one shard; its arrays are read once a worker."""
 
-    def __init__(self) -> None:
-        self.held: dict[str, tuple] = {}
+from ..operators.dsf import Filter as RangeFilter
+from ..operators.probe import decide
 
-    def eval(self, path: str, lo: int, hi: int):
-        import pyarrow.dataset as ds
+TAKE = ["beg", "end", "n_inner", "alpha", "offset"]
 
-        from rangesieve.operators.probe import decide
 
-        if path not in self.held:
-            s = ds.dataset(f"{path}/segments", partitioning="hive").to_table().to_pandas().sort_values("beg")
-            p = ds.dataset(f"{path}/positions", partitioning="hive").to_table(columns=["pos"]).to_pandas()["pos"].sort_values()
-            self.held[path] = (*(s[c].to_numpy(np.int64) for c in ("beg", "end", "n_inner", "alpha", "offset")), p.to_numpy(np.int64))
-        maybe, reason = decide(*self.held[path], np.array([lo]), np.array([hi]))
-        yield bool(maybe[0]), str(reason[0])
+def register(spark: SparkSession, filters: dict[str, RangeFilter]) -> None:
+    """The SQL function ``range_maybe(name, l, r)`` -> struct(maybe, reason) over some filters.
 
-
-def register(spark: SparkSession) -> None:
+    Tables are read by Spark, wherever they are stored, and sent to tasks, behind the size check of
+    :meth:`Axis.arrays`: it is for filters of a run or two. ``Filter.answer`` is the way for any size.
+    """
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")  # the source takes bounds on k
-    spark.udtf.register("range_maybe", RangeMaybe)
+    held = {}
+    for name, f in filters.items():
+        take = [*TAKE, *[c for c in ("abeg", "aend") if c in f.segments.df.columns]]
+        segs = f.segments.arrays(take)
+        held[name] = ({c: segs[c] for c in take}, f.positions.arrays([])["pos"])
+    sent = spark.sparkContext.broadcast(held)
+
+    @F.pandas_udf("maybe boolean, reason string")
+    def range_maybe(name: pd.Series, lo: pd.Series, hi: pd.Series) -> pd.DataFrame:
+        out = pd.DataFrame({"maybe": np.zeros(len(name), bool), "reason": ""})
+        for which in name.unique():
+            at = np.flatnonzero((name == which).to_numpy())
+            maybe, reason = decide(*sent.value[which], lo.to_numpy(np.int64)[at], hi.to_numpy(np.int64)[at])
+            out.loc[at, "maybe"], out.loc[at, "reason"] = maybe, reason
+        return out
+
+    spark.udf.register("range_maybe", range_maybe)
     spark.dataSource.register(SortedRuns)
 
 
 class SortedRuns(DataSource):
-    """``format("sorted_runs")``: option ``path``, a folder of runs; bounds on k skip whole runs."""
+    """``format("sorted_runs")``: option ``path``, a folder of runs on any file system that Arrow
+    knows by its URI; bounds on k skip whole runs by the statistics in their footers."""
 
     @classmethod
     def name(cls) -> str:
@@ -59,6 +63,12 @@ class RunPart(InputPartition):
         self.file, self.shard = file, shard
 
 
+def _open(path: str):
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(path) if "://" in path or path.startswith("file:") else (fs.LocalFileSystem(), path)
+
+
 class RunsReader(DataSourceReader):
     def __init__(self, path: str) -> None:
         self.path, self.low, self.high = path, -(1 << 63), (1 << 63) - 1
@@ -72,22 +82,26 @@ class RunsReader(DataSourceReader):
             yield f  # rows are filtered again
 
     def partitions(self) -> list[InputPartition]:
-        import glob
-
         import pyarrow.parquet as pq
+        from pyarrow import fs
 
+        store, root = _open(self.path)
         out = []
-        for file in sorted(glob.glob(f"{self.path}/shard=*/*.parquet")):
-            meta = pq.ParquetFile(file).metadata
-            at = meta.schema.names.index("k")
-            stats = [meta.row_group(g).column(at).statistics for g in range(meta.num_row_groups)]
+        for info in store.get_file_info(fs.FileSelector(root, recursive=True)):
+            if not info.path.endswith(".parquet") or "shard=" not in info.path:
+                continue
+            with store.open_input_file(info.path) as f:
+                meta = pq.ParquetFile(f).metadata
+                at = meta.schema.names.index("k")
+                stats = [meta.row_group(g).column(at).statistics for g in range(meta.num_row_groups)]
             if stats and min(s.min for s in stats) <= self.high and max(s.max for s in stats) >= self.low:
-                out.append(RunPart(file, int(file.split("shard=")[1].split("/")[0])))
+                out.append(RunPart(info.path, int(info.path.split("shard=")[1].split("/")[0])))
         return out
 
     def read(self, partition: RunPart) -> Iterator:
         import pyarrow as pa
         import pyarrow.parquet as pq
 
-        for batch in pq.ParquetFile(partition.file).iter_batches(columns=["k"]):
-            yield pa.RecordBatch.from_arrays([pa.array([partition.shard] * len(batch), pa.int32()), batch.column("k")], names=["shard", "k"])
+        with _open(self.path)[0].open_input_file(partition.file) as f:
+            for batch in pq.ParquetFile(f).iter_batches(columns=["k"]):
+                yield pa.RecordBatch.from_arrays([pa.array([partition.shard] * len(batch), pa.int32()), batch.column("k")], names=["shard", "k"])

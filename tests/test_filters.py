@@ -1,4 +1,4 @@
-"""One-sidedness, worked examples, optimality on small inputs, codec, updates, store, stream."""
+"""One-sidedness, worked examples, optimality on small inputs, codec, shards, updates, store, stream."""
 
 import random
 
@@ -7,16 +7,22 @@ import pytest
 from pyspark.sql import functions as F
 
 from rangesieve.baselines import adjoined, prefix
-from rangesieve.functions.columns import ef_bits, ef_universe, encode, lcp, project
+from rangesieve.baselines.bloom import bit_set, hashes, words_of
+from rangesieve.functions.columns import ef_bits, ef_universe, ef_universe_of, encode, lcp, project
 from rangesieve.operators import bitmap, dsf, exact, hsf, segments, update
-from rangesieve.operators.keys import adjacent, bounds, extract, gap_histogram, route, shard_map
+from rangesieve.operators.axis import asof, axis, following, running
+from rangesieve.operators.keys import extract, of_rows
 from rangesieve.operators.probe import decide
 from rangesieve.plans import measure, workload
 from rangesieve.sources import runs
 
 
-def keys_of(spark, values, shard=0):
-    return spark.createDataFrame([(shard, int(v)) for v in values], "shard int, k bigint")
+def keys_of(spark, values, shards=3):
+    return of_rows(frame(spark, values), shards)
+
+
+def frame(spark, values):
+    return spark.createDataFrame([(int(v),) for v in values], "k bigint")
 
 
 def clustered(seed=1, clusters=8, each=60):
@@ -25,11 +31,11 @@ def clustered(seed=1, clusters=8, each=60):
 
 
 def ranges(spark, rows):
-    return spark.createDataFrame([(0, i, int(a), int(b)) for i, (a, b) in enumerate(rows)], "shard int, qid bigint, l bigint, r bigint")
+    return spark.createDataFrame([(i, int(a), int(b)) for i, (a, b) in enumerate(rows)], "qid bigint, l bigint, r bigint")
 
 
 def misses(filter_, queries, keys):
-    return measure.fpr(filter_.answer(queries), exact.nonempty(queries, keys)).first()
+    return measure.fpr(filter_.answer(exact.nonempty(queries, keys))).first()
 
 
 def test_projection_follows_the_worked_example(spark):
@@ -42,14 +48,46 @@ def test_wide_gap_wastes_bits_of_adjoined_intervals(spark):
     assert (row.p20, row.p1000) == (0, 36)
 
 
-@pytest.mark.parametrize("bpk", [4, 10])
-def test_no_filter_denies_a_key(spark, bpk):
-    values = clustered()
-    keys = keys_of(spark, values).cache()
-    b = bounds(keys)
-    asked = workload.hits(keys)
-    for f in (dsf.build(keys, bpk), dsf.build(keys, bpk, assign="equal"), dsf.build(keys, bpk, tau=1.0), adjoined.build(keys, bpk), prefix.trie(keys, b), prefix.trie_bloom(keys, b, bpk), prefix.stack_bloom(keys, b, bpk), prefix.tree_bloom(keys, b, bpk), prefix.dyadic_bloom(keys, b, bpk), prefix.point_bloom(keys, b, bpk), hsf.build(keys, bpk)):
-        assert misses(f, asked, keys).fn == 0
+FILTERS = {
+    "dsf": lambda k, b: dsf.build(k, b), "equal": lambda k, b: dsf.build(k, b, assign="equal"), "linear": lambda k, b: dsf.build(k, b, tau=1.0), "hybrid": lambda k, b: hsf.build(k, b),
+    "adjoined": lambda k, b: adjoined.build(k, b), "trie": lambda k, b: prefix.trie(k, b), "trie_bloom": lambda k, b: prefix.trie_bloom(k, k.n * b), "stack": lambda k, b: prefix.stack_bloom(k, b),
+    "tree": lambda k, b: prefix.tree_bloom(k, b), "dyadic": lambda k, b: prefix.dyadic_bloom(k, b), "point": lambda k, b: prefix.point_bloom(k, b),
+}
+
+
+@pytest.mark.parametrize("name", FILTERS)
+def test_no_filter_denies_a_key_or_exceeds_its_budget(spark, name):
+    keys = keys_of(spark, clustered())
+    for bpk in (6, 12):
+        f = FILTERS[name](keys, bpk)
+        assert misses(f, workload.hits(keys), keys).fn == 0
+        space = f.space()
+        assert (space if isinstance(space, int) else space.first().bpk * keys.n) <= bpk * keys.n + 0.5 * keys.n
+
+
+@pytest.mark.parametrize("name", ["trie_bloom", "stack", "tree", "dyadic", "point"])
+def test_broadcast_and_joins_agree(spark, name):
+    keys = keys_of(spark, clustered(13, 4, 40))
+    f = FILTERS[name](keys, 8)
+    q = workload.uniform(keys, 0 if name == "point" else 32).unionByName(workload.correlated(keys, 64, 8).withColumn("qid", -F.col("qid") - 1))
+    a, b = ({r.qid: r.maybe for r in f.answer(q, path=path).collect()} for path in ("broadcast", "shuffle"))
+    assert a == b and len(set(a.values())) == 2
+
+
+@pytest.mark.parametrize("bits", [4, 8, 12, 16])
+def test_bloom_rates_follow_theory(spark, bits):
+    n = 20_000
+    entries, others = spark.range(n).select((F.col("id") * 977).alias("x")), spark.range(100_000).select((F.col("id") * 977 + 13).alias("x"))
+    got = bit_set(entries, hashes(bits * n, n), bits * n).passes(others).count() / 100_000
+    want = 0.6185**bits
+    assert abs(got - want) <= 0.2 * want + 3 * (want / 100_000) ** 0.5
+
+
+def test_words_and_all_their_places(spark):
+    rows = spark.range(500).select(F.col("id").alias("x"), F.lit(5).cast("long").alias("word"))
+    w = words_of([(rows, 3)], 2, 4_000)
+    for path in ("broadcast", "shuffle"):
+        assert w.lookup(rows.select("x"), 3, path).where("word & 5 = 5").count() == 500
 
 
 @pytest.mark.parametrize("values", [[5], [5, 9], list(range(1, 11)), [0, 2**60, 2**61 - 1], [7, 7, 7]])
@@ -63,6 +101,7 @@ def test_edge_key_sets(spark, values):
 
 def test_empty_key_set_denies_all(spark):
     f = dsf.build(keys_of(spark, []), 12)
+    assert [r.maybe for r in f.answer(ranges(spark, [(1, 2)]), "shuffle").collect()] == [False]
     assert [r.maybe for r in f.answer(ranges(spark, [(1, 2)])).collect()] == [False]
 
 
@@ -70,6 +109,7 @@ def test_bad_ranges_raise(spark):
     f = dsf.build(keys_of(spark, [1, 5, 9]), 12)
     with pytest.raises(Exception, match="no range"):
         f.answer(ranges(spark, [(5, 4)])).collect()
+    assert [r.maybe for r in f.answer(ranges(spark, [(5, 4), (5, 5)]), strict=False).orderBy("qid").collect()] == [None, True]
 
 
 def test_paths_agree_and_decide_matches(spark):
@@ -87,8 +127,8 @@ def test_paths_agree_and_decide_matches(spark):
 def test_choice_is_the_least_of_all_thresholds(spark):
     values = clustered(2, 5, 40)
     keys = keys_of(spark, values)
-    cands = segments.candidates(gap_histogram(adjacent(keys)), keys, 12)
-    best = segments.choose(cands).first()
+    cands = segments.candidates(keys, 12)
+    best = segments.choose(cands)
     rows = [r for r in cands.collect() if r.cost is not None]
     assert best.cost == min(r.cost for r in rows) and best.cuts == 4
 
@@ -112,7 +152,7 @@ def test_workload_bits_beat_random_shares():
 
 def test_bits_fit_the_budget(spark):
     keys = keys_of(spark, clustered(4))
-    for bpk in (6, 12, 18):
+    for bpk in (6, 12, 18, 30):
         assert dsf.build(keys, bpk).space().first().bpk <= bpk + 0.5
 
 
@@ -127,6 +167,7 @@ def test_codec_round_trip():
 def test_universe_fits_its_bits(spark):
     rows = [(bits, n) for bits in range(2, 3000, 37) for n in (1, 7, 64, 301)]
     df = spark.createDataFrame(rows, "bits bigint, n bigint").withColumn("u", ef_universe(F.col("bits"), F.col("n")))
+    assert all(r.u == ef_universe_of(r.bits, r.n) for r in df.collect())
     assert df.where((F.col("u") > 0) & (ef_bits(F.col("n"), F.col("u")) > F.col("bits") + 1)).count() == 0
 
 
@@ -139,35 +180,72 @@ def test_codes_keep_order(spark):
     assert (row.a, row.b) == (3, 4)
 
 
-def test_updates_keep_live_keys(spark):
+@pytest.mark.parametrize("kind", ["dsf", "hybrid"])
+def test_updates_keep_live_keys(spark, kind):
     values = clustered(6)
     base, new, old = values[::2], [v for v in values[1::2]] + [-50, 9_000_000, 500_000], values[::6]
-    f = update.delete(update.insert(dsf.build(keys_of(spark, base), 10), keys_of(spark, new)), keys_of(spark, old))
+    f = FILTERS[kind](keys_of(spark, base), 10)
+    f = update.delete(update.insert(f, frame(spark, new)), frame(spark, old))
     live = sorted((set(base) | set(new)) - set(old))
-    assert sorted(r.k for r in f.cut_keys.collect()) == live
+    assert sorted(r.k for r in f.keys.df.collect()) == live
     asked = ranges(spark, [(v, v) for v in live])
-    assert all(r.maybe for r in f.answer(asked).collect())
-    assert f.segments.where("beg > end").count() == 0
+    for path in ("broadcast", "shuffle") + (("batches",) if kind == "dsf" else ()):
+        assert all(r.maybe for r in f.answer(asked, path).collect())
+    segs = f.segments.df.orderBy("beg").collect()
+    assert all(r.beg <= r.end for r in segs) and all(x.end < y.beg == x.nxt for x, y in zip(segs[:-1], segs[1:], strict=True))
     assert update.needs_rebuild(f).count() == 1
 
 
-def test_deleting_a_whole_segment_drops_it(spark):
-    values = clustered(7, 3, 20)
-    f = dsf.build(keys_of(spark, values), 24)
-    first = [v for v in values if v < 1_000_000]
-    got = update.delete(f, keys_of(spark, first))
-    assert got.segments.agg(F.min("beg")).first()[0] >= 1_000_000
+def test_changes_of_boundaries_and_repeated_changes(spark):
+    values = clustered(16, 3, 30)
+    f = dsf.build(keys_of(spark, values), 16)
+    ends = [x for r in f.segments.df.collect() for x in (r.beg, r.end)]
+    feed = [(i, "delete", v) for i, v in enumerate(ends)] + [(100 + i, "insert", v + 1) for i, v in enumerate(ends)] + [(300, "insert", ends[0]), (301, "delete", ends[0]), (302, "insert", None)]
+    got = update.apply(f, spark.createDataFrame(feed, "seq bigint, op string, k bigint"))
+    live = (set(values) - set(ends)) | {v + 1 for v in ends}
+    assert {r.k for r in got.keys.df.collect()} == live
+    assert all(r.maybe for r in got.answer(ranges(spark, [(v, v) for v in live])).collect())
 
 
-def test_many_shards_route_queries(spark):
-    keys = extract(spark.range(0, 30_000, 3).withColumnRenamed("id", "k"), F.col("k"), shards=4).cache()
-    q = spark.range(200).select(F.col("id").alias("qid"), (F.col("id") * 151).alias("l"), (F.col("id") * 151 + 1).alias("r"))
-    routed = route(q, shard_map(keys)).cache()
-    open_ = routed.where("settled is null").drop("settled")
-    got = {r.qid: r.maybe for r in dsf.build(keys, 12).answer(open_).collect()} | {r.qid: r.settled for r in routed.where("settled is not null").collect()}
-    for i in range(200):
-        hit = any(x % 3 == 0 and x < 30_000 for x in (i * 151, i * 151 + 1))
-        assert got[i] or not hit
+def test_deleting_a_segment_drops_it_and_an_emptied_filter_takes_keys(spark):
+    values = clustered(7, 3, 20)
+    f = dsf.build(keys_of(spark, values), 24)
+    got = update.delete(f, frame(spark, [v for v in values if v < 1_000_000]))
+    assert got.segments.low >= 1_000_000
+    none = update.delete(got, frame(spark, values))
+    assert none.segments.n == 0 and not any(r.maybe for r in none.answer(ranges(spark, [(v, v) for v in values])).collect())
+    back = update.insert(none, frame(spark, [5, 100, 700]))
+    assert all(r.maybe for r in back.answer(ranges(spark, [(5, 5), (100, 100), (700, 700), (50, 120)])).collect())
+
+
+def test_shards_do_not_change_a_filter(spark):
+    values = clustered(14, 5, 80)
+    q = ranges(spark, [(a := i * 9_973 % 5_100_000, a + i % 400) for i in range(600)] + [(v, v) for v in values[::7]])
+    seen = []
+    for shards in (1, 4, 16):
+        keys = keys_of(spark, values, shards)
+        assert [r.k for r in keys.rows().orderBy("rank").collect()] == values and keys.n == len(values)
+        f = dsf.build(keys, 9)
+        for path in ("shuffle", "broadcast"):
+            seen.append({r.qid: (r.maybe, r.reason) for r in f.answer(q, path).collect()})
+    assert all(x == seen[0] for x in seen)
+
+
+def test_axes_carry_over_shard_edges(spark):
+    values = [1, 2, 5, 9, 14, 20, 27, 35, 44, 54]
+    a = axis(spark.createDataFrame([(v, 2 * v) for v in values], "k bigint, w bigint"), "k", 4)
+    assert len(a.ids) > 1
+    assert {r.k: r.next_k for r in following(a, ["k"]).collect()} == dict(zip(values, [*values[1:], None], strict=True))
+    total = {r.k: r.s for r in running(a.df.select("k", "w"), "k", {"s": F.col("w")}, parts=4).collect()}
+    assert [total[v] for v in values] == np.cumsum([2 * v for v in values]).tolist()
+    down = {r.k: r.s for r in running(a.df.select("k", "w"), "k", {"s": F.lit(1)}, parts=3, desc=True).collect()}
+    assert [down[v] for v in values] == list(range(10, 0, -1))
+    x = spark.range(-3, 60).select(F.col("id").alias("x"))
+    for forward in (False, True):
+        want = {v: (min((k for k in values if k >= v), default=None) if forward else max((k for k in values if k <= v), default=None)) for v in range(-3, 60)}
+        for path, salts in (("broadcast", 1), ("shuffle", 1), ("shuffle", 3)):
+            got = {r.x: r.w for r in asof(x, a, "x", ["w"], "s", forward, path, salts).select("x", F.col("s.w").alias("w")).collect()}
+            assert got == {v: None if k is None else 2 * k for v, k in want.items()}
 
 
 def test_hybrid_estimate_is_no_worse_than_its_parts(spark):
@@ -180,26 +258,34 @@ def test_hybrid_tries_cut_sets_of_every_size(spark):
     for i in range(6_000):
         values.append(values[-1] + 1_000_000 - i)
     keys = keys_of(spark, values)
-    hist = gap_histogram(adjacent(keys))
-    tried = hsf.thresholds(hist, len(values), 160)
-    assert len(tried) == 14 and min(g for g in tried if g is not None) == 1_000_000 - 5_999
-    own = spark.createDataFrame([(0, 999_000)], "shard int, threshold bigint")
-    sizes = {r.cand: r["count"] for r in hsf.candidates(keys, tried, own).groupBy("cand").count().collect()}
+    tried = hsf.thresholds(keys, 160)
+    assert min(g for g in tried if g is not None) == 1_000_000 - 5_999 and 14 <= len(tried) <= 15
+    sizes = {r.cand: r["count"] for r in hsf.candidates(keys, [None, 999_000, 1_000_000 - 5_999]).groupBy("cand").count().collect()}
     assert sizes[-1] == 1 and sizes[999_000] == 1_002 and sizes[1_000_000 - 5_999] == 6_001
 
 
-def test_store_seeks_find_what_is_there(spark, tmp_path):
+def test_hybrid_shares_its_net_budget(spark):
+    rnd = random.Random(21)
+    values = sorted({rnd.randrange(10**9) for _ in range(400)} | {10**12 + rnd.randrange(3_000) for _ in range(1_500)} | {10**13 + rnd.randrange(10**11) for _ in range(300)})
+    keys = keys_of(spark, values)
+    q = workload.uniform(keys, 32).unionByName(workload.correlated(keys, 1_024, 32).withColumn("qid", -F.col("qid") - 1))
+    for bpk in (8, 12):
+        f = hsf.build(keys, bpk)
+        assert f.space().first().bpk <= bpk
+        rates = [misses(g, q, keys).fp for g in (f, dsf.build(keys, bpk), prefix.trie_bloom(keys, keys.n * bpk))]
+        assert rates[0] <= 1.5 * min(rates[1:]) + 30
+
+
+def test_store_seeks_find_what_is_there(spark):
     values = clustered(9)
-    rows = runs.deal(keys_of(spark, values), 4)
-    runs.write(rows, str(tmp_path / "runs"))
-    back = runs.read(spark, str(tmp_path / "runs"))
-    dealt = back.select("shard", "k")
-    q = ranges(spark, [(v - 2, v + 2) for v in values[::20]] + [(700_000, 700_100)])
-    zones = shard_map(dealt)
-    with_ = runs.seek(q, back, dsf.build(dealt, 12), zones).select("query", "k")
-    without = runs.seek(q, back, None, zones).select("query", "k")
-    assert with_.count() > 0 and with_.exceptAll(without).count() == 0 and without.exceptAll(with_).count() == 0
-    assert len(back.first().payload) == runs.PAYLOAD
+    keys = keys_of(spark, values)
+    store = runs.Store.of(keys, (1, 2, 5))
+    q = ranges(spark, [(v - 2, v + 2) for v in values[::20]] + [(700_000, 700_100), (0, 3_000_000)])
+    want = sorted((i, v) for i, (a, b) in enumerate([(v - 2, v + 2) for v in values[::20]] + [(700_000, 700_100), (0, 3_000_000)]) for v in values if a <= v <= b)
+    for s in (store, store.filtered(lambda k, b, _: dsf.build(k, b), 12), store.filtered(lambda k, b, _: dsf.build(k, b), 12).compact(1)):
+        assert sorted((r.qid, r.k) for r in runs.seek(s, q).collect()) == want
+        assert runs.reads(s, q).where("read < useful or asked < read").count() == 0
+    assert len(store.levels[2].rows().first().payload) == runs.PAYLOAD
 
 
 def test_stream_gives_the_batch_answer(spark, tmp_path):
@@ -209,12 +295,27 @@ def test_stream_gives_the_batch_answer(spark, tmp_path):
     feed = [(i, "insert", v + 1) for i, v in enumerate(values[:40])] + [(100 + i, "delete", v) for i, v in enumerate(values[:10])]
     df = spark.createDataFrame(feed, "seq bigint, op string, k bigint").withColumn("ts", F.timestamp_seconds(F.col("seq") + 86_400))  # at the epoch itself a row counts as late
     df.write.parquet(str(tmp_path / "feed"))
-    m = Maintained(spark, str(tmp_path / "filter"), 12)
+    m = Maintained(spark, str(tmp_path / "filter"), 12, most=0.0)
     m.start(keys_of(spark, values))
     follow(spark.readStream.schema(df.schema).parquet(str(tmp_path / "feed")), m, str(tmp_path / "cp")).awaitTermination()
-    want = update.apply(dsf.build(keys_of(spark, values), 12), df.select("seq", "op", "k")).cut_keys.select("k")
-    got = m.filter().cut_keys.select("k")
+    want = update.apply(dsf.build(keys_of(spark, values), 12), df.select("seq", "op", "k")).keys.df.select("k")
+    got = m.filter().keys.df.select("k")
     assert got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0
+    assert all(r.maybe for r in m.filter().answer(got.select(F.col("k").alias("qid"), F.col("k").alias("l"), F.col("k").alias("r"))).collect())
+
+
+def test_one_filter_over_windows(spark):
+    from rangesieve.streaming.filters import window_filters
+
+    rows = [(f"2024-01-0{1 + i % 5} 0{i % 9}:{i % 60:02d}:07",) for i in range(120)]
+    events = spark.createDataFrame(rows, "s string").select(F.to_timestamp("s").alias("ts"))
+    for slide in (None, "12 hours"):
+        f = window_filters(events, 16, "1 day", slide)
+        w = events.select(F.window("ts", "1 day", slide) if slide else F.window("ts", "1 day"), F.unix_micros("ts").alias("t"))
+        hit = w.select(F.monotonically_increasing_id().alias("qid"), F.col("window.start").alias("start"), F.col("t").alias("l"), F.col("t").alias("r"))
+        assert f.ask(hit).where("not maybe").count() == 0
+        miss = w.select(F.monotonically_increasing_id().alias("qid"), F.col("window.start").alias("start"), (F.col("t") + 1_000_000).alias("l"), (F.col("t") + 2_000_000).alias("r"))
+        assert f.ask(miss).where("maybe").count() < w.count() / 4
 
 
 def test_sql_surface_and_source(spark, tmp_path):
@@ -222,23 +323,31 @@ def test_sql_surface_and_source(spark, tmp_path):
 
     values = clustered(11, 3, 30)
     keys = keys_of(spark, values)
-    dsf.build(keys, 12).save(str(tmp_path / "f"))
-    register(spark)
-    row = spark.sql(f"SELECT maybe FROM range_maybe('{tmp_path}/f', {values[3]}L, {values[3]}L)").first()
-    assert row.maybe is True
-    runs.write(runs.deal(keys, 3), str(tmp_path / "r"))
-    got = spark.read.format("sorted_runs").option("path", str(tmp_path / "r")).load()
+    f = dsf.build(keys, 12).save(str(tmp_path / "f"))
+    register(spark, {"f": f, "g": update.delete(f, frame(spark, values[:20]))})
+    row = spark.sql(f"SELECT range_maybe('f', {values[3]}L, {values[3]}L).maybe AS f, range_maybe('g', {values[0]}L, {values[5]}L).reason AS g").first()
+    assert row.f is True and row.g in ("outside", "gap")
+    level = runs.flush(frame(spark, values), 3, str(tmp_path / "r"))
+    got = spark.read.format("sorted_runs").option("path", level.path).load()
     assert sorted(r.k for r in got.collect()) == values
+    assert sorted(r.k for r in got.where(f"k >= {values[-5]}").collect()) == values[-5:]
 
 
 def test_decide_without_segments():
     none = np.zeros(0, np.int64)
-    maybe, reason = decide(none, none, none, none, none, none, np.array([1]), np.array([2]))
+    maybe, reason = decide({c: none for c in ("beg", "end", "n_inner", "alpha", "offset")}, none, np.array([1]), np.array([2]))
     assert not maybe[0] and reason[0] == "outside"
 
 
 def test_pruned_filter_beats_adjoined_on_clusters(spark):
-    keys = keys_of(spark, clustered(12, 10, 200)).cache()
-    b = bounds(keys)
-    q = workload.uniform(keys, b, 32).unionByName(workload.correlated(keys, 16, 4).withColumn("qid", -F.col("qid") - 1))
+    keys = keys_of(spark, clustered(12, 10, 200))
+    q = workload.uniform(keys, 32).unionByName(workload.correlated(keys, 16, 4).withColumn("qid", -F.col("qid") - 1))
     assert misses(dsf.build(keys, 8), q, keys).fp <= misses(adjoined.build(keys, 8), q, keys).fp
+
+
+def test_session_windows_cut_like_a_threshold(spark):
+    stamps = sorted({random.Random(3).randrange(0, 10**11) for _ in range(300)} | {5 * 10**8, 11 * 10**8})
+    keys = keys_of(spark, stamps)
+    e = frame(spark, stamps).select(F.timestamp_micros("k").alias("ts"))
+    want = {(r.a, r.z) for r in e.groupBy(F.session_window("ts", "10 minutes")).agg(F.unix_micros(F.min("ts")).alias("a"), F.unix_micros(F.max("ts")).alias("z")).collect()}
+    assert {(r.beg, r.end) for r in segments.build(keys, segments.Choice(600_000_001)).df.collect()} == want
