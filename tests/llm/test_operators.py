@@ -124,12 +124,12 @@ def test_near_duplicates_match_brute_force(spark):
 def test_benchmark_passages_are_found(spark):
     rnd = random.Random(4)
     say = lambda n: [f"w{rnd.randrange(5000)}" for _ in range(n)]
-    items = [say(40) for _ in range(6)] + [["too", "short"]]
+    items = [say(40), say(70), *[say(40) for _ in range(4)], ["too", "short"]]
     edited = items[1][:20] + ["edit"] + items[1][21:]
     texts = [" ".join(say(30) + items[0] + say(30)), "! ".join(say(5) + edited).upper(), " ".join(say(200)), " ".join(items[2][:20]), None, ""]
     bench = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(items)] + [(99, None)], "item_id long, text string")
     got = {(r.doc_id, r.item_id): (r.start_word, round(r.similarity, 3)) for r in decontaminate.leaks(docs_of(spark, texts), bench).collect()}
-    assert set(got) == {(0, 0)} | ({(1, 1)} if 31 / 41 >= 0.8 else set()) and got[0, 0] == (30, 1.0)
+    assert got == {(0, 0): (30, 1.0), (1, 1): (5, round(61 / 71, 3))}
     assert decontaminate.clean(docs_of(spark, texts), bench).columns == docs_of(spark, texts).columns
     assert decontaminate.clean(docs_of(spark, texts), bench.limit(0)).count() == len(texts)
 
