@@ -124,7 +124,7 @@ def write_planes(docs: DataFrame, tokenizer: str, end_id: int, bits: bool = Fals
 
 
 def read_planes(segments: DataFrame) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 of every document, all taken from the images."""
+    """doc_id, start, n_tokens, ids_crc32 of every document: ids from the images, the ends of documents from the table beside them."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
