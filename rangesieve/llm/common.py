@@ -136,7 +136,7 @@ class PieceTable:
 
     def gather(self, texts: list[str]) -> Iterable[np.ndarray]:
         """The codes of each text."""
-        for part in _batches(texts, 2_000_000):
+        for part in _batches(texts, 500_000):
             if len(self.index) > self.most or self.used > 8 * self.most:
                 self._evict()
             pieces = [self.split(t) for t in part]

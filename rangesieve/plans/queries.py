@@ -105,7 +105,7 @@ SEG_SQL = 'SELECT seg_id, b AS beg, e AS "end", n_keys, n_inner, alpha, off AS "
 
 @query(o.chain(*o.filter_sql("C_SUPP", 12), SEG_SQL))
 def segments_shared_bits(spark: SparkSession, d: str) -> DataFrame:
-    return dsf.build(load(spark, d, "C_SUPP"), 12).segments.df.select(*SEG_COLS)
+    return built(spark, d, "dsf", "C_SUPP", 12).segments.df.select(*SEG_COLS)
 
 
 @query(o.chain(*o.filter_sql("V_EVENT", 8, "equal"), SEG_SQL))
@@ -144,23 +144,23 @@ def fixed_cuts(spark: SparkSession, d: str) -> DataFrame:
 
 @query(o.chain(*o.filter_sql("V_EVENT", 8), "SELECT p AS pos, cnt FROM pos"))
 def bitmap_positions(spark: SparkSession, d: str) -> DataFrame:
-    return dsf.build(load(spark, d, "V_EVENT"), 8).positions.df.select("pos", "cnt")
+    return built(spark, d, "dsf", "V_EVENT", 8).positions.df.select("pos", "cnt")
 
 
 @query(o.chain(*o.filter_sql("C_SUPP", 12), o.batches(), "SELECT bid AS batch_id, first_pos, last_pos, n, bits FROM coded"))
 def bitmap_batches(spark: SparkSession, d: str) -> DataFrame:
-    return bitmap.batch_bits(bitmap.batch(dsf.build(load(spark, d, "C_SUPP"), 12).positions)).select("batch_id", "first_pos", "last_pos", F.col("n").cast("long").alias("n"), "bits")
+    return bitmap.batch_bits(bitmap.batch(built(spark, d, "dsf", "C_SUPP", 12).positions)).select("batch_id", "first_pos", "last_pos", F.col("n").cast("long").alias("n"), "bits")
 
 
 @query(o.chain(*o.filter_sql("C_SUPP", 12), "SELECT p AS pos FROM pos"))
 def bitmap_codec_round_trip(spark: SparkSession, d: str) -> DataFrame:
     """Every position, read back from the compressed batches."""
-    return bitmap.decode_batches(bitmap.encode_batches(bitmap.batch(dsf.build(load(spark, d, "C_SUPP"), 12).positions))).select(F.explode("pos").alias("pos"))
+    return bitmap.decode_batches(bitmap.encode_batches(bitmap.batch(built(spark, d, "dsf", "C_SUPP", 12).positions))).select(F.explode("pos").alias("pos"))
 
 
 @query(o.chain(*o.filter_sql("V_EVENT", 8), "SELECT p // 32768 + 1 AS bucket, CAST(count(*) AS BIGINT) AS bits FROM pos GROUP BY 1"))
 def bitmap_raw(spark: SparkSession, d: str) -> DataFrame:
-    return bitmap.raw(dsf.build(load(spark, d, "V_EVENT"), 8).positions.df).select("bucket", F.bitmap_count("bits").alias("bits"))
+    return bitmap.raw(built(spark, d, "dsf", "V_EVENT", 8).positions.df).select("bucket", F.bitmap_count("bits").alias("bits"))
 
 
 # ------------------------------------------------------------------ answers
@@ -209,7 +209,7 @@ def answers_mixed(spark: SparkSession, d: str) -> DataFrame:
 
 @query(o.chain(*o.filter_sql("C_SUPP", 12), o.queries("uniform", SHORT), o.ANSWERS, "SELECT reason, count(*) AS n FROM ans GROUP BY ROLLUP (reason)"))
 def exit_reasons(spark: SparkSession, d: str) -> DataFrame:
-    return measure.reasons(dsf.build(load(spark, d, "C_SUPP"), 12).answer(asked(spark, d, "C_SUPP")))
+    return measure.reasons(built(spark, d, "dsf", "C_SUPP", 12).answer(asked(spark, d, "C_SUPP")))
 
 
 @query(o.chain(o.keys("T_EVENT"), o.DOMAIN, o.queries("uniform", SHORT), o.TRUTH, "SELECT qid, nonempty FROM truth"))
@@ -255,15 +255,21 @@ FILTERS: dict[str, Make] = {
 }
 
 
+def built(spark: SparkSession, d: str, label: str, name: str, bpk: int):
+    """A filter of FILTERS, built once a session; samples are of the short ranges."""
+    return held(spark, (d, name, label, bpk), lambda: FILTERS[label](load(spark, d, name), bpk, asked(spark, d, name)))
+
+
 def taken(filter_: object, n: int) -> float:
     """Bits for each key that a filter takes, by its own account."""
     s = filter_.space()
     return round(s.first().bpk if isinstance(s, DataFrame) else s / max(n, 1), 4)
 
 
-def _rates(make: Callable[[Keys, int], object], cases: list[tuple[str, int]], label: str, longest: int = SHORT) -> Query:
+def _rates(make: Callable[[Keys, int], object] | None, cases: list[tuple[str, int]], label: str, longest: int = SHORT) -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
-        return union([measure.fpr(make(load(spark, d, n), b).answer(asked(spark, d, n, longest)), filter=label, keyset=n, bpk=b) for n, b in cases])
+        of = lambda n, b: make(load(spark, d, n), b) if make else built(spark, d, label, n, b)
+        return union([measure.fpr(of(n, b).answer(asked(spark, d, n, longest)), filter=label, keyset=n, bpk=b) for n, b in cases])
 
     return run
 
@@ -290,11 +296,11 @@ def _trie_sql(n: str, b: int) -> list[str]:
 
 _T, _ONE = [("C_SUPP", 8), ("T_EVENT", 8), ("T_EVENT", 12)], [("T_EVENT", 8), ("T_EVENT", 12)]
 for _name, _label, _cases, _make, _middle, _longest in (
-    ("fpr_by_budget", "dsf", [("C_SUPP", b) for b in GRID], lambda k, b: dsf.build(k, b), _dsf_sql, SHORT),
-    ("fpr_by_keyset", "dsf", [(n, 8) for n in ("U_PRICE", "T_EVENT", "C_NATION", "V_EVENT", "H_OFFSET", "D_ORDER", "J_PROP")], lambda k, b: dsf.build(k, b), _dsf_sql, SHORT),
+    ("fpr_by_budget", "dsf", [("C_SUPP", b) for b in GRID], None, _dsf_sql, SHORT),
+    ("fpr_by_keyset", "dsf", [(n, 8) for n in ("U_PRICE", "T_EVENT", "C_NATION", "V_EVENT", "H_OFFSET", "D_ORDER", "J_PROP")], None, _dsf_sql, SHORT),
     ("fpr_equal_bits", "equal", [("V_EVENT", 6), ("V_EVENT", 8), ("C_SUPP", 8)], lambda k, b: dsf.build(k, b, assign="equal"), lambda n, b: _dsf_sql(n, b, "equal"), SHORT),
-    ("adjoined_fpr", "adjoined", [(n, b) for n in ("C_SUPP", "V_EVENT", "T_EVENT") for b in (8, 12)], lambda k, b: adjoined.build(k, b), _adj_sql, SHORT),
-    ("trie_fpr", "trie", _T, lambda k, b: prefix.trie(k, b), _trie_sql, SHORT),
+    ("adjoined_fpr", "adjoined", [(n, b) for n in ("C_SUPP", "V_EVENT", "T_EVENT") for b in (8, 12)], None, _adj_sql, SHORT),
+    ("trie_fpr", "trie", _T, None, _trie_sql, SHORT),
     ("trie_suffix_fpr", "trie4", _ONE, lambda k, b: prefix.trie(k, b, suffix=4), lambda n, b: [*_head(n), o.trie(None, 4), o.TRIE_ANSWERS], SHORT),
     ("point_bloom_fpr", "point_bloom", [("C_SUPP", 8), ("T_EVENT", 8)], lambda k, b: prefix.point_bloom(k, b), lambda n, b: [*_head(n, 0), o.point_bloom(b)], 0),
     ("stack_bloom_fpr", "stack_bloom", _ONE, lambda k, b: prefix.stack_bloom(k, b), lambda n, b: [*_head(n), o.stack_bloom(b, SHORT)], SHORT),
@@ -309,7 +315,7 @@ for _label in ("hybrid", "trie_bloom", "stack_bloom", "tree_bloom", "dyadic_bloo
         out = []
         for n in ("C_SUPP", "T_EVENT"):
             keys, q = load(spark, d, n), asked(spark, d, n)
-            f = FILTERS[label](keys, 10, q)
+            f = built(spark, d, label, n, 10)
             out.append(measure.fpr(f.answer(q), filter=label, keyset=n, bpk=10, taken=taken(f, keys.n)))
         return union(out)
 
@@ -331,14 +337,14 @@ def grid(spark: SparkSession, d: str, name: str, budgets: tuple[int, ...], filte
     out = []
     for b in budgets:
         for label in filters:
-            f = FILTERS[label](keys, b, q.where("wl = 'short'"))
+            f = built(spark, d, label, name, b)
             by = f.answer(q).groupBy("wl").agg(F.count(F.when(~F.col("nonempty"), 1)).alias("n_neg"), F.count(F.when(~F.col("nonempty") & F.col("maybe"), 1)).alias("fp"), F.count(F.when(F.col("nonempty") & ~F.col("maybe"), 1)).alias("fn"))
             out.append(by.select(F.lit(label).alias("filter"), F.lit(name).alias("keyset"), F.lit(b).alias("bpk"), F.lit(taken(f, keys.n)).alias("taken"), "*", F.call_function("div", F.col("fp") * 1_000_000, F.greatest("n_neg", F.lit(1))).alias("fpr_ppm")))
     return union(out)
 
 
 def settled_grid(spark: SparkSession, d: str, name: str) -> DataFrame:
-    return held(spark, (d, name, "grid"), lambda: settle(grid(spark, d, name, (8, 12, 16))))
+    return held(spark, (d, name, "grid"), lambda: settle(grid(spark, d, name, (8, 14))))
 
 
 for _name in SETS:
@@ -369,12 +375,12 @@ def correlated_without_samples(spark: SparkSession, d: str) -> DataFrame:
 
 @query(o.chain(*_adj_sql("C_SUPP", 12), 'SELECT seg_id, b AS beg, e AS "end", n_keys, alpha, off AS "offset" FROM segs'))
 def adjoined_segments(spark: SparkSession, d: str) -> DataFrame:
-    return adjoined.build(load(spark, d, "C_SUPP"), 12).intervals.df.select("seg_id", "beg", "end", "n_keys", "alpha", "offset")
+    return built(spark, d, "adjoined", "C_SUPP", 12).intervals.df.select("seg_id", "beg", "end", "n_keys", "alpha", "offset")
 
 
 @query(o.chain(*o.filter_sql("V_EVENT", 8), "SELECT seg_id, CAST(e - b AS DOUBLE) / alpha AS rho, CAST(e - b AS DOUBLE) / (SELECT sum(e - b) FROM segs WHERE alpha > 0) AS p FROM segs WHERE alpha > 0"))
 def bit_span_resolution(spark: SparkSession, d: str) -> DataFrame:
-    return measure.resolution(dsf.build(load(spark, d, "V_EVENT"), 8).segments.df)
+    return measure.resolution(built(spark, d, "dsf", "V_EVENT", 8).segments.df)
 
 
 @query(o.chain(o.keys("T_EVENT"), o.DOMAIN, o.queries("uniform", SHORT), "far AS (SELECT qid, least(l - lo.k, hi.k - r) AS x FROM q ASOF JOIN keys lo ON q.l >= lo.k ASOF JOIN keys hi ON q.l <= hi.k WHERE hi.k > r AND lo.k < l)", "SELECT x, CAST(sum(n) OVER (ORDER BY x) AS BIGINT) AS cum FROM (SELECT x, count(*) AS n FROM far GROUP BY x)"))
@@ -393,7 +399,7 @@ def predicted_fpr(spark: SparkSession, d: str) -> DataFrame:
     out = []
     for name, bpk in _PREDICT:
         keys = load(spark, d, name)
-        f = dsf.build(keys, bpk)
+        f = built(spark, d, "dsf", name, bpk)
         length = (F.col("end") - F.col("beg")).cast("double")
         rho = f.segments.df.where("alpha > 0").agg((F.sum(length * length / F.col("alpha")) / F.sum(F.col("end") - F.col("beg"))).alias("rho"))
         guess = estimate.at_distance(rho, keys, F.col("rho"), "p").select(F.round(F.col("p") * 1_000_000).cast("long").alias("predicted_ppm"))
@@ -407,7 +413,7 @@ _BOUND = "SELECT round(s / span, 6) AS objective, round(span / bits, 6) AS bound
 
 @query(" UNION ALL ".join(f"SELECT '{n}' AS keyset, * FROM ({o.chain(*o.filter_sql(n, 8), _BOUND)})" for n in ("C_SUPP", "V_EVENT")))
 def objective_bound(spark: SparkSession, d: str) -> DataFrame:
-    return union([segments.lower_bound(dsf.build(load(spark, d, n), 8).segments.df).select(F.lit(n).alias("keyset"), F.round("objective", 6).alias("objective"), F.round("bound", 6).alias("bound")) for n in ("C_SUPP", "V_EVENT")])
+    return union([segments.lower_bound(built(spark, d, "dsf", n, 8).segments.df).select(F.lit(n).alias("keyset"), F.round("objective", 6).alias("objective"), F.round("bound", 6).alias("bound")) for n in ("C_SUPP", "V_EVENT")])
 
 
 def _space(filter_: object, label: str, name: str, bpk: int) -> DataFrame:
@@ -424,7 +430,7 @@ def _spaces_sql(names: tuple[str, ...], budgets: tuple[int, ...]) -> str:
 
 
 def _spaces(spark: SparkSession, d: str, names: tuple[str, ...], budgets: tuple[int, ...]) -> DataFrame:
-    return union([_space(make(load(spark, d, n), b), label, n, b) for label, make in (("dsf", dsf.build), ("adjoined", adjoined.build)) for n in names for b in budgets])
+    return union([_space(built(spark, d, label, n, b), label, n, b) for label in ("dsf", "adjoined") for n in names for b in budgets])
 
 
 @query(_spaces_sql(("C_SUPP", "T_EVENT"), (10,)))
@@ -451,7 +457,7 @@ _MODELS = [(n, 12) for n in SETS]
 @query(" UNION ALL ".join(f"SELECT '{n}' AS keyset, * FROM ({o.chain(*o.filter_sql(n, b), 'SELECT (SELECT count(*) FROM segs) AS dsf, ((SELECT n FROM dom) + 99) // 100 AS adjoined')})" for n, b in _MODELS))
 def models(spark: SparkSession, d: str) -> DataFrame:
     """Intervals that each learned filter records."""
-    return small([(n, dsf.build(k := load(spark, d, n), b).segments.n, adjoined.build(k, b).intervals.n) for n, b in _MODELS], "keyset string, dsf long, adjoined long", spark.range(1))
+    return small([(n, built(spark, d, "dsf", n, b).segments.n, built(spark, d, "adjoined", n, b).intervals.n) for n, b in _MODELS], "keyset string, dsf long, adjoined long", spark.range(1))
 
 
 _PROBES = "SELECT 'dsf' AS filter, CAST(sum(CASE WHEN reason IN ('bit', 'clear') THEN 2 ELSE 0 END) AS BIGINT) AS probes FROM ans"
@@ -462,7 +468,7 @@ def probes(spark: SparkSession, d: str) -> DataFrame:
     """Positions or prefixes that each filter looks at: two for a learned one, whatever the length; one for each prefix in the range for a hashed one."""
     keys, q = load(spark, d, "T_EVENT"), asked(spark, d, "T_EVENT")
     two = F.sum(F.when(F.col("reason").isin("bit", "clear"), 2).otherwise(0)).cast("long").alias("probes")
-    out = [f.answer(q).agg(two).select(F.lit(n).alias("filter"), "probes") for n, f in (("dsf", dsf.build(keys, 10)), ("adjoined", adjoined.build(keys, 10)))]
+    out = [f.answer(q).agg(two).select(F.lit(n).alias("filter"), "probes") for n, f in ((n, built(spark, d, n, "T_EVENT", 10)) for n in ("dsf", "adjoined"))]
     codes = prefix.domain_of(keys).clipped(q)
     for n, drop in (("half_bloom", keys.width - keys.width // 2), ("whole_bloom", 0)):
         out.append(codes.agg(F.sum(prefix.prefix("cr", drop) - prefix.prefix("cl", drop) + 1).alias("probes")).select(F.lit(n).alias("filter"), "probes"))
@@ -485,13 +491,13 @@ def trie_leaves(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def hybrid_types(spark: SparkSession, d: str) -> DataFrame:
     """The segments of a hybrid filter, by side."""
-    return hsf.build(load(spark, d, "V_EVENT"), 10).segments.df.select("seg_id", "beg", "end", "n_keys", "prefix", "alpha", "offset")
+    return built(spark, d, "hybrid", "V_EVENT", 10).segments.df.select("seg_id", "beg", "end", "n_keys", "prefix", "alpha", "offset")
 
 
 @query()
 def kind_share(spark: SparkSession, d: str) -> DataFrame:
     """Segments and keys on each side of the hybrid, by budget."""
-    return union([measure.kind_share(hsf.build(load(spark, d, "V_EVENT"), b).segments.df).select(F.lit(b).alias("bpk"), "*") for b in (8, 12, 16)])
+    return union([measure.kind_share(built(spark, d, "hybrid", "V_EVENT", b).segments.df).select(F.lit(b).alias("bpk"), "*") for b in (8, 10, 12)])
 
 
 @query()
@@ -500,7 +506,7 @@ def hybrid_robustness(spark: SparkSession, d: str) -> DataFrame:
     out = []
     for n in ("C_SUPP", "V_EVENT", "T_EVENT"):
         keys, q = load(spark, d, n), asked(spark, d, n)
-        ppm = {k: measure.fpr(f.answer(q)).first().fpr_ppm for k, f in (("hybrid", hsf.build(keys, 10)), ("learned", dsf.build(keys, 10)), ("prefix", prefix.trie_bloom(keys, keys.n * 10)))}
+        ppm = {k: measure.fpr(f.answer(q)).first().fpr_ppm for k, f in (("hybrid", built(spark, d, "hybrid", n, 10)), ("learned", built(spark, d, "dsf", n, 10)), ("prefix", prefix.trie_bloom(keys, keys.n * 10)))}
         out.append(hsf.robustness(keys, 10).select(F.lit(n).alias("keyset"), *[F.col(c).alias(f"{c}_estimate") for c in ppm], *[F.lit(v).alias(f"{k}_ppm") for k, v in ppm.items()]))
     return union(out)
 
@@ -512,7 +518,7 @@ def estimate_error(spark: SparkSession, d: str) -> DataFrame:
     for n in ("C_SUPP", "V_EVENT", "T_EVENT"):
         keys = load(spark, d, n)
         for b in (8, 12):
-            f = hsf.build(keys, b)
+            f = built(spark, d, "hybrid", n, b)
             c = f.choice
             rows.append((n, b, float(c["rate_l"]), float(c["rate_p"]), float(c["est"]), int(measure.fpr(f.answer(asked(spark, d, n))).first().fpr_ppm), taken(f, keys.n)))
     return small(rows, "keyset string, bpk int, learned double, prefix double, overall double, fpr_ppm long, taken double", spark.range(1))
@@ -528,8 +534,8 @@ def _metrics(spark: SparkSession, d: str) -> DataFrame:
     def make() -> DataFrame:
         out = []
         for n, b in _M:
-            keys, q = load(spark, d, n), asked(spark, d, n)
-            out += [measure.fpr(FILTERS[label](keys, b, q).answer(q), filter=label, keyset=n, bpk=b) for label in ("dsf", "adjoined", "trie")]
+            q = asked(spark, d, n)
+            out += [measure.fpr(built(spark, d, label, n, b).answer(q), filter=label, keyset=n, bpk=b) for label in ("dsf", "adjoined", "trie")]
         return settle(union(out))
 
     return held(spark, (d, "metrics"), make)
