@@ -15,7 +15,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import StructType
+from pyspark.sql.types import StructField, StructType
 from pyspark.sql.window import Window
 
 from ..functions.settle import settle
@@ -159,7 +159,7 @@ def asof(left: DataFrame, right: Axis, on: str | Column, take: list[str], name:
     on = F.col(on) if isinstance(on, str) else on
     if path == "broadcast" or path == "auto" and right.n <= BROADCAST_ROWS:
         return left.withColumn(name, _searched(right, take, forward)(on.cast("long")))
-    kind = StructType([right.df.schema[c] for c in take])
+    kind = _fields(right, take)
     salt = F.lit(0) if salts == 1 else F.pmod(F.xxhash64(on), F.lit(salts)).cast("int")
     a = left.select(right.route(on, forward).cast("int").alias("__shard"), salt.alias("__salt"), on.cast("long").alias("__key"), F.lit(1).alias("__side"), F.struct(*[F.col(c) for c in left.columns]).alias("__left"), F.lit(None).cast(kind).alias("__right"))
     salted = F.lit(0) if salts == 1 else F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))
@@ -171,11 +171,16 @@ def asof(left: DataFrame, right: Axis, on: str | Column, take: list[str], name:
     return met.select("__left.*", name)
 
 
+def _fields(right: Axis, take: list[str]) -> StructType:
+    """Types of the columns taken; each may be null, where nothing is found."""
+    return StructType([StructField(c, right.df.schema[c].dataType, True) for c in take])
+
+
 def _searched(right: Axis, take: list[str], forward: bool):
     got = right.arrays(take)
     sent = right.df.sparkSession.sparkContext.broadcast((got[right.col], {c: got[c] for c in take}))
 
-    @F.pandas_udf(StructType([right.df.schema[c] for c in take]))
+    @F.pandas_udf(_fields(right, take))
     def find(values: pd.Series) -> pd.DataFrame:
         at_, columns = sent.value
         v = values.to_numpy(np.int64)

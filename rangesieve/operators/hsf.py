@@ -92,7 +92,9 @@ def steps(cands: DataFrame, keys: Keys, bpk: int, longest: int = 32, form: str =
         rated = at_distance(rows, keys, x, f"__r{tag}")
         # an exact bitmap (as many bits as the length) has no false positive
         rate = F.when(x <= 1, 0.0).otherwise(F.col(f"__r{tag}"))
-        est = F.when(F.col("net") <= 0, 1.0).otherwise((len_l * rate + len_p * F.col("rate_p")) / float(max(keys.span, 1)))
+        # scales of learned segments that the learned share does not pay for
+        short = (bits < 0) & (n_l > 0)
+        est = F.when((F.col("net") <= 0) | short, 1.0).otherwise((len_l * rate + len_p * F.col("rate_p")) / float(max(keys.span, 1)))
         return rated.withColumn(tag, est).withColumn(f"rate_{tag}", rate).drop(f"__r{tag}")
 
     rows = state(F.col("rank"), F.col("len_p"), F.col("n_p"), "after", rows)

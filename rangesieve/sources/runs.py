@@ -116,7 +116,7 @@ def seek(store: Store, queries: DataFrame) -> DataFrame:
         rows = level.rows().where(F.col("shard").isin(*[int(x) for x in runs])) if len(runs) else level.rows().limit(0)
         width = max(1, keys.span // 100_000)
         at = lambda c, keys=keys, width=width: F.call_function("div", F.col(c) - keys.low, F.lit(width).cast("long"))
-        low, high = F.greatest(at("l"), F.lit(0)), F.least(at("r"), F.lit(100_001))
+        low, high = F.greatest(at("l"), F.lit(0)), F.least(at("r"), F.lit(keys.span // width))
         sliced = left.where(low <= high).select("qid", "l", "r", F.explode(F.sequence(low, high)).alias("slice"))
         met = rows.withColumn("slice", at("k")).join(sliced, "slice").where(F.col("k").between(F.col("l"), F.col("r")))
         out.append(met.select("qid", F.lit(i).alias("level"), "k", "payload"))
