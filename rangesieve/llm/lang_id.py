@@ -60,7 +60,8 @@ def count_ngrams(rows: DataFrame, order: int = ORDER) -> DataFrame:
 
         def words() -> Iterator[pd.DataFrame]:
             for lang, found in by.items():
-                yield pd.DataFrame({"lang": lang, "word": list(found), "n": list(found.values())})
+                if found:  # an empty column of strings has no Arrow type
+                    yield pd.DataFrame({"lang": lang, "word": list(found), "n": list(found.values())})
             by.clear()
 
         for b in batches:
@@ -259,7 +260,7 @@ def _choose(sums: np.ndarray, langs: list[str]) -> pd.DataFrame:
     empty = n == 0
     names = np.array(langs, object)[best]
     names[empty] = "und"
-    return pd.DataFrame({"lang_pred": names, "score": np.where(empty, 0.0, share), "bits": np.where(empty, np.nan, cost[np.arange(len(cost)), best]), "n_chars_scored": n.astype(np.int64)})
+    return pd.DataFrame({"lang_pred": pd.Series(names, dtype=object), "score": np.where(empty, 0.0, share), "bits": np.where(empty, np.nan, cost[np.arange(len(cost)), best]), "n_chars_scored": n.astype(np.int64)})
 
 
 def held_models(tables: Tables, most: int = HELD) -> Models | Tables:
@@ -284,7 +285,8 @@ def count_words(docs: DataFrame) -> DataFrame:
                 part = b[at : at + 200]
                 found = [Counter(letters(t)) for t in part["text"]]
                 sizes = [len(c) for c in found]
-                yield pd.DataFrame({"k1": np.repeat(part["k1"].to_numpy(), sizes), "k2": np.repeat(part["k2"].to_numpy(), sizes), "word": list(chain.from_iterable(found)), "n": list(chain.from_iterable(c.values() for c in found))})
+                if any(sizes):
+                    yield pd.DataFrame({"k1": np.repeat(part["k1"].to_numpy(), sizes), "k2": np.repeat(part["k2"].to_numpy(), sizes), "word": list(chain.from_iterable(found)), "n": list(chain.from_iterable(c.values() for c in found))})
 
     rows = docs.where("text is not null").select(*_key(), "text").mapInPandas(run, "k1 long, k2 long, word string, n long")
     return rows.groupBy("k1", "k2", "word").agg(F.max("n").alias("n"))

@@ -11,7 +11,8 @@ learnable labels.
 
 Defined results: null and empty texts hold no feature and get the score of the intercept
 alone; null labels are not learned from; a text with repeated labels is learned once for
-each; with no row of one class, all scores are the share of the other (0.5 with no labels);
+each; with no row of one class, or no n-gram that tells the classes apart, all scores are the share of
+toxic rows (0.5 with no labels);
 repeated documents are scored each.
 """
 
@@ -112,6 +113,8 @@ class Classifier:
         # Only ratios that their counts bear out: so many standard errors from zero.
         sure = np.abs(ratio) / np.sqrt(1 / (pos + ALPHA) + 1 / (neg + ALPHA))
         use = (pos + neg >= LEAST_ROWS) & (sure >= SURE)
+        if not use.any():
+            return
         place = (np.cumsum(use) - 1).astype(np.int32)
         few = [place[f[use[f]]] for f in rows]
         col, at = np.concatenate(few), np.repeat(np.arange(len(few)), [len(f) for f in few])
