@@ -10,6 +10,7 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, Filter, GreaterThanOrEqual, InputPartition, LessThanOrEqual
 
+from ..operators.axis import NEVER, Sliced
 from ..operators.dsf import Filter as RangeFilter
 from ..operators.probe import decide
 
@@ -19,23 +20,21 @@ TAKE = ["beg", "end", "n_inner", "alpha", "offset"]
 def register(spark: SparkSession, filters: dict[str, RangeFilter]) -> None:
     """The SQL function ``range_maybe(name, l, r)`` -> struct(maybe, reason) over some filters.
 
-    Tables are read by Spark, wherever they are stored, and sent to tasks, behind the size check of
-    :meth:`Axis.arrays`: it is for filters of a run or two. ``Filter.answer`` is the way for any size.
+    Tables are read by Spark, wherever they are stored, and sent to tasks in slices, of which the driver
+    and a task hold one at a time. Rows in order of their ranges open each slice once; for others ``Filter.answer`` is the way.
     """
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")  # the source takes bounds on k
     held = {}
     for name, f in filters.items():
         take = [*TAKE, *[c for c in ("abeg", "aend") if c in f.segments.df.columns]]
-        segs = f.segments.arrays(take)
-        held[name] = ({c: segs[c] for c in take}, f.positions.arrays([])["pos"])
-    sent = spark.sparkContext.broadcast(held)
+        held[name] = (f.segments.sliced(take), f.positions.sliced([]))
 
     @F.pandas_udf("maybe boolean, reason string")
     def range_maybe(name: pd.Series, lo: pd.Series, hi: pd.Series) -> pd.DataFrame:
         out = pd.DataFrame({"maybe": np.zeros(len(name), bool), "reason": ""})
         for which in name.unique():
             at = np.flatnonzero((name == which).to_numpy())
-            maybe, reason = decide(*sent.value[which], lo.to_numpy(np.int64)[at], hi.to_numpy(np.int64)[at])
+            maybe, reason = decided_in_slices(*held[which], lo.to_numpy(np.int64)[at], hi.to_numpy(np.int64)[at])
             out.loc[at, "maybe"], out.loc[at, "reason"] = maybe, reason
         return out
 
@@ -43,6 +42,24 @@ def register(spark: SparkSession, filters: dict[str, RangeFilter]) -> None:
     spark.dataSource.register(SortedRuns)
 
 
+def decided_in_slices(segs: Sliced, pos: Sliced, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """:func:`decide`, slice by slice of the segments; the first segment of the next slice comes along as what lies behind."""
+    maybe, reason = np.zeros(len(lo), bool), np.full(len(lo), "", object)
+
+    def least(v: np.ndarray) -> np.ndarray:
+        got, none = pos.find(v, True, ["pos"])
+        return np.where(none, NEVER, got.get("pos", np.zeros(len(v), np.int64)))
+
+    slot = np.maximum(segs.place(lo, False), 0)
+    for k in np.unique(slot):
+        at, mine = np.flatnonzero(slot == k), segs.open(int(k))
+        if k + 1 < len(segs.firsts):
+            behind = {c: (segs.firsts[k + 1] if c in ("beg", "end", "abeg", "aend") else 0) for c in mine}
+            mine = {c: np.append(x, np.array([behind[c]], x.dtype)) for c, x in mine.items()}
+        maybe[at], reason[at] = decide(mine, least, lo[at], hi[at])
+    return maybe, reason
+
+
 class SortedRuns(DataSource):
     """``format("sorted_runs")``: option ``path``, a folder of runs on any file system that Arrow
     knows by its URI; bounds on k skip whole runs by the statistics in their footers."""
