@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from rangesieve.baselines import bloom, prefix
 from rangesieve.operators import axis as axes
 from rangesieve.operators import dsf, update
 from rangesieve.operators.axis import asof, axis
@@ -45,3 +46,28 @@ def test_sql_function_over_a_filter_beyond_the_broadcast_limit(spark, monkeypatc
     q.createOrReplaceTempView("rangesieve_asked")
     got = {r.qid: (r.a.maybe, r.a.reason) for r in spark.sql("SELECT qid, range_maybe('sliced', l, r) AS a FROM rangesieve_asked").collect()}
     assert f.positions.n > 7 and f.segments.n > 7 and got == want
+
+
+@pytest.mark.parametrize("name", ["stack", "bottom", "trie_bloom", "point"])
+def test_answers_in_the_row_agree_with_joins_over_slices_of_bits(spark, monkeypatch, name):
+    make = {"stack": lambda k: prefix.stack_bloom(k, 8), "bottom": lambda k: prefix.stack_bloom(k, 8, "bottom_only"), "trie_bloom": lambda k: prefix.trie_bloom(k, k.n * 8, 6, k.width - 3), "point": lambda k: prefix.point_bloom(k, 8)}[name]
+    keys = of_rows(frame(spark, clustered()), 3)
+    monkeypatch.setattr(bloom, "CHUNK", 256)
+    monkeypatch.setattr(bloom, "PACKED_BITS", 1_024)
+    monkeypatch.setattr(bloom, "SCATTERED", 500)
+    f = make(keys)
+    q = keys.df.select((F.col("k") * 2).alias("qid"), F.col("k").alias("l"), (F.col("k") + F.col("k") % 2 * 40).alias("r"))
+    q = q.unionByName(spark.range(3_000).select((F.col("id") * 2 + 1).alias("qid"), (F.col("id") * 2_931 - 90_000).alias("l")).withColumn("r", F.col("l") + F.when(F.col("qid") % 5 == 1, 0).when(F.col("qid") % 5 == 2, 9_000).otherwise(30)))
+    rows = {p: {r.qid: (r.maybe, r.reason) for r in f.answer(q, path=p).collect()} for p in ("auto", "shuffle")}
+    assert "Exchange" not in f.answer(q)._jdf.queryExecution().executedPlan().toString()
+    assert rows["auto"] == rows["shuffle"] and len(rows["auto"]) == keys.n + 3_000
+    assert {w for _, w in rows["auto"].values()} >= {"bit", "clear"} and all(rows["auto"][2 * r.k][0] for r in keys.df.collect())
+
+
+def test_a_bit_set_reaches_the_driver_packed(spark):
+    bits = bloom.bit_set(spark.range(20_000).select(F.col("id").alias("x")), 7, 200_000)
+    assert bits.bits.count() == -(-200_000 // bloom.CHUNK)
+    assert bits.slots().count() == bits.slots().distinct().count() > 90_000
+    more = bits.insert(spark.range(50_000, 50_100).select(F.col("id").alias("x")))
+    x = spark.range(50_100).where("id < 20000 or id >= 50000").select(F.col("id").alias("x"))
+    assert more.passes(x).count() == 20_100 == more.passes(x, "shuffle").count()
