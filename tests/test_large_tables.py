@@ -71,3 +71,16 @@ def test_a_bit_set_reaches_the_driver_packed(spark):
     more = bits.insert(spark.range(50_000, 50_100).select(F.col("id").alias("x")))
     x = spark.range(50_100).where("id < 20000 or id >= 50000").select(F.col("id").alias("x"))
     assert more.passes(x).count() == 20_100 == more.passes(x, "shuffle").count()
+
+
+def test_tables_lent_to_a_block_go_with_it(spark):
+    from pathlib import Path
+
+    from rangesieve.functions.settle import CLEANED, folder, lent, settle
+
+    at = Path(folder(spark).removeprefix("file:"))
+    kept, before = settle(spark.range(5)), spark.conf.get(CLEANED, None)
+    here = set(at.iterdir())
+    with lent(spark):
+        assert settle(spark.range(9).repartition(2)).count() == 9 and len(set(at.iterdir()) - here) == 1
+    assert set(at.iterdir()) == here and kept.count() == 5 and spark.conf.get(CLEANED, None) == before
