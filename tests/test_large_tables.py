@@ -9,6 +9,7 @@ from rangesieve.operators import axis as axes
 from rangesieve.operators import dsf, update
 from rangesieve.operators.axis import asof, axis
 from rangesieve.operators.keys import of_rows
+from rangesieve.plans import measure
 
 
 def frame(spark, values):
@@ -84,3 +85,37 @@ def test_tables_lent_to_a_block_go_with_it(spark):
     with lent(spark):
         assert settle(spark.range(9).repartition(2)).count() == 9 and len(set(at.iterdir()) - here) == 1
     assert set(at.iterdir()) == here and kept.count() == 5 and spark.conf.get(CLEANED, None) == before
+
+
+@pytest.mark.parametrize("rows", [1, 400, 1 << 25])
+def test_truth_in_passes_over_shards_agrees_with_brute_force(spark, monkeypatch, rows):
+    values = clustered()
+    keys = of_rows(frame(spark, values), 5)
+    q = spark.range(2_000).select(F.col("id").alias("qid"), (F.col("id") * 4_003 - 300_000).alias("l")).withColumn("r", F.col("l") + F.col("qid") % 400)
+    q = q.unionByName(keys.df.select((F.col("k") + 10_000).alias("qid"), F.col("k").alias("l"), F.col("k").alias("r"))).unionByName(spark.createDataFrame([(-1, None, 5)], "qid long, l long, r long"))
+    monkeypatch.setattr(axes, "BROADCAST_ROWS", 50)
+    monkeypatch.setattr(measure, "PASS_ROWS", rows)
+    got = measure.truth(q, keys).collect()
+    at = np.array(values)
+    assert len(got) == len({r.qid for r in got}) == 2_001 + len(values)
+    assert [r.qid for r in got if r.l is not None and r.nonempty != bool(((at >= r.l) & (at <= r.r)).any())] == []
+    n = len(list(measure._passes(q, keys)))
+    assert n == 1 if rows > 400 else n > 1
+
+
+def test_settled_numbers_are_written_as_differences(spark):
+    from pathlib import Path
+
+    from rangesieve.functions.settle import settle
+
+    df = spark.range(0, 1_000_000, 1, 2).select((F.col("id") * 1_000).alias("k"), (F.col("id") % 2 == 0).alias("b"), F.when(F.col("id") % 3 > 0, F.col("id")).alias("n"))
+    out = settle(df)
+    assert sum(Path(f.removeprefix("file:")).stat().st_size for f in out.inputFiles()) < 1_500_000
+    assert out.exceptAll(df).isEmpty() and df.exceptAll(out).isEmpty()
+
+
+def test_an_axis_is_sent_once_and_leaves_no_arrays_on_the_driver(spark):
+    a = axis(spark.range(500).select(F.col("id").alias("k"), (F.col("id") * 2).alias("w")), "k", 2)
+    assert a.sliced(["w"]) is a.sliced(["w", "k"])
+    assert asof(spark.range(9).select(F.col("id").alias("x")), a, "x", ["w"], "s").where("s.w = 2 * x").count() == 9
+    assert not any(isinstance(v, np.ndarray) for v in a.held.values())
