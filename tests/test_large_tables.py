@@ -119,3 +119,19 @@ def test_an_axis_is_sent_once_and_leaves_no_arrays_on_the_driver(spark):
     assert a.sliced(["w"]) is a.sliced(["w", "k"])
     assert asof(spark.range(9).select(F.col("id").alias("x")), a, "x", ["w"], "s").where("s.w = 2 * x").count() == 9
     assert not any(isinstance(v, np.ndarray) for v in a.held.values())
+
+
+@pytest.mark.parametrize("bpk", [2, 12])
+@pytest.mark.parametrize("name", ["tree", "dyadic"])
+def test_words_answer_in_the_row_of_their_query_as_joins_do(spark, monkeypatch, name, bpk):
+    monkeypatch.setattr(prefix, "SUBTREES", 64)
+    monkeypatch.setattr(prefix, "BLOCK", 500)
+    keys = of_rows(frame(spark, clustered()), 3)
+    f = prefix.tree_bloom(keys, bpk) if name == "tree" else prefix.dyadic_bloom(keys, bpk)
+    q = keys.df.select((F.col("k") * 2).alias("qid"), F.col("k").alias("l"), (F.col("k") + F.col("k") % 2 * 40).alias("r"))
+    q = q.unionByName(spark.range(500).select((F.col("id") * 2 + 1).alias("qid"), (F.col("id") * 17_586 - 90_000).alias("l")).withColumn("r", F.col("l") + F.when(F.col("qid") % 5 == 1, 0).when(F.col("qid") % 5 == 2, 9_000).when(F.col("qid") % 5 == 3, 1_200_000).otherwise(30)))
+    q = spark.createDataFrame(q.collect(), q.schema)
+    rows = {p: {r.qid: (r.maybe, r.reason) for r in f.answer(q, most=20, path=p).collect()} for p in ("auto", "shuffle")}
+    assert "Exchange" not in f.answer(q)._jdf.queryExecution().executedPlan().toString()
+    assert rows["auto"] == rows["shuffle"] and len(rows["auto"]) == keys.n + 500
+    assert {w for _, w in rows["auto"].values()} >= {"bit", "capped"} and all(rows["auto"][2 * r.k][0] for r in keys.df.collect())
