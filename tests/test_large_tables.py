@@ -135,3 +135,23 @@ def test_words_answer_in_the_row_of_their_query_as_joins_do(spark, monkeypatch,
     assert "Exchange" not in f.answer(q)._jdf.queryExecution().executedPlan().toString()
     assert rows["auto"] == rows["shuffle"] and len(rows["auto"]) == keys.n + 500
     assert {w for _, w in rows["auto"].values()} >= {"bit", "capped"} and all(rows["auto"][2 * r.k][0] for r in keys.df.collect())
+
+
+def test_a_lent_filter_leaves_neither_broadcasts_nor_dangling_tables(spark, monkeypatch):
+    from rangesieve.functions import settle as s
+
+    sent, ended = [], []
+    monkeypatch.setattr(s.Broadcast, "destroy", lambda b, blocking=False, real=s.Broadcast.destroy: (ended.append(b), real(b, blocking))[1])
+    real = type(spark.sparkContext).broadcast
+    monkeypatch.setattr(type(spark.sparkContext), "broadcast", lambda sc, value: (sent.append(b := real(sc, value)), b)[1])
+    keys = of_rows(frame(spark, clustered()), 3)
+    q = keys.df.select(F.col("k").alias("qid"), F.col("k").alias("l"), (F.col("k") + 30).alias("r"))
+    want, held = sorted(tuple(r) for r in dsf.build(keys, 8).answer(q).collect()), set(keys.held)
+    sent.clear()
+    keys.held.clear()
+    for make in (lambda: dsf.build(keys, 8), lambda: prefix.trie_bloom(keys, keys.n * 8, 6, keys.width - 3), lambda: prefix.tree_bloom(keys, 8)):
+        with s.lent(spark):
+            assert make().answer(measure.nonempty(q, keys)).where("not maybe").count() == 0
+    assert len(sent) >= 5 and {id(b) for b in sent} == {id(b) for b in ended}
+    assert not held & set(keys.held)  # what was kept of lent tables is made anew
+    assert sorted(tuple(r) for r in dsf.build(keys, 8).answer(q).collect()) == want
