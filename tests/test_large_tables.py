@@ -155,3 +155,18 @@ def test_a_lent_filter_leaves_neither_broadcasts_nor_dangling_tables(spark, monk
     assert len(sent) >= 5 and {id(b) for b in sent} == {id(b) for b in ended}
     assert not held & set(keys.held)  # what was kept of lent tables is made anew
     assert sorted(tuple(r) for r in dsf.build(keys, 8).answer(q).collect()) == want
+
+
+def test_a_hybrid_answers_in_one_pass_as_in_two(spark, monkeypatch):
+    from rangesieve.operators import hsf
+
+    keys = of_rows(frame(spark, clustered()), 3)
+    f = next(f for f in (hsf.build(keys, b) for b in (10, 8, 12)) if f.prefix is not None and f.segments.df.where("prefix = 1").count())
+    q = keys.df.select((F.col("k") * 2).alias("qid"), F.col("k").alias("l"), (F.col("k") + F.col("k") % 2 * 40).alias("r"))
+    q = q.unionByName(spark.range(600).select((F.col("id") * 2 + 1).alias("qid"), (F.col("id") * 14_655 - 90_000).alias("l")).withColumn("r", F.col("l") + F.when(F.col("qid") % 5 == 2, 9_000).otherwise(30)))
+    one = f.answer(q)
+    assert "Union" not in one.drop("x")._jdf.queryExecution().optimizedPlan().toString().replace("Union", "", 1)  # the one of q itself
+    got = sorted(tuple(r) for r in one.collect())
+    monkeypatch.setattr(prefix, "SLICES", -1)
+    assert not f.prefix.in_row and got == sorted(tuple(r) for r in f.answer(q).collect()) and len(got) == keys.n + 600
+    assert hsf.robustness(keys, f.bpk, rows=f.held["steps"]).first() == hsf.robustness(keys, f.bpk).first()
