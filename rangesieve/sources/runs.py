@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.columns import mix
-from ..functions.settle import folder
+from ..functions.settle import folder, settle
 from ..operators import exact
 from ..operators.keys import Keys, of_rows
 
@@ -109,6 +109,7 @@ def seek(store: Store, queries: DataFrame) -> DataFrame:
     for i, level in store.levels.items():
         keys = level.keys
         left = _passing(level, queries.select("qid", "l", "r")).where("maybe").select("qid", "l", "r")
+        left = settle(left) if level.filter is not None else left  # else every use below would ask the filter again
         both = left.withColumn("run", F.array_distinct(F.array(keys.route(F.col("l")), keys.route(F.col("r")))))
         touched = [r.run for r in both.select(F.explode("run").alias("run")).distinct().collect()] if len(keys.ids) > 2 else list(keys.ids)
         lows = [k for k, s in enumerate(keys.ids) if s in touched]

@@ -170,3 +170,24 @@ def test_a_hybrid_answers_in_one_pass_as_in_two(spark, monkeypatch):
     monkeypatch.setattr(prefix, "SLICES", -1)
     assert not f.prefix.in_row and got == sorted(tuple(r) for r in f.answer(q).collect()) and len(got) == keys.n + 600
     assert hsf.robustness(keys, f.bpk, rows=f.held["steps"]).first() == hsf.robustness(keys, f.bpk).first()
+
+
+def test_a_seek_asks_the_filter_of_a_level_once(spark):
+    from rangesieve.sources import runs
+
+    asked = spark.sparkContext.accumulator(0)
+
+    @F.pandas_udf("boolean")
+    def count(x):
+        asked.add(len(x))
+        return x == x
+
+    class Counted:
+        def answer(self, queries):
+            return queries.withColumn("maybe", count(F.col("l")))
+
+    keys = of_rows(frame(spark, clustered()), 3)
+    store = runs.Store.of(keys, (1, 1, 4)).filtered(lambda k, b, _: Counted(), 8)
+    q = spark.createDataFrame([(i, 1_000_000 * i, 1_000_000 * i + 5_000) for i in range(1, 7)], "qid long, l long, r long")
+    assert runs.seek(store, q).count() == keys.df.where("k between 1000000 and 6005000").count()
+    assert asked.value == 3 * 6
