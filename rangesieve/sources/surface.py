@@ -10,9 +10,8 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, Filter, GreaterThanOrEqual, InputPartition, LessThanOrEqual
 
-from ..operators.axis import NEVER, Sliced
 from ..operators.dsf import Filter as RangeFilter
-from ..operators.probe import decide
+from ..operators.probe import decided_in_slices
 
 TAKE = ["beg", "end", "n_inner", "alpha", "offset"]
 
@@ -42,24 +41,6 @@ def register(spark: SparkSession, filters: dict[str, RangeFilter]) -> None:
     spark.dataSource.register(SortedRuns)
 
 
-def decided_in_slices(segs: Sliced, pos: Sliced, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """:func:`decide`, slice by slice of the segments; the first segment of the next slice comes along as what lies behind."""
-    maybe, reason = np.zeros(len(lo), bool), np.full(len(lo), "", object)
-
-    def least(v: np.ndarray) -> np.ndarray:
-        got, none = pos.find(v, True, ["pos"])
-        return np.where(none, NEVER, got.get("pos", np.zeros(len(v), np.int64)))
-
-    slot = np.maximum(segs.place(lo, False), 0)
-    for k in np.unique(slot):
-        at, mine = np.flatnonzero(slot == k), segs.open(int(k))
-        if k + 1 < len(segs.firsts):
-            behind = {c: (segs.firsts[k + 1] if c in ("beg", "end", "abeg", "aend") else 0) for c in mine}
-            mine = {c: np.append(x, np.array([behind[c]], x.dtype)) for c, x in mine.items()}
-        maybe[at], reason[at] = decide(mine, least, lo[at], hi[at])
-    return maybe, reason
-
-
 class SortedRuns(DataSource):
     """``format("sorted_runs")``: option ``path``, a folder of runs on any file system that Arrow
     knows by its URI; bounds on k skip whole runs by the statistics in their footers."""
